@@ -18,6 +18,11 @@ from edgesieve.runtime import stage
 STRING_BINS = 1024
 
 
+def _cell_of(value: Column, cuts: list[float]) -> Column:
+    """How many cut points aren't above the value."""
+    return F.size(F.filter(F.array(*[F.lit(float(c)) for c in cuts]), lambda c: c <= value)) if cuts else F.lit(0)
+
+
 def _quantise(docs: DataFrame, dims: list[str], bits: int) -> list[Column]:
     """Coordinates in [0, 2**bits) for each dimension, from one pass over narrow columns.
 
@@ -35,8 +40,7 @@ def _quantise(docs: DataFrame, dims: list[str], bits: int) -> list[Column]:
         for i, d in enumerate(numbers):
             cuts = row[f"q{i}"] or []
             value = F.col(d).cast("double")
-            coords[d] = (F.size(F.filter(F.array(*[F.lit(float(c)) for c in cuts]), lambda c, v=value: c <= v)) if cuts else F.lit(0))
-            coords[d] = F.coalesce(F.when(value.isNotNull(), coords[d]), F.lit(0))
+            coords[d] = F.coalesce(F.when(value.isNotNull(), _cell_of(value, cuts)), F.lit(0))
     for d in strings:
         place = F.pmod(F.xxhash64(F.coalesce(F.col(d), F.lit(""))), F.lit(STRING_BINS)).cast("int")
         counts = {r["b"]: r["n"] for r in docs.groupBy(place.alias("b")).count().withColumnRenamed("count", "n").collect()}
