@@ -81,12 +81,17 @@ def hash_between(sums: np.ndarray, start: np.ndarray, end: np.ndarray) -> np.nda
     return mix((sums[end] - sums[start]) * _power(_INVERSE, len(sums))[start])
 
 
-def word_bounds(data: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+#: Bytes that are no part of a term: ASCII but for letters, digits and the apostrophe.
+NOT_TERM = np.ones(256, dtype=bool)
+NOT_TERM[[*range(48, 58), *range(65, 91), *range(97, 123), 39, *range(128, 256)]] = False
+
+
+def word_bounds(data: np.ndarray, at: np.ndarray, blank: np.ndarray = _BLANK) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Starts and ends of the runs without blanks, and for each row the first word's number (one longer)."""
     if not len(data):
         none = np.zeros(0, dtype=np.int64)
         return none, none, np.zeros(len(at), dtype=np.int64)
-    word = ~_BLANK[data]
+    word = ~blank[data]
     edge = np.zeros(len(data), dtype=bool)
     edge[at[:-1][at[:-1] < len(data)]] = True
     start = word.copy()
