@@ -5,11 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from edgesieve.llm import lineclean, mil, packing, partenum, pii, sharding, syncmers
+from edgesieve.llm import kneser, lattice, lineclean, mil, packing, partenum, pii, sharding, syncmers, turns
 from edgesieve.runtime import read_table
 
 #: Name of the tokenizer file of op10; its folder is that of the installed package.
 BPE_FILE = "byte_bpe_50k.json"
+#: Name of the piece model of op2.
+PIECE_FILE = "piece_bpe_32k.model"
 
 
 def vocabulary(name: str) -> str:
@@ -23,6 +25,10 @@ def op1_hilbert_shards(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "size", "text_crc32", F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"), "curve")
 
 
+def op2_sampled_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lattice.sample_pieces(read_table(spark, sf_dir, "documents"), vocabulary(PIECE_FILE), with_ids=False)
+
+
 def op3_line_cleaning(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = lineclean.clean_lines(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
     return out.select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "n_lines_removed")
@@ -36,6 +42,10 @@ def op5_closed_syncmers(spark: SparkSession, sf_dir: str) -> DataFrame:
     return syncmers.fingerprint_documents(read_table(spark, sf_dir, "documents"))
 
 
+def op6_kneser_ney_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return kneser.perplexity_filter(read_table(spark, sf_dir, "documents"), read_table(spark, sf_dir, "labels"))
+
+
 def op7_mil_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
     model = mil.train_toxicity(docs, read_table(spark, sf_dir, "labels"))
@@ -43,6 +53,10 @@ def op7_mil_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.select("doc_id", "held_out", "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), "n_sentences", "worst_start", "worst_end", "worst_score")
 
 
+def op8_role_repair(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return turns.repair_conversations(read_table(spark, sf_dir, "conversations"))
+
+
 def op9_boosted_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = pii.find_personal_data(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
     return out.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2(pii.span_text(F.col("base_spans")), 256).alias("base_sha256"), pii.span_text(F.col("spans")).alias("spans"))
@@ -59,7 +73,7 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    named = (op1_hilbert_shards, op3_line_cleaning, op4_partenum_join, op5_closed_syncmers, op7_mil_toxicity, op9_boosted_pii, op10_curve_packing, pipeline)
+    named = (op1_hilbert_shards, op2_sampled_pieces, op3_line_cleaning, op4_partenum_join, op5_closed_syncmers, op6_kneser_ney_quality, op7_mil_toxicity, op8_role_repair, op9_boosted_pii, op10_curve_packing, pipeline)
     return {f.__name__: f for f in named}
 
 

@@ -175,6 +175,7 @@ class HashTable:
             out[wrong] = row
             go = (row >= 0) & (self.keys[row] != keys[wrong])
             wrong, place = wrong[go], place[go]
+        out[wrong] = -1  # no key is further from its home than ``reach``
         return out
 
 
