@@ -19,9 +19,11 @@ from pyspark.sql import functions as F
 
 from edgesieve.llm.textkernel import U64, batches_of, flat, mix, pieces, shingle_sets
 from edgesieve.operators.components import star_components
-from edgesieve.runtime import stage, unstage
+from edgesieve.runtime import stage
 
-SIGNED = "doc_id long, n_shingles long, set_a long, set_b long, signatures array<long>"
+SIGNED = "doc_id long, n_shingles long, set_a long, set_b long, parity array<long>, signatures array<long>"
+#: Bins whose element counts are kept modulo two: bins that differ are elements that differ.
+PARITY_BINS = 512
 #: Bits of the filter that keeps unproposed texts out of the shuffle: 16 MB at most.
 MOST_FILTER_BITS = 1 << 27
 
@@ -65,6 +67,14 @@ class Bands:
         return np.concatenate(out) if out else hashes[:0]
 
 
+def _parity(sets: list[np.ndarray]) -> pa.Array:
+    out = np.zeros((len(sets), PARITY_BINS), dtype=np.uint8)
+    for row, s in zip(out, sets, strict=True):
+        row[:] = np.bincount((mix(s ^ U64(0x3C)) & U64(PARITY_BINS - 1)).astype(np.int64), minlength=PARITY_BINS) & 1
+    words = np.packbits(out, axis=1).view(np.int64)
+    return pa.ListArray.from_arrays(pa.array(np.arange(0, words.size + 1, words.shape[1], dtype=np.int32)), pa.array(words.ravel()))
+
+
 def _sign(size: int, percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bands = Bands(percent)
@@ -77,13 +87,28 @@ def _sign(size: int, percent: int):
                 values = np.concatenate(signs).view(np.int64) if signs else np.zeros(0, dtype=np.int64)
                 total = lambda salt, sets=sets: pa.array([int(mix(s ^ U64(salt)).sum(dtype=np.uint64).view(np.int64)) if len(s) else 0 for s in sets], pa.int64())
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(a, b - a), pa.array([len(s) for s in sets], pa.int64()), total(0x51), total(0xA7), pa.ListArray.from_arrays(pa.array(ends), pa.array(values))],
-                    names=["doc_id", "n_shingles", "set_a", "set_b", "signatures"],
+                    [batch.column(0).slice(a, b - a), pa.array([len(s) for s in sets], pa.int64()), total(0x51), total(0xA7), _parity(sets), pa.ListArray.from_arrays(pa.array(ends), pa.array(values))],
+                    names=["doc_id", "n_shingles", "set_a", "set_b", "parity", "signatures"],
                 )
 
     return run
 
 
+def _tokens(size: int):
+    """Distinct shingles of a run of texts with how many of them have each, and one that has it."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            owner = batch.column(0).to_numpy()
+            for a, b, data, at in pieces(*flat(batch.column(1))):
+                sets = shingle_sets(data, at, size)
+                whose = np.repeat(owner[a:b], [len(x) for x in sets])
+                token, first, n = np.unique(np.concatenate(sets), return_index=True, return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(token.view(np.int64)), pa.array(whose[first]), pa.array(n.astype(np.int32))], names=["token", "owner", "n"])
+
+    return run
+
+
 def _verify(size: int, percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in (small for b in batches for small in batches_of(b, 256)):
@@ -126,33 +151,36 @@ def _only(docs: DataFrame, ids: DataFrame) -> DataFrame:
     return near.join(ids, "doc_id", "left_semi")
 
 
-def _linked(docs: DataFrame, pairs: DataFrame, size: int, percent: int) -> DataFrame:
+def _linked(texts: DataFrame, pairs: DataFrame, size: int, percent: int) -> DataFrame:
     """The pairs (a, b) whose sets link, verified on whole texts."""
-    ids = stage(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct(), "ids")
-    texts = stage(_only(docs, ids), "texts")
     left = texts.select(F.col("doc_id").alias("a"), F.col("text").alias("left"))
     right = texts.select(F.col("doc_id").alias("b"), F.col("text").alias("right"))
     both = pairs.select("a", "b").join(left, "a").join(right, "b").select("a", "b", "left", "right")
-    links = stage(both.mapInArrow(_verify(size, percent), "a long, b long"), "links")
-    unstage(texts)
-    unstage(ids)
-    return links
+    return stage(both.mapInArrow(_verify(size, percent), "a long, b long"), "links")
+
 
+def _components(links: DataFrame) -> DataFrame:
+    found = star_components(links.select(F.col("a").alias("src"), F.col("b").alias("dst")))
+    return stage(found.withColumnRenamed("id", "class_id"), "found")
 
-def jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80, most_rounds: int = 6) -> DataFrame:
+
+def jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80, most_rounds: int = 3) -> DataFrame:
     """(doc_id, n_shingles, class_id, component_id, n_links) for each row of ``docs``.
 
     Two documents link when 100 * shared >= percent * union of their distinct
     shingles of ``size`` lower-cased words. class_id is the smallest id with an
     equal set; component_id the smallest id that links reach. n_links counts the
     verified links of the row's class that were needed to settle the components,
-    which leaves out links inside a component found already. Rows without words have an
-    empty set and link with nothing. ids are taken as unique: repeated ids
-    share what is found for any of their rows, a null id has component null.
-
-    Proposed pairs are spokes first: in each bucket of a signature from its
-    smallest id. Buckets that still hold several components get spokes from
-    further centres, and what remains is joined across components in full.
+    which leaves out links inside a component found already. Rows without words
+    have an empty set and link with nothing. ids are taken as unique: repeated
+    ids share what is found for any of their rows, a null id has component null.
+
+    Equal sets are one class. Of the classes that share a signature, those go on
+    of whose shingles enough occur in another such class: a link needs that
+    many. In each bucket of a signature the class with the fewest shingles of
+    its own is tried with all others; buckets that still hold several components
+    are tried from further centres, and what remains is joined across components, where the
+    parities of hashed bins leave out pairs that differ in too many elements.
     """
     signed = stage(docs.select("doc_id", "text").mapInArrow(_sign(size, percent), SIGNED), "signed")
     known = signed.where("n_shingles > 0 AND doc_id IS NOT NULL")
@@ -161,52 +189,55 @@ def jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80, most_r
     bucket = Window.partitionBy("sig")
     rows = known.select(F.explode("signatures").alias("sig"), "doc_id")
     rows = rows.withColumn("low", F.min("doc_id").over(bucket)).withColumn("high", F.max("doc_id").over(bucket))
-    shared = stage(rows.where("low < high").select("sig", "doc_id", "low"), "shared")
-    of_class = member.select("doc_id", "class_id")
-    spokes = shared.where("doc_id <> low").select("low", "doc_id").distinct()
-    spokes = spokes.join(of_class, "doc_id").select("low", F.col("class_id").alias("y")).join(of_class.withColumnRenamed("doc_id", "low"), "low").select(F.col("class_id").alias("x"), "y")
-    sizes = member.where("doc_id = class_id").select("class_id", "n_shingles").distinct()
-
-    def possible(pairs: DataFrame) -> DataFrame:
-        """Distinct pairs a < b whose sizes a link allows."""
-        pairs = pairs.where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
-        pairs = pairs.join(sizes.toDF("a", "na"), "a").join(sizes.toDF("b", "nb"), "b")
-        return pairs.where(f"100 * least(na, nb) >= {percent} * greatest(na, nb)").select("a", "b")
-
-    tried = stage(possible(spokes), "tried")
-    links = _linked(docs, tried, size, percent)
-    buckets = None
+    shared = stage(rows.where("low < high").select("sig", "doc_id"), "shared")
+    firsts = member.where("doc_id = class_id").select("doc_id", "n_shingles").distinct()
+    shared = shared.join(firsts, "doc_id")
+    seen = stage(shared.select("doc_id").distinct(), "ids")
+    texts = stage(_only(docs, seen).dropDuplicates(["doc_id"]), "texts")
+    alone = texts.mapInArrow(_tokens(size), "token long, owner long, n int").groupBy("token").agg(F.sum("n").alias("n"), F.min("owner").alias("doc_id")).where("n = 1").groupBy("doc_id").agg(F.count(F.lit(1)).alias("own"))
+    able = firsts.join(seen, "doc_id", "left_semi").join(alone, "doc_id", "left").select(F.col("doc_id").alias("class_id"), "n_shingles", (F.col("n_shingles") - F.coalesce("own", F.lit(0))).alias("common"))
+    able = stage(able.where(f"100 * common >= {percent} * n_shingles"), "able")
+    buckets = stage(shared.select("sig", F.col("doc_id").alias("class_id")).join(able, "class_id"), "buckets")
+
+    def linkable(x: str, y: str) -> str:
+        """Can sizes and common shingles of two classes still make a link?"""
+        return f"{percent + 100} * least({x}.common, {y}.common) >= {percent} * ({x}.n_shingles + {y}.n_shingles) AND 100 * least({x}.n_shingles, {y}.n_shingles) >= {percent} * greatest({x}.n_shingles, {y}.n_shingles)"
+
+    # a lower bound of the elements that differ
+    differ = "(" + " + ".join(f"bit_count(x.parity[{i}] ^ y.parity[{i}])" for i in range(PARITY_BINS // 64)) + ")"
+    ordered = [F.least("x.class_id", "y.class_id").alias("a"), F.greatest("x.class_id", "y.class_id").alias("b")]
+    member_of = buckets.withColumn("component", F.col("class_id"))
+    this = F.struct("class_id", "n_shingles", "common")
+    tried = links = found = None
     for turn in range(most_rounds):
-        found = stage(star_components(links.select(F.col("a").alias("src"), F.col("b").alias("dst"))), "found")
-        settled = member.join(found.withColumnRenamed("id", "class_id"), "class_id", "left").select("doc_id", "class_id", F.coalesce("component", "class_id").alias("component"))
-        # a bucket is settled once all its rows are in one component
-        if buckets is None:
-            buckets = shared.select("sig", "doc_id").join(settled, "doc_id").select("sig", "class_id", "component")
-        else:
-            buckets = buckets.select("sig", "class_id").join(settled.where("doc_id = class_id").select("class_id", "component").distinct(), "class_id").select("sig", "class_id", "component")
-        spread = buckets.groupBy("sig").agg(F.min("component").alias("c0"), F.max("component").alias("c1"), F.max_by("class_id", F.struct("component", F.xxhash64("class_id", F.lit(turn)))).alias("centre")).where("c0 < c1")
-        mixed = stage(buckets.join(spread, "sig").select("sig", "class_id", "component", "centre", "c1").distinct(), "mixed")
-        buckets = mixed
+        rank = F.struct(F.col("common") / F.col("n_shingles"), F.xxhash64("class_id", F.lit(turn)), "class_id")
+        spread = member_of.groupBy("sig").agg(F.min("component").alias("c0"), F.max("component").alias("c1"), F.max_by(this, rank).alias("y"), F.max_by("component", rank).alias("cy")).where("c0 < c1")
+        mixed = stage(member_of.join(spread, "sig"), "mixed")
         per = mixed.groupBy("sig", "component").agg(F.count(F.lit(1)).alias("n")).groupBy("sig").agg(F.sum("n").alias("n"), F.sum(F.col("n") * F.col("n")).alias("nn"))
-        left = per.agg(F.sum("n").alias("rows"), F.sum((F.col("n") * F.col("n") - F.col("nn")) / 2).alias("pairs")).first()
-        if not left["rows"]:
+        left = per.agg(F.sum("n").alias("rows"), F.sum((F.col("n") * F.col("n") - F.col("nn")) / 2).alias("pairs")).first() if turn else None
+        if turn and not left["rows"]:
             break
-        last = left["pairs"] <= 4 * left["rows"] or turn == most_rounds - 1
+        last = turn == most_rounds - 1 or (turn and left["pairs"] <= 2 * left["rows"])
         if last:
-            one = mixed.select("sig", F.col("class_id").alias("x"), F.col("component").alias("cx"))
-            two = mixed.select("sig", F.col("class_id").alias("y"), F.col("component").alias("cy"))
-            ahead = one.join(two, "sig").where("cx < cy").select("x", "y")
+            # classes of a bucket have its centre in common, and a pair has few centres where it has many buckets
+            of_centre = mixed.select(F.col("y.class_id").alias("centre"), "class_id", "n_shingles", "common", "component").distinct()
+            of_centre = of_centre.join(signed.select(F.col("doc_id").alias("class_id"), "parity"), "class_id")
+            ahead = of_centre.alias("x").join(of_centre.alias("y"), F.expr(f"x.centre = y.centre AND x.component < y.component AND {linkable('x', 'y')} AND {differ} * {percent + 100} <= {100 - percent} * (x.n_shingles + y.n_shingles)")).select(*ordered)
         else:
-            ahead = mixed.where("component <> c1").select(F.col("class_id").alias("x"), F.col("centre").alias("y"))
-        fresh = stage(possible(ahead).join(tried, ["a", "b"], "left_anti"), "fresh")
-        links = links.unionByName(_linked(docs, fresh, size, percent))
+            ahead = mixed.alias("x").where(f"component <> cy AND {linkable('x', 'y')}").select(*ordered)
+        ahead = ahead.distinct()
+        if tried is not None:
+            ahead = ahead.join(tried, ["a", "b"], "left_anti")
+        fresh = stage(ahead, "fresh")
+        new = _linked(texts, fresh, size, percent)
+        tried, links = (fresh, new) if tried is None else (tried.unionByName(fresh), links.unionByName(new))
+        found = _components(links)
         if last:
-            found = stage(star_components(links.select(F.col("a").alias("src"), F.col("b").alias("dst"))), "found")
             break
-        tried = tried.unionByName(fresh)
+        member_of = mixed.select("sig", "class_id", "n_shingles", "common").join(found, "class_id", "left").withColumn("component", F.coalesce("component", "class_id"))
     degrees = links.select(F.explode(F.array("a", "b")).alias("class_id")).groupBy("class_id").agg(F.count(F.lit(1)).alias("n_links"))
     # a component's smallest id is that of its smallest class
-    known_out = member.join(found.withColumnRenamed("id", "class_id"), "class_id", "left").join(degrees, "class_id", "left")
+    known_out = member.join(found.join(degrees, "class_id", "left"), "class_id", "left")
     known_out = known_out.select("doc_id", "n_shingles", "class_id", F.coalesce("component", "class_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
     rest = signed.where("n_shingles = 0 OR doc_id IS NULL").select("doc_id", "n_shingles", F.col("doc_id").alias("class_id"), F.col("doc_id").alias("component_id"), F.lit(0).cast("long").alias("n_links"))
     return known_out.unionByName(rest)
