@@ -31,22 +31,23 @@ def _count_of(line: Column, what: str) -> Column:
 def line_fails(line: Column, short_words: int = 10) -> Column:
     """Does a line break a rule? Lines without a word never do (they carry no text).
 
-    Punctuation: a line of fewer than ``short_words`` words that doesn't end a
-    sentence, a longer one without any sentence mark, a line with a symbol for
+    Punctuation: a line that doesn't end a sentence and has fewer than
+    ``short_words`` words or no sentence mark at all, a line with a symbol for
     every two words, or one shouted in doubled marks. Navigation: three
     separators or more. Boilerplate: a known phrase in a short line.
     """
-    trimmed = F.trim(line)
-    # words of a line are counted by its blanks, which needs no array
-    n = _count_of(F.regexp_replace(trimmed, r"[\x09-\x0D\x20]+", " "), " ") + 1
-    punctuation = (
-        F.when(n < short_words, ~trimmed.rlike(ENDS_SENTENCE)).otherwise(~trimmed.rlike(HAS_SENTENCE))
-        | (_count_of(trimmed, SYMBOLS) * 2 >= n)
-        | ((F.length(trimmed) - F.length(F.replace(trimmed, F.lit("!!"), F.lit("")))) >= n)
-    )
-    navigation = _count_of(trimmed, "|»›·•") >= 3
-    boilerplate = (n < 2 * short_words) & trimmed.rlike(BOILERPLATE)
-    return (trimmed != "") & (punctuation | navigation | boilerplate)
+    return bind(F.trim(line), lambda t: (t != "") & _breaks_a_rule(t, short_words))
+
+
+def _breaks_a_rule(t: Column, short_words: int) -> Column:
+    # words are counted by their blanks; counts come after a test that most lines end
+    n = F.length(t) - F.length(F.replace(t, F.lit(" "), F.lit(""))) + 1
+    unended = ~t.rlike(ENDS_SENTENCE) & ((n < short_words) | ~t.rlike(HAS_SENTENCE))
+    symbols = t.rlike("[#*$%&|<>]") & (_count_of(t, SYMBOLS) * 2 >= n)
+    shouted = t.contains("!!") & (F.length(t) - F.length(F.replace(t, F.lit("!!"), F.lit(""))) >= n)
+    navigation = t.rlike("[|»›·•](?:[^|»›·•]*[|»›·•]){2}")
+    boilerplate = (n < 2 * short_words) & t.rlike(BOILERPLATE)
+    return unended | symbols | shouted | navigation | boilerplate
 
 
 def _repeat_words(windows: Column, size: int) -> Column:
@@ -77,9 +78,10 @@ def clean_lines(docs: DataFrame, most_lost_percent: int = 50, min_words: int = 2
     added = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "clean_text", "n_lines_removed", "kept")
     out = docs.drop(*added).withColumn("__text", text).withColumn("__words", words_of(text)).withColumn("__lines", F.split(text, "\n", -1))
     n = F.size("__words")
+    out = out.withColumn("__hashes", F.transform("__words", lambda w: F.xxhash64(w)))
     out = out.withColumn(
         "__windows",
-        F.when(n >= window, F.transform(F.sequence(F.lit(1), F.greatest(n - window + 1, F.lit(1))), lambda i: F.xxhash64(F.slice("__words", i, window)))).otherwise(F.array().cast("array<bigint>")),
+        F.when(F.size("__hashes") >= window, F.transform(F.sequence(F.lit(0), F.greatest(F.size("__hashes") - window, F.lit(0))), lambda i: F.xxhash64(*[F.get("__hashes", i + k) for k in range(window)]))).otherwise(F.array().cast("array<bigint>")),
     )
     worded = F.filter("__lines", lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
     out = out.withColumn("__worded", worded).withColumn("__good", F.filter("__lines", lambda x: ~line_fails(x)))
@@ -87,8 +89,8 @@ def clean_lines(docs: DataFrame, most_lost_percent: int = 50, min_words: int = 2
     out = out.select(
         *[c for c in out.columns if not c.startswith("__")],
         n.cast("long").alias("n_words"),
-        F.length(F.translate("__text", " \t\n\x0b\x0c\r", "")).cast("long").alias("word_chars"),
-        _count_of(F.col("__text"), SYMBOLS).cast("long").alias("n_symbols"),
+        F.length(F.array_join("__words", "")).cast("long").alias("word_chars"),
+        F.when(F.col("__text").rlike("[#*$%&|<>]"), _count_of(F.col("__text"), SYMBOLS)).otherwise(0).cast("long").alias("n_symbols"),
         (F.size("__worded") - F.size(F.array_distinct("__worded"))).cast("long").alias("n_dup_lines"),
         repeated.cast("long").alias("n_repeat_words"),
         F.array_join("__good", "\n").alias("clean_text"),
@@ -96,9 +98,9 @@ def clean_lines(docs: DataFrame, most_lost_percent: int = 50, min_words: int = 2
         F.length("__text").alias("__chars"),
     )
     base = (F.col("n_words") < min_words) | (F.col("n_repeat_words") * 100 > F.col("n_words") * most_repeat_percent)
-    lost = F.length(F.translate("clean_text", " \t\n\x0b\x0c\r", ""))
+    stays = F.when(F.col("n_lines_removed") == 0, F.col("word_chars")).otherwise(F.length(F.translate("clean_text", " \t\n\x0b\x0c\r", "")))
     return (
         out.withColumn("base_failed", base)
-        .withColumn("kept", ~F.col("base_failed") & ((F.col("word_chars") - lost) * 100 <= F.col("word_chars") * most_lost_percent))
+        .withColumn("kept", ~F.col("base_failed") & ((F.col("word_chars") - stays) * 100 <= F.col("word_chars") * most_lost_percent))
         .drop("__chars")
     )

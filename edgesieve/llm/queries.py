@@ -88,9 +88,9 @@ win AS (SELECT r, i, list_slice(ws, i, i + 7) AS g FROM (SELECT r, ws, unnest(ra
 rep AS (SELECT r, i FROM (SELECT r, i, count(*) OVER (PARTITION BY r, g) AS n FROM win) WHERE n > 1),
 cov AS (SELECT r, sum(least(8, coalesce(nxt - i, 8))) AS n FROM (SELECT r, i, lead(i) OVER (PARTITION BY r ORDER BY i) AS nxt FROM rep) GROUP BY r),
 line AS (SELECT r, unnest(ls) AS l FROM w),
-judged AS (SELECT r, l, trim(l, ' ') AS t, length(regexp_replace(trim(l, ' '), '[\x09-\x0D\x20]+', ' ', 'g')) - length(replace(regexp_replace(trim(l, ' '), '[\x09-\x0D\x20]+', ' ', 'g'), ' ', '')) + 1 AS n FROM line),
+judged AS (SELECT r, l, trim(l, ' ') AS t, length(trim(l, ' ')) - length(replace(trim(l, ' '), ' ', '')) + 1 AS n FROM line),
 failing AS (SELECT r, l, t <> '' AND (
-  CASE WHEN n < 10 THEN NOT regexp_matches(t, '{ends}') ELSE NOT regexp_matches(t, '{has}') END
+  (NOT regexp_matches(t, '{ends}') AND (n < 10 OR NOT regexp_matches(t, '{has}')))
   OR (length(t) - length(regexp_replace(t, '[#*$%&|<>]', '', 'g'))) * 2 >= n
   OR length(t) - length(replace(t, '!!', '')) >= n
   OR length(t) - length(regexp_replace(t, '[|»›·•]', '', 'g')) >= 3
