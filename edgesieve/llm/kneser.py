@@ -17,6 +17,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from edgesieve.llm.rowfilter import rows_of
 from edgesieve.llm.textkernel import HashTable, flat, pieces
 from edgesieve.runtime import stage
 
@@ -96,15 +97,17 @@ def log_probability(docs: DataFrame, model: DataFrame, order: int = ORDER) -> Da
 
     Entries are dealt to shards by the two bytes before the last; levels 2 and
     lower are in every shard (256 * 257 entries at most). One shard is one pass;
-    with more, each pass adds up its share of the bytes.
+    with more, each pass adds up its share of the bytes. The text is not handed on.
     """
+    docs = docs.withColumn("__text", F.xxhash64("text"))
     n = model.count()
     shards = max(1, math.ceil(n / SHARD_ENTRIES))
     pair = F.when(F.col("level") > 0, F.shiftright("code", 8)).otherwise(F.col("code")).bitwiseAND(F.lit(0xFFFF))
     own = (pair * 40_503).bitwiseAND(F.lit(0xFFFF)) % shards
     everywhere = F.col("level").between(-1, 2)
     at_text = docs.columns.index("text")
-    schema = T.StructType([*docs.schema.fields, T.StructField("log_p", T.DoubleType()), T.StructField("n_bytes", T.LongType())])
+    rest = [c for c in docs.columns if c != "text"]
+    schema = T.StructType([*(docs.schema[c] for c in rest), T.StructField("log_p", T.DoubleType()), T.StructField("n_bytes", T.LongType())])
 
     def scorer(shared, shard: int):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -128,8 +131,8 @@ def log_probability(docs: DataFrame, model: DataFrame, order: int = ORDER) -> Da
                         total[left] += np.where(row >= 0, value[row], 0.0)
                     total[left] += floor
                     sums = np.concatenate(([0.0], np.cumsum(total)))
-                    columns = [batch.column(c).slice(a, b - a) for c in range(batch.num_columns)]
-                    yield pa.RecordBatch.from_arrays([*columns, pa.array(sums[at[1:]] - sums[at[:-1]]), pa.array(np.diff(at))], names=[*batch.schema.names, "log_p", "n_bytes"])
+                    columns = [batch.column(c).slice(a, b - a) for c in range(batch.num_columns) if c != at_text]
+                    yield pa.RecordBatch.from_arrays([*columns, pa.array(sums[at[1:]] - sums[at[:-1]]), pa.array(np.diff(at))], names=[*rest, "log_p", "n_bytes"])
 
         return run
 
@@ -142,9 +145,8 @@ def log_probability(docs: DataFrame, model: DataFrame, order: int = ORDER) -> Da
         scored = docs.mapInArrow(scorer(shared, shard), schema)
         out = scored if out is None else out.unionByName(scored)
     if shards > 1:
-        rest = [c for c in docs.columns if c != "text"]
-        out = out.groupBy(*rest, F.xxhash64("text").alias("__text")).agg(F.sum("log_p").alias("log_p"), F.max("n_bytes").alias("n_bytes"))
-    return out
+        out = out.groupBy(*rest).agg(F.sum("log_p").alias("log_p"), F.max("n_bytes").alias("n_bytes"))
+    return out.drop("__text")
 
 
 def perplexity_filter(docs: DataFrame, labels: DataFrame, quantile: float = 0.99, slack: float = 1.1, least: int = 30, order: int = ORDER) -> DataFrame:
@@ -157,12 +159,12 @@ def perplexity_filter(docs: DataFrame, labels: DataFrame, quantile: float = 0.99
     kept; a null language is a language of its own; without trusted rows all
     texts are kept. Repeated rows are scored each.
     """
-    good = labels.where("quality = 1 AND doc_id IS NOT NULL").select(F.col("doc_id").alias("__id")).distinct()
-    known = docs.select("doc_id", "lang", "text").join(good, F.col("doc_id") == F.col("__id"), "left")
-    known = known.withColumn("trusted", F.col("__id").isNotNull()).withColumn("__test", F.pmod(F.xxhash64("doc_id"), F.lit(8)) == 0).drop("__id")
-    model = train(known.where("trusted AND NOT __test"), order)
-    scored = log_probability(known, model, order).withColumn("perplexity", F.when(F.col("n_bytes") > 0, F.exp(-F.col("log_p") / F.col("n_bytes"))))
-    scored = stage(scored.select("doc_id", "lang", "n_bytes", "perplexity", "trusted", "__test"), "scored")
+    good = labels.where("quality = 1 AND doc_id IS NOT NULL").select("doc_id").distinct()
+    good = stage(good.withColumn("__test", F.pmod(F.xxhash64("doc_id"), F.lit(8)) == 0), "trusted")
+    model = train(rows_of(docs, good.where("NOT __test").select("doc_id")), order)
+    scored = log_probability(docs.select("doc_id", "lang", "text"), model, order).withColumn("perplexity", F.when(F.col("n_bytes") > 0, F.exp(-F.col("log_p") / F.col("n_bytes"))))
+    scored = scored.select("doc_id", "lang", "n_bytes", "perplexity").join(good, "doc_id", "left").withColumn("trusted", F.col("__test").isNotNull())
+    scored = stage(scored, "scored")
     test = scored.where("trusted AND __test AND perplexity IS NOT NULL")
     cut = F.percentile_approx("perplexity", F.lit(quantile), F.lit(10_000))
     every = test.agg(cut.alias("__all"))

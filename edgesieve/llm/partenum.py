@@ -17,6 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from edgesieve.llm.rowfilter import rows_of
 from edgesieve.llm.textkernel import U64, batches_of, flat, mix, pieces, shingle_sets
 from edgesieve.operators.components import star_components
 from edgesieve.runtime import stage
@@ -24,8 +25,6 @@ from edgesieve.runtime import stage
 SIGNED = "doc_id long, n_shingles long, set_a long, set_b long, parity array<long>, signatures array<long>"
 #: Bins whose element counts are kept modulo two: bins that differ are elements that differ.
 PARITY_BINS = 512
-#: Bits of the filter that keeps unproposed texts out of the shuffle: 16 MB at most.
-MOST_FILTER_BITS = 1 << 27
 
 
 class Bands:
@@ -123,34 +122,6 @@ def _verify(size: int, percent: int):
     return run
 
 
-def _filter_bits(n: int) -> int:
-    return min(MOST_FILTER_BITS, max(1 << 16, 1 << (8 * max(n, 1)).bit_length()))
-
-
-def _only(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """(doc_id, text) of the rows of ``docs`` whose id is in ``ids``.
-
-    A bit filter of bounded size drops most other texts before the shuffle; the
-    join after it is exact, so a full filter costs time and never rows.
-    """
-    bits = _filter_bits(ids.count())
-    place = F.pmod(F.xxhash64("doc_id"), F.lit(bits))
-    words = ids.select(place.alias("__p")).groupBy(F.floor(F.col("__p") / 32).cast("int").alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(__p % 32 AS int))")).alias("b"))
-    table = np.zeros(bits // 32, dtype=np.uint32)
-    for at, value in words.toPandas().itertuples(index=False):
-        table[at] = value
-    shared = docs.sparkSession.sparkContext.broadcast(table)
-
-    def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            at = batch.column(2).to_numpy()
-            mask = (shared.value[at >> 5] >> (at & 31).astype(np.uint32)) & 1
-            yield batch.select([0, 1]).filter(pa.array(mask.astype(bool)))
-
-    near = docs.where("doc_id IS NOT NULL").select("doc_id", "text", place.alias("__p")).mapInArrow(keep, "doc_id long, text string")
-    return near.join(ids, "doc_id", "left_semi")
-
-
 def _linked(texts: DataFrame, pairs: DataFrame, size: int, percent: int) -> DataFrame:
     """The pairs (a, b) whose sets link, verified on whole texts."""
     left = texts.select(F.col("doc_id").alias("a"), F.col("text").alias("left"))
@@ -193,7 +164,7 @@ def jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80, most_r
     firsts = member.where("doc_id = class_id").select("doc_id", "n_shingles").distinct()
     shared = shared.join(firsts, "doc_id")
     seen = stage(shared.select("doc_id").distinct(), "ids")
-    texts = stage(_only(docs, seen).dropDuplicates(["doc_id"]), "texts")
+    texts = stage(rows_of(docs, seen).dropDuplicates(["doc_id"]), "texts")
     alone = texts.mapInArrow(_tokens(size), "token long, owner long, n int").groupBy("token").agg(F.sum("n").alias("n"), F.min("owner").alias("doc_id")).where("n = 1").groupBy("doc_id").agg(F.count(F.lit(1)).alias("own"))
     able = firsts.join(seen, "doc_id", "left_semi").join(alone, "doc_id", "left").select(F.col("doc_id").alias("class_id"), "n_shingles", (F.col("n_shingles") - F.coalesce("own", F.lit(0))).alias("common"))
     able = stage(able.where(f"100 * common >= {percent} * n_shingles"), "able")
