@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from edgesieve.llm.textkernel import U64, HashTable, flat, hash_between, mix, pieces, prefix_hash
 
 #: Text bytes whose lattices are held at once.
-PIECE_BYTES = 400_000
+PIECE_BYTES = 1_200_000
 
 
 class Pieces:
@@ -111,6 +111,8 @@ def _filter(model: Pieces, data: np.ndarray, starts: np.ndarray, ends: np.ndarra
         if not len(here):
             break
         ids[here + size - 1, j] = model.find(sums, here, size)
+    found = np.flatnonzero((ids >= 0).any(axis=0))  # lengths that no piece here has would only be empty columns
+    ids, lengths = ids[:, found], [model.lengths[j] for j in found]
     score = np.where(ids >= 0, model.score[ids], -np.inf).astype(np.float32)
     alpha = np.full(len(flat_data) + len(starts), -np.inf, dtype=np.float32)
     first = at[:-1] + np.arange(len(starts))
@@ -119,7 +121,7 @@ def _filter(model: Pieces, data: np.ndarray, starts: np.ndarray, ends: np.ndarra
         k = int(np.searchsorted(-length, -q, side="right"))  # those with q bytes or more come first
         end = at[:k] + q - 1
         value = score[end]
-        for j, size in enumerate(model.lengths):
+        for j, size in enumerate(lengths):
             if size > q:
                 value[:, j:] = -np.inf
                 break
