@@ -16,7 +16,9 @@ from edgesieve.runtime import read_table, stage
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Lines that fail a rule are removed; documents that fail, or lose too much, go."""
-    cleaned = lineclean.clean_lines(docs).where("kept")
+    # the id keeps the filter above the measures, whose expressions it would copy on its way down
+    judged = lineclean.clean_lines(docs).withColumn("__row", F.monotonically_increasing_id())
+    cleaned = judged.where("kept AND __row >= 0")
     return _as_documents(cleaned.withColumn("text", F.col("clean_text")), docs)
 
 
