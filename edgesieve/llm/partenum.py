@@ -20,11 +20,13 @@ from pyspark.sql import functions as F
 from edgesieve.llm.rowfilter import rows_of
 from edgesieve.llm.textkernel import U64, batches_of, flat, mix, pieces, shingle_sets
 from edgesieve.operators.components import star_components
-from edgesieve.runtime import stage
+from edgesieve.runtime import arrow_batches, stage
 
 SIGNED = "doc_id long, n_shingles long, set_a long, set_b long, parity array<long>, signatures array<long>"
 #: Bins whose element counts are kept modulo two: bins that differ are elements that differ.
 PARITY_BINS = 512
+#: Rows that Python is handed at once: a row of a pair holds two whole texts.
+BATCH_ROWS = 500
 
 
 class Bands:
@@ -153,6 +155,11 @@ def jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80, most_r
     are tried from further centres, and what remains is joined across components, where the
     parities of hashed bins leave out pairs that differ in too many elements.
     """
+    with arrow_batches(docs.sparkSession, BATCH_ROWS):
+        return _jaccard_components(docs, size, percent, most_rounds)
+
+
+def _jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80, most_rounds: int = 3) -> DataFrame:
     signed = stage(docs.select("doc_id", "text").mapInArrow(_sign(size, percent), SIGNED), "signed")
     known = signed.where("n_shingles > 0 AND doc_id IS NOT NULL")
     classes = known.groupBy("n_shingles", "set_a", "set_b").agg(F.min("doc_id").alias("class_id"))
