@@ -65,15 +65,21 @@ def unstage(df: DataFrame) -> None:
 
 
 @contextmanager
-def arrow_batches(spark: SparkSession, rows: int) -> Iterator[None]:
-    """Jobs run inside hand Python at most ``rows`` rows at once, which bounds what wide rows take there."""
-    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
-    before = spark.conf.get(key)
-    spark.conf.set(key, str(min(rows, int(before)) if int(before) > 0 else rows))
+def arrow_batches(spark: SparkSession, rows: int, size: str = "4m") -> Iterator[None]:
+    """Jobs run inside hand Python at most ``rows`` rows and about ``size`` bytes at once.
+
+    That bounds what wide rows and long texts take there; one longer row is a
+    batch of its own. A smaller bound on rows that the session has stays.
+    """
+    keys = ("spark.sql.execution.arrow.maxRecordsPerBatch", "spark.sql.execution.arrow.maxBytesPerBatch")
+    before = [spark.conf.get(key) for key in keys]
+    spark.conf.set(keys[0], str(min(rows, int(before[0])) if int(before[0]) > 0 else rows))
+    spark.conf.set(keys[1], size)
     try:
         yield
     finally:
-        spark.conf.set(key, before)
+        for key, value in zip(keys, before, strict=True):
+            spark.conf.set(key, value)
 
 
 def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
