@@ -11,7 +11,10 @@ from pyspark.sql import functions as F
 
 from edgesieve.llm import lineclean, mil, packing, partenum, pii
 from edgesieve.llm.queries import BPE_FILE, vocabulary
-from edgesieve.runtime import read_table, stage
+from edgesieve.runtime import arrow_batches, read_table, stage
+
+#: Rows handed to Python at once in the stages that are written.
+BATCH_ROWS = 2_000
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -62,6 +65,7 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over ``documents``; each result but the last is written and read again."""
     docs = read_table(spark, sf_dir, "documents")
-    for name, step in STAGES[:-1]:
-        docs = stage(step(spark, docs, sf_dir), name.replace(" ", "-"))
+    with arrow_batches(spark, BATCH_ROWS):
+        for name, step in STAGES[:-1]:
+            docs = stage(step(spark, docs, sf_dir), name.replace(" ", "-"))
     return STAGES[-1][1](spark, docs, sf_dir)

@@ -13,7 +13,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 
 #: Bytes of text worked on at once; one longer text is a piece of its own.
-PIECE_BYTES = 2_000_000
+PIECE_BYTES = 500_000
 U64 = np.uint64
 
 _BLANK = np.zeros(256, dtype=bool)
