@@ -6,13 +6,14 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import SparkSession
 from pyspark.sql.functions import pandas_udf, udtf
-from pyspark.sql.types import LongType
+from pyspark.sql.types import IntegerType, LongType, StructField, StructType
 
 from edgesieve.kernels import local_forest
 
+# types, not strings: parsing those needs a session, and this module is imported before one
 
 
-@pandas_udf("int")
+@pandas_udf(IntegerType())
 def weight_class_udf(w: pd.Series) -> pd.Series:
     """The doubling class of an integer weight whose unit is 1."""
     bits = np.frexp(np.maximum(w.to_numpy(dtype=np.float64) - 1, 0.5))[1]
@@ -26,7 +27,7 @@ def forest_weight(src: pd.Series, dst: pd.Series, w: pd.Series) -> int:
     return int(w.to_numpy()[order][picked].sum())
 
 
-@udtf(returnType="src bigint, dst bigint, w bigint")
+@udtf(returnType=StructType([StructField(c, LongType()) for c in ("src", "dst", "w")]))
 class PartitionForest:
     """The forest of the rows (src, dst, w) of one partition."""
 
