@@ -11,6 +11,7 @@ verified on whole texts.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import pairwise
 
 import numpy as np
 import pyarrow as pa
@@ -27,6 +28,8 @@ SIGNED = "doc_id long, n_shingles long, set_a long, set_b long, parity array<lon
 PARITY_BINS = 512
 #: Rows that Python is handed at once: a row of a pair holds two whole texts.
 BATCH_ROWS = 500
+#: Rows and shingles of a block when the links of a component are counted: a task holds two blocks.
+BLOCK_ROWS, BLOCK_SHINGLES = 500, 500_000
 
 
 class Bands:
@@ -137,16 +140,96 @@ def _components(links: DataFrame) -> DataFrame:
     return stage(found.withColumnRenamed("id", "class_id"), "found")
 
 
+def _partners(left: list[np.ndarray], right: list[np.ndarray], percent: int) -> tuple[np.ndarray, np.ndarray]:
+    """How many sets of the other side each set links with; no set is empty."""
+    of_left, of_right = np.zeros(len(left), dtype=np.int64), np.zeros(len(right), dtype=np.int64)
+    if not left or not right:
+        return of_left, of_right
+    order = np.argsort([len(s) for s in right], kind="stable")
+    lengths = np.array([len(right[i]) for i in order])
+    at = np.concatenate(([0], np.cumsum(lengths)))
+    names, number = np.unique(np.concatenate([right[i] for i in order]), return_inverse=True)
+    has = np.zeros(len(names), dtype=np.uint8)
+    for i, s in enumerate(left):
+        n = len(s)
+        a, b = np.searchsorted(lengths * 100, n * percent), np.searchsorted(lengths * percent, n * 100, side="right")
+        if a >= b:
+            continue
+        place = np.minimum(np.searchsorted(names, s), len(names) - 1)
+        place = place[names[place] == s]
+        has[place] = 1
+        shared = np.add.reduceat(has[number[at[a] : at[b]]], at[a:b] - at[a], dtype=np.int64)
+        has[place] = 0
+        good = (shared > 0) & (100 * shared >= percent * (n + lengths[a:b] - shared))
+        of_left[i] = good.sum()
+        of_right[order[a:b]] += good
+    return of_left, of_right
+
+
+def _block_links(size: int, percent: int):
+    """Links of each class within a pair of blocks; rows come in the order of (component, low, high)."""
+
+    def counted(key: tuple, held: list[tuple]) -> pa.RecordBatch:
+        ids, second, sets = np.concatenate([h[0] for h in held]), np.concatenate([h[1] for h in held]), [s for h in held for s in h[2]]
+        if key[1] == key[2]:
+            n = _partners(sets, sets, percent)[0] - 1  # each links with itself
+        else:
+            n = np.zeros(len(ids), dtype=np.int64)
+            sides = [np.flatnonzero(~second), np.flatnonzero(second)]
+            for side, found in zip(sides, _partners(*([sets[i] for i in side] for side in sides), percent), strict=True):
+                n[side] = found
+        return pa.RecordBatch.from_arrays([pa.array(ids), pa.array(n)], names=["class_id", "n"])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, held = None, []
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            keys = np.stack([batch.column(i).to_numpy() for i in range(3)])
+            ids, second = batch.column(3).to_numpy(), batch.column(4).to_numpy(zero_copy_only=False)
+            sets = [s for _, _, d, o in pieces(*flat(batch.column(5))) for s in shingle_sets(d, o, size)]
+            turns = np.flatnonzero((keys[:, 1:] != keys[:, :-1]).any(axis=0)) + 1
+            for a, b in pairwise([0, *turns.tolist(), batch.num_rows]):
+                now = tuple(keys[:, a].tolist())
+                if held and now != key:
+                    yield counted(key, held)
+                    held = []
+                key = now
+                held.append((ids[a:b], second[a:b], sets[a:b]))
+        if held:
+            yield counted(key, held)
+
+    return run
+
+
+def _degrees(texts: DataFrame, sizes: DataFrame, found: DataFrame, size: int, percent: int) -> DataFrame:
+    """(class_id, n_links): all links of each class of ``found``, which lie within its component.
+
+    The classes of a component are dealt to blocks of bounded size, and each pair
+    of blocks is one unit of work. Texts are copied for each block of their
+    component, and pairs are counted where they meet and never become rows.
+    """
+    classes = found.join(sizes.select("class_id", "n_shingles").dropDuplicates(["class_id"]), "class_id")
+    blocks = F.ceil(F.greatest(F.count(F.lit(1)) / BLOCK_ROWS, F.sum("n_shingles") / BLOCK_SHINGLES)).cast("int")
+    dealt = stage(classes.join(classes.groupBy("component").agg(F.count(F.lit(1)).alias("n"), blocks.alias("blocks")), "component").select("class_id", "component", "n", "blocks"), "dealt")
+    large = dealt.where("n > 2").withColumn("block", F.pmod(F.xxhash64("class_id"), F.col("blocks")).cast("int"))
+    large = large.join(texts.withColumnRenamed("doc_id", "class_id"), "class_id").withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    large = large.select("component", F.least("block", "other").alias("low"), F.greatest("block", "other").alias("high"), "class_id", (F.col("block") > F.col("other")).alias("second"), "text")
+    large = large.repartition("component", "low", "high").sortWithinPartitions("component", "low", "high")
+    counts = large.mapInArrow(_block_links(size, percent), "class_id long, n long").groupBy("class_id").agg(F.sum("n").alias("n_links"))
+    # a component of two has the one link that made it
+    return counts.unionByName(dealt.where("n = 2").select("class_id", F.lit(1).cast("long").alias("n_links")))
+
+
 def jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80, most_rounds: int = 3) -> DataFrame:
     """(doc_id, n_shingles, class_id, component_id, n_links) for each row of ``docs``.
 
     Two documents link when 100 * shared >= percent * union of their distinct
     shingles of ``size`` lower-cased words. class_id is the smallest id with an
-    equal set; component_id the smallest id that links reach. n_links counts the
-    verified links of the row's class that were needed to settle the components,
-    which leaves out links inside a component found already. Rows without words
-    have an empty set and link with nothing. ids are taken as unique: repeated
-    ids share what is found for any of their rows, a null id has component null.
+    equal set; component_id the smallest id that links reach. n_links counts all
+    other classes that the row's class links with. Rows without words have an
+    empty set and link with nothing. ids are taken as unique: repeated ids share
+    what is found for any of their rows, a null id has component null.
 
     Equal sets are one class. Of the classes that share a signature, those go on
     of whose shingles enough occur in another such class: a link needs that
@@ -154,12 +237,13 @@ def jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80, most_r
     its own is tried with all others; buckets that still hold several components
     are tried from further centres, and what remains is joined across components, where the
     parities of hashed bins leave out pairs that differ in too many elements.
+    Links are counted afterwards, over all pairs of classes of a component.
     """
     with arrow_batches(docs.sparkSession, BATCH_ROWS):
-        return _jaccard_components(docs, size, percent, most_rounds)
+        return _jaccard_components(docs, size, percent, most_rounds, counting=True)
 
 
-def _jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80, most_rounds: int = 3) -> DataFrame:
+def _jaccard_components(docs: DataFrame, size: int, percent: int, most_rounds: int = 3, counting: bool = False) -> DataFrame:
     signed = stage(docs.select("doc_id", "text").mapInArrow(_sign(size, percent), SIGNED), "signed")
     known = signed.where("n_shingles > 0 AND doc_id IS NOT NULL")
     classes = known.groupBy("n_shingles", "set_a", "set_b").agg(F.min("doc_id").alias("class_id"))
@@ -213,9 +297,12 @@ def _jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80, most_
         if last:
             break
         member_of = mixed.select("sig", "class_id", "n_shingles", "common").join(found, "class_id", "left").withColumn("component", F.coalesce("component", "class_id"))
-    degrees = links.select(F.explode(F.array("a", "b")).alias("class_id")).groupBy("class_id").agg(F.count(F.lit(1)).alias("n_links"))
+    if counting:
+        found = found.join(stage(_degrees(texts, able, found, size, percent), "degrees"), "class_id", "left")
+    else:
+        found = found.withColumn("n_links", F.lit(None).cast("long"))
     # a component's smallest id is that of its smallest class
-    known_out = member.join(found.join(degrees, "class_id", "left"), "class_id", "left")
+    known_out = member.join(found, "class_id", "left")
     known_out = known_out.select("doc_id", "n_shingles", "class_id", F.coalesce("component", "class_id").alias("component_id"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
     rest = signed.where("n_shingles = 0 OR doc_id IS NULL").select("doc_id", "n_shingles", F.col("doc_id").alias("class_id"), F.col("doc_id").alias("component_id"), F.lit(0).cast("long").alias("n_links"))
     return known_out.unionByName(rest)
@@ -223,5 +310,7 @@ def _jaccard_components(docs: DataFrame, size: int = 5, percent: int = 80, most_
 
 def keep_one_of_each(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     """The rows of ``docs`` whose id is the smallest of its component; rows without words or id stay."""
-    others = jaccard_components(docs, size, percent).where("doc_id <> component_id").select(F.col("doc_id").alias("__id")).distinct()
+    with arrow_batches(docs.sparkSession, BATCH_ROWS):
+        found = _jaccard_components(docs, size, percent)
+    others = found.where("doc_id <> component_id").select(F.col("doc_id").alias("__id")).distinct()
     return docs.join(others, docs["doc_id"] == others["__id"], "left_anti")

@@ -252,3 +252,32 @@ def test_repairs_are_cheapest_across_chunks(spark, monkeypatch):
         rest = named[1:] if named[0] == "system" else named
         assert rest == ["user", "assistant"] * (len(rest) // 2) and text.count("<|end|>") == len(named)
         assert all(f"t{c}.{i} " in text for i in range(len(roles)))
+
+
+def brute_links(texts, size, percent):
+    """For each row the other classes of equal sets that its class links with, over all pairs."""
+    sets = {}
+    for i, t in texts.items():
+        w = [x for x in re.split(r"[\x20\x09-\x0D]+", (t or "").lower()) if x]
+        sets[i] = frozenset(tuple(w[k : k + size]) for k in range(max(1, len(w) - size + 1)) if w)
+    distinct = set(sets.values())
+    links = {s: sum(o != s and bool(s) and 100 * len(s & o) >= percent * len(s | o) for o in distinct) for s in distinct}
+    return {i: links[s] for i, s in sets.items()}
+
+
+@pytest.mark.parametrize(("rows", "shingles"), [(500, 500_000), (3, 500_000), (500, 400)])
+def test_links_between_all_near_copies_are_counted(spark, monkeypatch, rows, shingles):
+    monkeypatch.setattr(partenum, "BLOCK_ROWS", rows)
+    monkeypatch.setattr(partenum, "BLOCK_SHINGLES", shingles)
+    draw, texts = random.Random(5), prose(12, 5)
+    for base in texts[:6]:
+        words = (base.split() * 3)[:90]
+        for _ in range(9):
+            copy = list(words)
+            for _ in range(draw.randrange(4)):
+                copy[draw.randrange(len(copy))] = f"new{draw.randrange(99)}"
+            texts += [" ".join(copy)] * draw.randrange(1, 3)
+    frame = table(spark, [None, "", "one", *texts])
+    got = {r["doc_id"]: r["n_links"] for r in partenum.jaccard_components(frame, 4, 85).collect()}
+    expected = brute_links({r["doc_id"]: r["text"] for r in frame.collect()}, 4, 85)
+    assert got == expected and max(expected.values()) > 3
