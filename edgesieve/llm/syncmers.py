@@ -29,10 +29,13 @@ def _runs(words: Column, s: int) -> Column:
 def with_anchors(df: DataFrame, text: str, out: str, k: int = K, s: int = S) -> DataFrame:
     """Add ``out``: the anchors of a text in order, structs of ``at`` (word number) and ``h`` (int).
 
-    A text of fewer than k words has each of its words as an anchor; a null or
-    empty text, or one of blanks, has none.
+    From 2k - s - 1 words on some window is an anchor: the smallest run of the
+    text is the first or the last one of a window. In a shorter text there may be
+    none, so such a text has each of its words as an anchor. A null or empty
+    text, or one of blanks, has none.
     """
     w = k - s + 1
+    sure = max(k, k + w - 2)
     words, runs = f"__{out}_words", f"__{out}_runs"
     df = df.withColumn(words, words_of(F.coalesce(F.col(text), F.lit(""))))
     df = df.withColumn(runs, _runs(F.col(words), s))
@@ -45,7 +48,7 @@ def with_anchors(df: DataFrame, text: str, out: str, k: int = K, s: int = S) ->
     short = F.transform(F.col(words), lambda x, i: F.struct(i.alias("at"), F.shiftright(F.xxhash64(x), 32).cast("int").alias("h")))
     starts = F.filter(F.sequence(F.lit(1), F.greatest(n - k + 1, F.lit(1))), is_anchor)
     anchors = F.transform(starts, lambda i: F.struct((i - 1).alias("at"), F.shiftright(F.xxhash64(F.slice(words, i, k)), 32).cast("int").alias("h")))
-    return df.withColumn(out, F.when(n >= k, anchors).otherwise(short)).drop(words, runs)
+    return df.withColumn(out, F.when(n >= sure, anchors).otherwise(short)).drop(words, runs)
 
 
 def fingerprint(anchors: Column) -> Column:
@@ -54,7 +57,7 @@ def fingerprint(anchors: Column) -> Column:
 
 
 def likeness(a: Column, b: Column) -> Column:
-    """Shared share of two texts' distinct anchors; two texts without anchors are alike."""
+    """Shared share of two texts' distinct anchors; two texts without anchors, which are those without words, are alike."""
     union = F.size(F.array_union(a["h"], b["h"]))
     return F.when(union == 0, F.lit(1.0)).otherwise(F.size(F.array_intersect(a["h"], b["h"])) / union)
 

@@ -281,3 +281,15 @@ def test_links_between_all_near_copies_are_counted(spark, monkeypatch, rows, shi
     got = {r["doc_id"]: r["n_links"] for r in partenum.jaccard_components(frame, 4, 85).collect()}
     expected = brute_links({r["doc_id"]: r["text"] for r in frame.collect()}, 4, 85)
     assert got == expected and max(expected.values()) > 3
+
+
+def test_short_texts_have_anchors(spark):
+    draw = random.Random(8)
+    texts = [" ".join(f"w{draw.randrange(10**6)}" for _ in range(8 + i % 7)) for i in range(210)]
+    copies = [f"{t.rsplit(' ', 1)[0]} other" for t in texts]
+    pairs = spark.createDataFrame(list(zip(range(len(texts)), texts, copies, strict=True)), "doc_id long, text string, copy string")
+    pairs = syncmers.with_anchors(syncmers.with_anchors(pairs, "text", "a"), "copy", "b")
+    rows = pairs.select("text", F.size("a").alias("n"), syncmers.likeness(F.col("a"), F.col("b")).alias("near")).collect()
+    assert all(r["n"] > 0 for r in rows) and all(r["near"] > 0 for r in rows if len(r["text"].split()) < 13)
+    apart = {r["doc_id"]: r["near_next"] for r in syncmers.fingerprint_documents(table(spark, [*texts, None, ""])).collect()}
+    assert all(apart[i] < 1 for i in range(len(texts))) and apart[len(texts) + 1] == 1
