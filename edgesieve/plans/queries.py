@@ -37,7 +37,7 @@ def _on(name: str, method):
 CORE = ("src", "dst", "w")
 _METHODS = {
     "mst_supplier_coorder": ("supplier_coorder", lambda e: forest.minimum_spanning_forest(e, Budget(eta=2_000)).select(*CORE), lambda n: sql.prim(n)),
-    "mst_vector_pairs": ("vector_pairs_200", lambda e: forest.minimum_spanning_forest(e, Budget(eta=4_000)).select(*CORE), lambda n: sql.prim(n)),
+    "mst_vector_pairs": ("vector_pairs", lambda e: forest.minimum_spanning_forest(e, Budget(eta=4_000)).select(*CORE), lambda n: sql.prim(n)),
     "max_spanning_supplier_coorder": ("supplier_coorder", lambda e: forest.minimum_spanning_forest(e, Budget(eta=2_000), order="max").select(*CORE), None),
     "mst_two_level": ("supplier_coorder", lambda e: forest.minimum_spanning_forest(e, Budget(eta=2_000), max_passes=1).select(*CORE), lambda n: sql.prim(n)),
     "baseline_sequential_forest": ("supplier_coorder", lambda e: baselines.sequential_forest(e).select(*CORE), lambda n: sql.prim(n)),

@@ -1,5 +1,6 @@
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -10,6 +11,7 @@ from edgesieve.ledger import Ledger
 from edgesieve.model import canonical_edges
 from edgesieve.operators import baselines, certify, covers, forest, matching, mincut, weighted
 from edgesieve.operators.components import star_components
+from edgesieve.plans import queries
 from edgesieve.runtime import stage
 from edgesieve.sources import graphs
 
@@ -178,3 +180,16 @@ def test_predictions():
     assert abs(density(50_767_223, 2_669_502_959) - 0.223) < 0.001
     assert CutParams.from_eps(0.5, 0.5).resolve(100)["target"] == 32
     assert Budget.linear(10).eta == 400 and Budget.exponent(100, 0.5).eta == 1000
+
+
+def test_vector_forest_spans_the_whole_table(spark):
+    d = "/root/testdata/sf0.01"
+    q = np.round(np.array([r["embedding"] for r in spark.read.parquet(f"{d}/embeddings.parquet").orderBy("vec_id").collect()], dtype=np.float64) * 10_000).astype(np.int64)
+    near, total = ((q - q[0]) ** 2).sum(axis=1), 0
+    inside = np.arange(len(q)) == 0
+    for _ in range(len(q) - 1):
+        v = int(np.argmin(np.where(inside, np.iinfo(np.int64).max, near)))
+        total, inside[v] = total + int(near[v]), True
+        near = np.minimum(near, ((q - q[v]) ** 2).sum(axis=1))
+    got = queries.queries()["mst_vector_pairs"](spark, d).collect()
+    assert len(got) == len(q) - 1 and sum(r["w"] for r in got) == total
