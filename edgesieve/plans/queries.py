@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import math
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -34,6 +36,12 @@ def _on(name: str, method):
     return lambda spark, d: method(_kept(name, spark, d))
 
 
+def _contractions(edges: DataFrame) -> DataFrame:
+    """As many contractions as find a minimum cut of n vertices with probability 1 - 1/n at least."""
+    n = matching.ends_of(edges).distinct().count()
+    return baselines.repeated_contraction(edges, n, max(1, math.ceil(n * (n - 1) / 2 * math.log(max(n, 2))))).select("copy", "value")
+
+
 CORE = ("src", "dst", "w")
 _METHODS = {
     "mst_supplier_coorder": ("supplier_coorder", lambda e: forest.minimum_spanning_forest(e, Budget(eta=2_000)).select(*CORE), lambda n: sql.prim(n)),
@@ -61,9 +69,10 @@ _METHODS = {
     "baseline_heaviest_first": ("customer_supplier", lambda e: baselines.heaviest_first(e).select(*CORE), lambda n: sql.greedy(n, "row_number() OVER (ORDER BY w DESC, src, dst)")),
     "baseline_min_degree_cut": ("supplier_coorder", baselines.min_degree_cut, lambda n: f"SELECT d AS value, id FROM (SELECT id, CAST(sum(w) AS BIGINT) AS d FROM (SELECT src AS id, w FROM ({sql.edges(n)}) UNION ALL SELECT dst, w FROM ({sql.edges(n)})) GROUP BY id) ORDER BY d, id LIMIT 1"),
     "mincut_nation15": ("nation_trade@15", lambda e: mincut.minimum_cut(e, copies=24, target=6).select("value"), lambda n: sql.CUT_15),
-    "mincut_search": ("nation_trade@15", lambda e: mincut.minimum_cut(e, copies=24, target=6, search="levels").select("value"), lambda n: sql.CUT_15),
+    "mincut_nation_trade": ("nation_trade", lambda e: mincut.minimum_cut(e).select("value"), None),
+    "mincut_search": ("nation_trade", lambda e: mincut.minimum_cut(e, search="levels").select("value"), None),
     "mincut_supplier_coorder": ("supplier_coorder", lambda e: mincut.minimum_cut(e, copies=16).select("value"), lambda n: f"SELECT min(d) AS value FROM (SELECT id, CAST(sum(w) AS BIGINT) AS d FROM (SELECT src AS id, w FROM ({sql.edges(n)}) UNION ALL SELECT dst, w FROM ({sql.edges(n)})) GROUP BY id)"),
-    "baseline_repeated_contraction": ("nation_trade@15", lambda e: baselines.repeated_contraction(e, 15, 24).select("copy", "value"), None),
+    "baseline_repeated_contraction": ("nation_trade", _contractions, None),
     "baseline_partitioned_matching": ("part_supplier", lambda e: certify.matching(e, baselines.partitioned_matching(e, 8)).select("used_twice"), lambda n: "SELECT CAST(0 AS BIGINT) AS used_twice"),
     "baseline_sampled_matching": ("part_supplier", lambda e: certify.matching(e, baselines.sampled_matching(e, 0.05)).select("used_twice"), lambda n: "SELECT CAST(0 AS BIGINT) AS used_twice"),
     "baseline_stream_weight_classes": ("customer_supplier", lambda e: certify.matching(e, baselines.stream_weight_classes(e)), lambda n: "SELECT CAST(0 AS BIGINT) AS used_twice, CAST(0 AS BIGINT) AS free_edges, CAST(0 AS BIGINT) AS foreign_edges"),

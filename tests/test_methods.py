@@ -193,3 +193,11 @@ def test_vector_forest_spans_the_whole_table(spark):
         near = np.minimum(near, ((q - q[v]) ** 2).sum(axis=1))
     got = queries.queries()["mst_vector_pairs"](spark, d).collect()
     assert len(got) == len(q) - 1 and sum(r["w"] for r in got) == total
+
+
+def test_nation_cuts_are_those_of_the_whole_graph(spark):
+    d, named = "/root/testdata/sf0.01", queries.queries()
+    src, dst, w = (np.array(x) for x in zip(*((r["src"], r["dst"], r["w"]) for r in graphs.nation_trade(spark, d).collect()), strict=True))
+    exact = exact_min_cut(src, dst, w)[0]
+    assert {named[k](spark, d).first()["value"] for k in ("mincut_nation_trade", "mincut_search")} == {exact}
+    assert min(r["value"] for r in named["baseline_repeated_contraction"](spark, d).collect()) == exact
