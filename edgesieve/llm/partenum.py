@@ -308,9 +308,13 @@ def _jaccard_components(docs: DataFrame, size: int, percent: int, most_rounds: i
     return known_out.unionByName(rest)
 
 
+def components_of(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
+    """(doc_id, component_id) of :func:`jaccard_components`, without counting links."""
+    with arrow_batches(docs.sparkSession, BATCH_ROWS):
+        return _jaccard_components(docs, size, percent).select("doc_id", "component_id")
+
+
 def keep_one_of_each(docs: DataFrame, size: int = 5, percent: int = 80) -> DataFrame:
     """The rows of ``docs`` whose id is the smallest of its component; rows without words or id stay."""
-    with arrow_batches(docs.sparkSession, BATCH_ROWS):
-        found = _jaccard_components(docs, size, percent)
-    others = found.where("doc_id <> component_id").select(F.col("doc_id").alias("__id")).distinct()
+    others = components_of(docs, size, percent).where("doc_id <> component_id").select(F.col("doc_id").alias("__id")).distinct()
     return docs.join(others, docs["doc_id"] == others["__id"], "left_anti")

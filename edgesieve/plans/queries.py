@@ -105,14 +105,10 @@ SELECT src, dst, 'matched' AS origin FROM m UNION ALL SELECT src, dst, 'patched'
 
 
 def _near_copies(spark: SparkSession, d: str) -> DataFrame:
-    """Documents that share five shingles or more of five words; shingles in over 50 documents are common and say nothing."""
-    words = F.filter(F.split(F.lower(F.coalesce("text", F.lit(""))), r"\s+"), lambda w: w != "")
-    docs = read_table(spark, d, "documents").select("doc_id", words.alias("ws"))
-    grams = docs.where(F.size("ws") >= 5).select("doc_id", F.explode(F.array_distinct(F.transform(F.sequence(F.lit(1), F.size("ws") - 4), lambda i: F.concat_ws(" ", F.slice("ws", i, 5))))).alias("g"))
-    rare = grams.groupBy("g").agg(F.count(F.lit(1)).alias("n")).where("n BETWEEN 2 AND 50").select("g")
-    kept = stage(grams.join(rare, "g"), "grams")
-    pairs = kept.alias("a").join(kept.alias("b"), F.expr("a.g = b.g AND a.doc_id < b.doc_id")).groupBy(F.col("a.doc_id").alias("src"), F.col("b.doc_id").alias("dst")).agg(F.count(F.lit(1)).alias("w")).where("w >= 5")
-    return forest.connected_components(stage(pairs, "near"), docs.select(F.col("doc_id").alias("id")))
+    """Components of documents whose sets of five-word shingles have a similarity of 0.8 or more."""
+    from edgesieve.llm import partenum  # the subpackage is optional
+
+    return partenum.components_of(read_table(spark, d, "documents")).where("doc_id IS NOT NULL").select(F.col("doc_id").alias("id"), F.col("component_id").alias("component")).distinct()
 
 
 def _densification(spark: SparkSession, d: str) -> DataFrame:

@@ -201,3 +201,10 @@ def test_nation_cuts_are_those_of_the_whole_graph(spark):
     exact = exact_min_cut(src, dst, w)[0]
     assert {named[k](spark, d).first()["value"] for k in ("mincut_nation_trade", "mincut_search")} == {exact}
     assert min(r["value"] for r in named["baseline_repeated_contraction"](spark, d).collect()) == exact
+
+
+def test_large_groups_of_copies_are_one_component(spark, tmp_path):
+    texts = [" ".join(f"a{i}" for i in range(30))] * 60 + ["six words that are the same"] * 2 + [" ".join(f"b{k}x{i}" for i in range(20)) for k in range(5)]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = {r["id"]: r["component"] for r in queries.queries()["components_near_copy"](spark, str(tmp_path)).collect()}
+    assert got == {i: texts.index(t) for i, t in enumerate(texts)}
