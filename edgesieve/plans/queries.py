@@ -71,7 +71,7 @@ _METHODS = {
     "mincut_nation15": ("nation_trade@15", lambda e: mincut.minimum_cut(e, copies=24, target=6).select("value"), lambda n: sql.CUT_15),
     "mincut_nation_trade": ("nation_trade", lambda e: mincut.minimum_cut(e).select("value"), None),
     "mincut_search": ("nation_trade", lambda e: mincut.minimum_cut(e, search="levels").select("value"), None),
-    "mincut_supplier_coorder": ("supplier_coorder", lambda e: mincut.minimum_cut(e, copies=16).select("value"), lambda n: f"SELECT min(d) AS value FROM (SELECT id, CAST(sum(w) AS BIGINT) AS d FROM (SELECT src AS id, w FROM ({sql.edges(n)}) UNION ALL SELECT dst, w FROM ({sql.edges(n)})) GROUP BY id)"),
+    "mincut_supplier_coorder": ("supplier_coorder", lambda e: mincut.minimum_cut(e).select("value"), lambda n: f"SELECT min(d) AS value FROM (SELECT id, CAST(sum(w) AS BIGINT) AS d FROM (SELECT src AS id, w FROM ({sql.edges(n)}) UNION ALL SELECT dst, w FROM ({sql.edges(n)})) GROUP BY id)"),
     "baseline_repeated_contraction": ("nation_trade", _contractions, None),
     "baseline_partitioned_matching": ("part_supplier", lambda e: certify.matching(e, baselines.partitioned_matching(e, 8)).select("used_twice"), lambda n: "SELECT CAST(0 AS BIGINT) AS used_twice"),
     "baseline_sampled_matching": ("part_supplier", lambda e: certify.matching(e, baselines.sampled_matching(e, 0.05)).select("used_twice"), lambda n: "SELECT CAST(0 AS BIGINT) AS used_twice"),

@@ -208,3 +208,13 @@ def test_large_groups_of_copies_are_one_component(spark, tmp_path):
     spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
     got = {r["id"]: r["component"] for r in queries.queries()["components_near_copy"](spark, str(tmp_path)).collect()}
     assert got == {i: texts.index(t) for i, t in enumerate(texts)}
+
+
+def test_copies_of_the_supplier_cut_follow_its_size(spark, monkeypatch):
+    d, seen, cut = "/root/testdata/sf0.01", [], mincut.cut_copies
+    monkeypatch.setattr(mincut, "cut_copies", lambda edges, n, copies, target, *rest: seen.append((n, copies)) or cut(edges, n, copies, target, *rest))
+    value = queries.queries()["mincut_supplier_coorder"](spark, d).first()["value"]
+    edges = graphs.supplier_coorder(spark, d)
+    own = CutParams.from_eps(density(seen[0][0], edges.count()), 0.5).resolve(seen[0][0])
+    assert seen[0][1] == own["copies"] > 16 and own["success"] > 0.9
+    assert value == exact_min_cut(*(np.array(x) for x in zip(*edges.select("src", "dst", "w").collect(), strict=True)))[0]
