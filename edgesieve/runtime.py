@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -54,14 +55,25 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     return out
 
 
-def unstage(df: DataFrame) -> None:
-    """Delete a table made by :func:`stage` that nothing reads any more."""
-    path = getattr(df, "_edgesieve_path", None)
-    if path is None:
-        return
-    jvm = df.sparkSession.sparkContext._jvm
-    target = jvm.org.apache.hadoop.fs.Path(path)
-    target.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+def unstage(*tables: DataFrame) -> None:
+    """Delete tables made by :func:`stage` that nothing reads any more; other frames are left alone."""
+    for df in tables:
+        path = getattr(df, "_edgesieve_path", None)
+        if path is None:
+            continue
+        jvm = df.sparkSession.sparkContext._jvm
+        target = jvm.org.apache.hadoop.fs.Path(path)
+        target.getFileSystem(df.sparkSession.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+
+
+def release(spark: SparkSession) -> None:
+    """Let Spark's cleaner drop the shuffle files and broadcasts of finished jobs now.
+
+    It does so when the driver's garbage is collected, which a driver with little
+    to do puts off while the executors' disks fill up.
+    """
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
 
 
 @contextmanager
