@@ -59,7 +59,7 @@ def op8_role_repair(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op9_boosted_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = pii.find_personal_data(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
-    return out.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2(pii.span_text(F.col("base_spans")), 256).alias("base_sha256"), pii.span_text(F.col("spans")).alias("spans"))
+    return out.select("doc_id", "n_email", "n_ip", "n_card", "n_phone", F.sha2(pii.span_text(F.col("base_spans")), 256).alias("base_sha256"), pii.span_text(F.col("spans")).alias("spans"), F.size("spans").alias("n_spans"))
 
 
 def op10_curve_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
