@@ -2,8 +2,9 @@
 
 The n-grams of trusted texts are counted in tables; discounts, continuation
 counts and interpolation are joins of those tables. The finished table is cut
-into shards that hold all that the scoring of an n-gram needs, and each shard
-adds its part of every document's log probability.
+into shards of bounded size that hold all that the scoring of an n-gram needs.
+Texts are read once: a block of them is joined with one shard after the other,
+and each shard adds its part of every document's log probability.
 """
 
 from __future__ import annotations
@@ -19,12 +20,15 @@ from pyspark.sql import types as T
 
 from edgesieve.llm.rowfilter import rows_of
 from edgesieve.llm.textkernel import HashTable, flat, pieces
-from edgesieve.runtime import stage
+from edgesieve.runtime import release, stage, unstage
 
 ORDER = 5
 #: Entries of the model that a scoring task holds at once (16 bytes each, and as much for their index).
 SHARD_ENTRIES = 4_000_000
 PIECE_BYTES = 1_000_000
+#: Text bytes of a block that is joined with each shard in turn, where there are several.
+BLOCK_BYTES = 16_000_000
+PAIRS = 1 << 16
 
 
 def _grams(data: np.ndarray, at: np.ndarray, order: int) -> np.ndarray:
@@ -65,8 +69,8 @@ def train(trusted: DataFrame, order: int = ORDER) -> DataFrame:
     counts = {order: stage(raw.groupBy("gram").agg(F.sum("n").alias("n")), "grams")}
     for n in range(order - 1, 0, -1):
         # how many different bytes stand before it
-        counts[n] = counts[n + 1].groupBy(F.col("gram").bitwiseAND(F.lit((1 << 8 * n) - 1)).alias("gram")).agg(F.count(F.lit(1)).alias("n"))
-    lower = parts = None
+        counts[n] = stage(counts[n + 1].groupBy(F.col("gram").bitwiseAND(F.lit((1 << 8 * n) - 1)).alias("gram")).agg(F.count(F.lit(1)).alias("n")), "grams")
+    lower, parts, levels = None, None, []
     for n in range(1, order + 1):
         table = counts[n].withColumn("cut", _discount(counts[n])).withColumn("context", F.shiftright("gram", 8))
         context = table.groupBy("context").agg(F.sum("n").alias("total"), F.sum("cut").alias("freed")).select("context", "total", (F.col("freed") / F.col("total")).alias("left"))
@@ -78,75 +82,121 @@ def train(trusted: DataFrame, order: int = ORDER) -> DataFrame:
             table = table.withColumn("suffix", F.col("gram").bitwiseAND(F.lit((1 << 8 * (n - 1)) - 1)))
             p = table.join(lower.select(F.col("gram").alias("suffix"), "p"), "suffix").select("gram", (kept + F.col("left") * F.col("p")).alias("p"))
         lower = p = stage(p, "level")
+        levels.append(p)
         rows = p.select(F.lit(n).alias("level"), F.col("gram").alias("code"), F.log("p").alias("value"))
         rows = rows.unionByName(context.select(F.lit(1 - n).alias("level"), F.col("context").alias("code"), F.log("left").alias("value")))
         parts = rows if parts is None else parts.unionByName(rows)
-    return stage(parts.withColumn("value", F.col("value").cast("float")), "model")
+    model = stage(parts.withColumn("value", F.col("value").cast("float")), "model")
+    unstage(*counts.values(), *levels)
+    release(trusted.sparkSession)
+    return model
 
 
-def _keys(level: int, code: np.ndarray) -> np.ndarray:
+def _keys(level, code: np.ndarray) -> np.ndarray:
     return (code | ((level + 16) << 48)).view(np.uint64)
 
 
-def _shard_of(pair: np.ndarray, shards: int) -> np.ndarray:
-    return (pair * 40_503 & 0xFFFF) % shards
+def _deal(sizes: dict[int, int]) -> tuple[np.ndarray, np.ndarray, int]:
+    """For each byte pair its first shard and over how many shards it goes, and the number of shards.
+
+    Pairs share a shard up to SHARD_ENTRIES; a pair with more is cut by the last byte.
+    """
+    first, over = np.zeros(PAIRS, dtype=np.int64), np.ones(PAIRS, dtype=np.int64)
+    shard, filled = 0, 0
+    for pair, n in sorted(sizes.items()):
+        if filled and filled + n > SHARD_ENTRIES:
+            shard, filled = shard + 1, 0
+        first[pair] = shard
+        if n > SHARD_ENTRIES:
+            over[pair] = min(256, -(-n // SHARD_ENTRIES))
+            shard, filled = shard + int(over[pair]), 0
+        else:
+            filled += n
+    return first, over, shard + (filled > 0) if sizes else 1
 
 
 def log_probability(docs: DataFrame, model: DataFrame, order: int = ORDER) -> DataFrame:
-    """``docs`` with log_p and n_bytes of each row's whole text.
+    """``docs`` with log_p and n_bytes of each row's whole text; the text is not handed on.
 
-    Entries are dealt to shards by the two bytes before the last; levels 2 and
-    lower are in every shard (256 * 257 entries at most). One shard is one pass;
-    with more, each pass adds up its share of the bytes. The text is not handed on.
+    Entries are dealt to shards by the two bytes before the last, which all levels
+    but the lowest share; levels 2 and lower are in every shard (256 * 257 entries
+    at most). The shards are broadcast, each bounded by SHARD_ENTRIES, and a task
+    holds one at a time. A model without entries gives log_p 0.
     """
-    docs = docs.withColumn("__text", F.xxhash64("text"))
-    n = model.count()
-    shards = max(1, math.ceil(n / SHARD_ENTRIES))
-    pair = F.when(F.col("level") > 0, F.shiftright("code", 8)).otherwise(F.col("code")).bitwiseAND(F.lit(0xFFFF))
-    own = (pair * 40_503).bitwiseAND(F.lit(0xFFFF)) % shards
-    everywhere = F.col("level").between(-1, 2)
+    level, code = F.col("level"), F.col("code")
+    pair = F.when(level > 0, F.shiftright("code", 8)).otherwise(code).bitwiseAND(F.lit(PAIRS - 1))
+    everywhere = level.between(-1, 2)
+    # 65,536 rows at most
+    sizes = {r["pair"]: r["n"] for r in model.where(~everywhere).groupBy(pair.alias("pair")).agg(F.count(F.lit(1)).alias("n")).collect()}
+    first, over, shards = _deal(sizes)
+    spark = docs.sparkSession
+    if shards == 1:
+        parts = [model]
+    else:
+        dealt = spark.createDataFrame([(p, int(first[p]), int(over[p])) for p in sizes], "pair long, first int, over int")
+        own = model.where(~everywhere).withColumn("pair", pair).join(F.broadcast(dealt), "pair")
+        # a context serves every last byte
+        of_pair = F.when(level > 0, F.array(F.col("first") + F.pmod(code.bitwiseAND(F.lit(255)), F.col("over")).cast("int"))).otherwise(F.sequence(F.col("first"), F.col("first") + F.col("over") - 1))
+        own = stage(own.select("level", "code", "value", F.explode(of_pair).alias("shard")), "shards")
+        parts = [own.where(F.col("shard") == s).select("level", "code", "value").unionByName(model.where(everywhere)) for s in range(shards)]
+    shared = []
+    for part in parts:
+        got = part.toArrow()
+        level_of = np.asarray(got.column("level")).astype(np.int64)
+        keys = _keys(level_of, np.asarray(got.column("code")))
+        shared.append(spark.sparkContext.broadcast((HashTable(keys), np.asarray(got.column("value")))))
+    if shards > 1:
+        unstage(own)
     at_text = docs.columns.index("text")
     rest = [c for c in docs.columns if c != "text"]
     schema = T.StructType([*(docs.schema[c] for c in rest), T.StructField("log_p", T.DoubleType()), T.StructField("n_bytes", T.LongType())])
+    floor = -math.log(256)
+
+    def add(table: HashTable, value: np.ndarray, gram: np.ndarray, total: np.ndarray, mine: np.ndarray) -> None:
+        left = mine
+        for n in range(order, 0, -1):
+            low = gram[left] & ((1 << 8 * n) - 1)
+            row = table.find(_keys(n, low))
+            hit = row >= 0
+            total[left[hit]] += value[row[hit]]
+            left, low = left[~hit], low[~hit]
+            if not len(left):
+                return
+            row = table.find(_keys(1 - n, low >> 8))
+            total[left] += np.where(row >= 0, value[row], 0.0)
+        total[left] += floor
 
-    def scorer(shared, shard: int):
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            keys, value = shared.value
-            table = HashTable(keys)
-            floor = -math.log(256 * 256)
-            for batch in batches:
-                for a, b, data, at in pieces(*flat(batch.column(at_text)), PIECE_BYTES):
-                    gram = _grams(data, at, order)
-                    mine = np.arange(len(gram)) if shards == 1 else np.flatnonzero(_shard_of((gram >> 8) & 0xFFFF, shards) == shard)
-                    total, left = np.zeros(len(gram)), mine
-                    for level in range(order, 0, -1):
-                        code = gram[left] & ((1 << 8 * level) - 1)
-                        row = table.find(_keys(level, code))
-                        hit = row >= 0
-                        total[left[hit]] += value[row[hit]]
-                        left, code = left[~hit], code[~hit]
-                        if not len(left):
-                            break
-                        row = table.find(_keys(1 - level, code >> 8))
-                        total[left] += np.where(row >= 0, value[row], 0.0)
-                    total[left] += floor
-                    sums = np.concatenate(([0.0], np.cumsum(total)))
-                    columns = [batch.column(c).slice(a, b - a) for c in range(batch.num_columns) if c != at_text]
-                    yield pa.RecordBatch.from_arrays([*columns, pa.array(sums[at[1:]] - sums[at[:-1]]), pa.array(np.diff(at))], names=[*rest, "log_p", "n_bytes"])
-
-        return run
-
-    out = None
-    for shard in range(shards):
-        part = model.where(everywhere | (own == shard)).toArrow()
-        level = np.asarray(part.column("level")).astype(np.int64)
-        keys = (np.asarray(part.column("code")) | ((level + 16) << 48)).view(np.uint64)
-        shared = docs.sparkSession.sparkContext.broadcast((keys, np.asarray(part.column("value"))))
-        scored = docs.mapInArrow(scorer(shared, shard), schema)
-        out = scored if out is None else out.unionByName(scored)
-    if shards > 1:
-        out = out.groupBy(*rest).agg(F.sum("log_p").alias("log_p"), F.max("n_bytes").alias("n_bytes"))
-    return out.drop("__text")
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def scored(held: list[tuple]) -> Iterator[pa.RecordBatch]:
+            totals = [np.zeros(len(data)) for _, data, _ in held]
+            for s in range(shards if len(shared[0].value[0].keys) else 0):
+                table, value = shared[s].value
+                for (_, data, at), total in zip(held, totals, strict=True):
+                    for a, b, part, offsets in pieces(data, at, PIECE_BYTES):
+                        gram = _grams(part, offsets, order)
+                        mine = np.arange(len(gram))
+                        if shards > 1:
+                            of = (gram >> 8) & (PAIRS - 1)
+                            mine = np.flatnonzero(first[of] + (gram & 255) % over[of] == s)
+                        add(table, value, gram, total[at[a] : at[b]], mine)
+                if shards > 1:
+                    del shared[s]._value  # read again from the executor's own copy when the next block comes
+            for (columns, _, at), total in zip(held, totals, strict=True):
+                sums = np.concatenate(([0.0], np.cumsum(total)))
+                yield pa.RecordBatch.from_arrays([*columns, pa.array(sums[at[1:]] - sums[at[:-1]]), pa.array(np.diff(at))], names=[*rest, "log_p", "n_bytes"])
+
+        held, size = [], 0
+        for batch in batches:
+            data, at = flat(batch.column(at_text))
+            held.append(([batch.column(c) for c in range(batch.num_columns) if c != at_text], data, at))
+            size += len(data)
+            if shards == 1 or size >= BLOCK_BYTES:
+                yield from scored(held)
+                held, size = [], 0
+        if held:
+            yield from scored(held)
+
+    return docs.mapInArrow(run, schema)
 
 
 def perplexity_filter(docs: DataFrame, labels: DataFrame, quantile: float = 0.99, slack: float = 1.1, least: int = 30, order: int = ORDER) -> DataFrame:
@@ -156,19 +206,23 @@ def perplexity_filter(docs: DataFrame, labels: DataFrame, quantile: float = 0.99
     model, the others set each language's threshold: the ``quantile`` of their
     perplexities times ``slack``. A language with fewer than ``least`` of them
     takes the threshold of all. Null and empty texts have no perplexity and are not
-    kept; a null language is a language of its own; without trusted rows all
-    texts are kept. Repeated rows are scored each.
+    kept; a null language is a language of its own; without trusted rows to train
+    on no text has a perplexity, and without rows for a threshold there is none:
+    then all texts with a byte are kept. Repeated rows are scored each.
     """
     good = labels.where("quality = 1 AND doc_id IS NOT NULL").select("doc_id").distinct()
     good = stage(good.withColumn("__test", F.pmod(F.xxhash64("doc_id"), F.lit(8)) == 0), "trusted")
     model = train(rows_of(docs, good.where("NOT __test").select("doc_id")), order)
-    scored = log_probability(docs.select("doc_id", "lang", "text"), model, order).withColumn("perplexity", F.when(F.col("n_bytes") > 0, F.exp(-F.col("log_p") / F.col("n_bytes"))))
+    known = model.limit(1).count() > 0
+    scored = log_probability(docs.select("doc_id", "lang", "text"), model, order)
+    scored = scored.withColumn("perplexity", F.when((F.col("n_bytes") > 0) & F.lit(known), F.exp(-F.col("log_p") / F.col("n_bytes"))))
     scored = scored.select("doc_id", "lang", "n_bytes", "perplexity").join(good, "doc_id", "left").withColumn("trusted", F.col("__test").isNotNull())
     scored = stage(scored, "scored")
+    unstage(model, good)
     test = scored.where("trusted AND __test AND perplexity IS NOT NULL")
     cut = F.percentile_approx("perplexity", F.lit(quantile), F.lit(10_000))
     every = test.agg(cut.alias("__all"))
     by_lang = test.groupBy(F.coalesce("lang", F.lit("")).alias("__lang")).agg(cut.alias("__own"), F.count(F.lit(1)).alias("__n")).where(F.col("__n") >= least)
     out = scored.withColumn("__lang", F.coalesce("lang", F.lit(""))).join(F.broadcast(every)).join(by_lang, "__lang", "left")
     threshold = F.coalesce("__own", "__all") * slack
-    return out.select("doc_id", "lang", "n_bytes", "perplexity", threshold.alias("threshold"), "trusted", F.coalesce(F.col("perplexity") <= threshold, F.col("perplexity").isNotNull()).alias("kept"))
+    return out.select("doc_id", "lang", "n_bytes", "perplexity", threshold.alias("threshold"), "trusted", F.coalesce(F.col("perplexity") <= threshold, F.col("n_bytes") > 0).alias("kept"))
