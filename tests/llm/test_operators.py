@@ -293,3 +293,118 @@ def test_short_texts_have_anchors(spark):
     assert all(r["n"] > 0 for r in rows) and all(r["near"] > 0 for r in rows if len(r["text"].split()) < 13)
     apart = {r["doc_id"]: r["near_next"] for r in syncmers.fingerprint_documents(table(spark, [*texts, None, ""])).collect()}
     assert all(apart[i] < 1 for i in range(len(texts))) and apart[len(texts) + 1] == 1
+
+
+def brute_kneser_ney(texts, order):
+    """log probability of each byte given those before it, by the formulas over plain dictionaries."""
+    grams = Counter()
+    for t in texts:
+        data = b"\0" * (order - 1) + t.encode()
+        grams.update(data[i : i + order] for i in range(len(data) - order + 1))
+    tables = {order: grams}
+    for n in range(order - 1, 0, -1):
+        tables[n] = Counter(g[1:] for g in tables[n + 1])
+    facts = {}
+    for n, table in tables.items():
+        n1, n2, n3, n4 = (max(sum(c == k for c in table.values()), 1) for k in (1, 2, 3, 4))
+        y = n1 / (n1 + 2 * n2)
+        cuts = [min(max(k - (k + 1) * y * up / now, 0.05), k - 0.05) for k, now, up in ((1, n1, n2), (2, n2, n3), (3, n3, n4))]
+        cut = {g: cuts[min(c, 3) - 1] for g, c in table.items()}
+        total, freed = Counter(), Counter()
+        for g, c in table.items():
+            total[g[:-1]] += c
+            freed[g[:-1]] += cut[g]
+        facts[n] = (table, cut, total, freed)
+
+    def p(gram):
+        n = len(gram)
+        if not n:
+            return 1 / 256
+        table, cut, total, freed = facts[n]
+        context = gram[:-1]
+        if not total[context]:
+            return p(gram[1:])
+        return max(table[gram] - cut.get(gram, 0), 0) / total[context] + freed[context] / total[context] * p(gram[1:])
+
+    def log_p(text):
+        data = b"\0" * (order - 1) + (text or "").encode()
+        return sum(np.log(p(data[i : i + order])) for i in range(len(data) - order + 1))
+
+    return log_p
+
+
+@pytest.mark.parametrize("entries", [4_000_000, 150])
+def test_log_probabilities_follow_the_formulas(spark, monkeypatch, entries):
+    monkeypatch.setattr(kneser, "SHARD_ENTRIES", entries)
+    monkeypatch.setattr(kneser, "BLOCK_BYTES", 300)
+    train = ["abab abba. ", "abba baab. ", "the cat sat on the mat", "the cat sat on the hat"] * 3 + ["ß é x"]
+    probe = spark.createDataFrame([(0, "the bat sat"), (0, "the bat sat"), (1, "zebra é"), (2, None), (3, ""), (None, "abba"), (4, "the cat sat on the mat " * 20)], "doc_id long, text string")
+    expected = brute_kneser_ney(train, 4)
+    model = kneser.train(spark.createDataFrame([(t,) for t in train], "text string"), 4)
+    got = kneser.log_probability(probe.withColumn("again", F.col("text")), model, 4).collect()
+    assert sorted((r["doc_id"] is None, r["doc_id"], r["n_bytes"]) for r in got) == sorted((i is None, i, len((t or "").encode())) for i, t in probe.collect())
+    assert all(abs(r["log_p"] - expected(r["again"])) < 1e-3 * (1 + r["n_bytes"]) for r in got)
+
+
+def test_hot_byte_pairs_are_cut(monkeypatch):
+    monkeypatch.setattr(kneser, "SHARD_ENTRIES", 100)
+    first, over, shards = kneser._deal({5: 40, 6: 50, 7: 1000, 9: 30})
+    assert (first[5], first[6], first[7], over[7], first[9], shards) == (0, 0, 1, 10, 11, 12)
+
+
+def test_perplexity_without_trusted_rows_and_with_repeated_ones(spark):
+    texts = [f"plain words number {i} in a row" for i in range(40)] + [None, ""]
+    docs = table(spark, texts)
+    labels = "doc_id long, quality int"
+    none = kneser.perplexity_filter(docs, spark.createDataFrame([(1, 0), (None, 1), (2, None)], labels)).collect()
+    assert len(none) == len(texts) and all(r["kept"] == (r["n_bytes"] > 0) and r["perplexity"] is None for r in none)
+    twice = kneser.perplexity_filter(docs.unionByName(docs), spark.createDataFrame([(i, 1) for i in range(0, 40, 2)], labels)).collect()
+    assert len(twice) == 2 * len(texts) and len({(r["doc_id"], r["perplexity"]) for r in twice}) == len(texts)
+    assert kneser.perplexity_filter(docs.limit(0), spark.createDataFrame([], labels)).count() == 0
+
+
+def brute_base(text):
+    """The base spans by the plain patterns, leftmost and without overlaps."""
+    found = {"email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", "ip": r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", "card": r"[0-9]([\x20-]?[0-9])+", "phone": r"\+[0-9][\x20().0-9-]+[0-9]"}
+
+    def good(kind, t):
+        digits = re.sub("[^0-9]", "", t)
+        if kind == "ip":
+            return all(int(x) <= 255 for x in t.split("."))
+        if kind == "card":
+            return 16 <= len(digits) <= 19 and sum(int(c) if i % 2 == 0 else (2 * int(c)) // 10 + (2 * int(c)) % 10 for i, c in enumerate(reversed(digits))) % 10 == 0
+        return kind == "email" or 8 <= len(digits) <= 15
+
+    return [(k, m.start(), m.end()) for k, (name, pattern) in enumerate(found.items()) for m in re.finditer(pattern, text) if good(name, m[0])]
+
+
+def test_base_spans_are_those_of_the_plain_patterns(spark):
+    draw = random.Random(11)
+    bits = ["a.b@c.de", "x@y", "@", "..", "1.2.3.4", "300.1.1.1", "1.2.3.4.5.6.7.8", "+1 (743) 555-3824", "+12", "4111 1111 1111 1111", "4111-1111-1111-1112", " ", "é", "_", "-", "0", "+", "a@b.c_d@e.fg", "\n", "word"]
+    texts = ["".join(draw.choice(bits) for _ in range(draw.randrange(1, 30))) for _ in range(300)]
+    rows = pii.find_personal_data(table(spark, texts)).collect()
+    for r in rows:
+        assert [(x["k"], x["s"], x["e"]) for x in r["base_spans"]] == brute_base(r["text"]), r["text"]
+        assert {tuple(x) for x in r["base_spans"]} <= {tuple(x) for x in r["spans"]}
+        assert [r[f"n_{k}"] for k in pii.KINDS] == [sum(x["k"] == i for x in r["base_spans"]) for i in range(4)]
+
+
+def test_spans_beyond_the_base_patterns(spark):
+    draw, texts = random.Random(4), []
+    for i in range(400):
+        secret = "".join(draw.choice("0123456789abcdef") for _ in range(40))
+        texts += [f'so it is. token = "{secret}" and on', f"write to a{i}@mail{i % 7}.example.com now", f"{('call', 'and')[i % 2]} +1 ({draw.randrange(200, 999)}) 555-{draw.randrange(1000, 9999)} today", f"number {draw.randrange(10**8, 10**9)} stands here", f"a {draw.randrange(10**11, 10**12)} b", f"from 10.{i % 250}.7.{i % 99} it came"]
+    first = len(texts)
+    texts += ["mail jo.doe [at] site [dot] org please", "or ring (743) 555-3824 at noon", "see 10[dot]1[dot]2[dot]3 there", "see 999[dot]1[dot]2[dot]3 there", 'salt = "0123456789abcdef0123456789abcdef01234567" x', "nothing-but-a-long-hyphenated-word-of-1 here", "number 123456789 stands here"]
+    rows = {r["doc_id"]: r["found"] for r in pii.find_personal_data(table(spark, texts)).select("doc_id", pii.span_text(F.col("spans")).alias("found")).collect()}
+    assert [rows[first + k] for k in range(7)] == ["email:5:31", "phone:8:22", "ip:4:24", "", "secret:8:48", "", ""]
+    assert all(rows[i].startswith("secret:") for i in range(0, first, 6)) and not any(rows[i] for i in range(3, first, 6))
+
+
+def test_long_runs_are_read_once(spark):
+    import time
+
+    texts = ["a" * 1_000_000 + " x@y", "1" * 1_000_000 + ". 1.2.3.4", "+" + "(" * 1_000_000, "a1" * 500_000 + "@b.c"]
+    began = time.time()
+    rows = {r["doc_id"]: r["found"] for r in pii.find_personal_data(table(spark, texts)).select("doc_id", pii.span_text(F.col("spans")).alias("found")).collect()}
+    assert rows[1] == "ip:1000002:1000009" and rows[3].startswith("email:0:1000004") and time.time() - began < 60
