@@ -168,22 +168,23 @@ def log_probability(docs: DataFrame, model: DataFrame, order: int = ORDER) -> Da
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         def scored(held: list[tuple]) -> Iterator[pa.RecordBatch]:
-            totals = [np.zeros(len(data)) for _, data, _ in held]
+            sums = [np.zeros(len(at) - 1) for _, _, at in held]
             for s in range(shards if len(shared[0].value[0].keys) else 0):
                 table, value = shared[s].value
-                for (_, data, at), total in zip(held, totals, strict=True):
+                for (_, data, at), of_row in zip(held, sums, strict=True):
                     for a, b, part, offsets in pieces(data, at, PIECE_BYTES):
                         gram = _grams(part, offsets, order)
                         mine = np.arange(len(gram))
                         if shards > 1:
                             of = (gram >> 8) & (PAIRS - 1)
                             mine = np.flatnonzero(first[of] + (gram & 255) % over[of] == s)
-                        add(table, value, gram, total[at[a] : at[b]], mine)
+                        total = np.zeros(len(gram) + 1)
+                        add(table, value, gram, total[1:], mine)
+                        of_row[a:b] += np.diff(np.cumsum(total)[offsets])
                 if shards > 1:
                     del shared[s]._value  # read again from the executor's own copy when the next block comes
-            for (columns, _, at), total in zip(held, totals, strict=True):
-                sums = np.concatenate(([0.0], np.cumsum(total)))
-                yield pa.RecordBatch.from_arrays([*columns, pa.array(sums[at[1:]] - sums[at[:-1]]), pa.array(np.diff(at))], names=[*rest, "log_p", "n_bytes"])
+            for (columns, _, at), of_row in zip(held, sums, strict=True):
+                yield pa.RecordBatch.from_arrays([*columns, pa.array(of_row), pa.array(np.diff(at))], names=[*rest, "log_p", "n_bytes"])
 
         held, size = [], 0
         for batch in batches:
