@@ -9,39 +9,69 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from edgesieve.hashing import RANK_LIMIT
-from edgesieve.operators.forest import minimum_spanning_forest
-from edgesieve.operators.matching import match_in_one_task, ranked
+from edgesieve.hashing import RANK_LIMIT, edge_rank
+from edgesieve.kernels import exact_min_cut, greedy_matching
+from edgesieve.operators.forest import forest_of, minimum_spanning_forest
+from edgesieve.operators.matching import drop_conflicts, ends_of, match_in_one_task, match_table, ranked
 from edgesieve.operators.mincut import cut_copies
 from edgesieve.runtime import stage, unstage
 
 
+class _Taken:
+    """The vertices matched so far: a bitmap for small ids, sorted runs for others."""
+
+    SMALL = 1 << 28
+
+    def __init__(self):
+        self.map, self.runs = np.zeros(1 << 16, dtype=bool), []
+
+    def __call__(self, ids: np.ndarray) -> np.ndarray:
+        out = np.zeros(len(ids), dtype=bool)
+        small = (ids >= 0) & (ids < len(self.map))
+        out[small] = self.map[ids[small]]
+        large = np.flatnonzero((ids < 0) | (ids >= self.SMALL))
+        for run in self.runs if len(large) else ():
+            at = np.minimum(np.searchsorted(run, ids[large]), len(run) - 1)
+            out[large] |= run[at] == ids[large]
+        return out
+
+    def add(self, ids: np.ndarray) -> None:
+        small = ids[(ids >= 0) & (ids < self.SMALL)]
+        if len(small) and small.max() >= len(self.map):
+            grown = np.zeros(min(self.SMALL, 2 * (int(small.max()) + 1)), dtype=bool)
+            grown[: len(self.map)] = self.map
+            self.map = grown
+        self.map[small] = True
+        fresh = np.sort(ids[(ids < 0) | (ids >= self.SMALL)])
+        while len(fresh) and self.runs and len(self.runs[-1]) <= 2 * len(fresh):
+            fresh = np.sort(np.concatenate((self.runs.pop(), fresh)))
+        if len(fresh):
+            self.runs.append(fresh)
+
+
 def _stream(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Take each edge whose ends are free, one after the other; memory is the matched vertices."""
-    taken: set[int] = set()
+    taken = _Taken()
     for batch in batches:
-        keep = np.zeros(batch.num_rows, dtype=bool)
-        for i, (u, v) in enumerate(zip(batch.column("src").to_pylist(), batch.column("dst").to_pylist(), strict=True)):
-            if u not in taken and v not in taken:
-                taken.add(u)
-                taken.add(v)
-                keep[i] = True
-        yield batch.filter(pa.array(keep))
+        src, dst = batch.column("src").to_numpy(), batch.column("dst").to_numpy()
+        live = np.flatnonzero(~(taken(src) | taken(dst)))
+        picked = live[greedy_matching(src[live], dst[live])]
+        taken.add(np.concatenate((src[picked], dst[picked])))
+        yield batch.take(pa.array(picked))
 
 
 def stream_matching(edges: DataFrame, order: str = "rank", seed: int = 0) -> DataFrame:
-    """One pass of one task over all edges, in rank order or as they come."""
-    rows = ranked(edges, seed).repartition(1)
-    rows = rows.sortWithinPartitions("rank", "src", "dst") if order == "rank" else rows
+    """One pass of one task over all edges, in rank order or as they come (``arrival``: no shuffle, no sort)."""
+    rows = ranked(edges, seed)
+    rows = rows.repartition(1).sortWithinPartitions("rank", "src", "dst") if order == "rank" else rows.coalesce(1)
     return rows.mapInArrow(_stream, rows.schema)
 
 
 def stream_weight_classes(edges: DataFrame, base: float = 2, seed: int = 0) -> DataFrame:
     """One-task weighted matching: classes of doubling weights from heavy to light, in rank order inside."""
-    from edgesieve.operators.weighted import lightest, weight_class
+    from edgesieve.operators.weighted import classed
 
-    rows = ranked(edges, seed).withColumn("wclass", weight_class(F.col("w"), lightest(edges), base)).repartition(1)
-    rows = rows.sortWithinPartitions(F.col("wclass").desc(), "rank")
+    rows = classed(edges, base, seed).repartition(1).sortWithinPartitions(F.col("wclass").desc(), "rank", "src", "dst")
     return rows.mapInArrow(_stream, rows.schema)
 
 
@@ -53,10 +83,8 @@ def heaviest_first(edges: DataFrame) -> DataFrame:
 
 def partitioned_matching(edges: DataFrame, parts: int, seed: int = 0) -> DataFrame:
     """Match each part, then the union of the parts' matchings: two rounds, no guarantee."""
-    rows = ranked(edges, seed).withColumn("part", F.pmod(F.xxhash64("src", "dst"), F.lit(parts)).cast("int"))
-    from edgesieve.operators.matching import _match
-
-    local = rows.groupBy("part").applyInArrow(lambda t: _match(t), rows.schema).drop("part")
+    rows = ranked(edges, seed).withColumn("part", (edge_rank(seed + 11) % parts).cast("int"))
+    local = rows.groupBy("part").applyInArrow(lambda t: match_table(t), rows.schema).drop("part")
     return match_in_one_task(local)
 
 
@@ -78,67 +106,85 @@ def vertex_pair_forest(edges: DataFrame, k: int, seed: int = 0) -> DataFrame:
     a, b = block(F.col("src")), block(F.col("dst"))
     # an edge inside one block is assigned to one of its pairs
     dealt = edges.select("src", "dst", "w").withColumn("__part", F.struct(F.least(a, b).alias("a"), F.when(a == b, F.pmod(a + 1, F.lit(k))).otherwise(F.greatest(a, b)).alias("b")))
-    from edgesieve.operators.forest import _forest_of
-
-    union = dealt.groupBy("__part").applyInArrow(lambda t: _forest_of(t), dealt.schema).drop("__part")
+    union = dealt.groupBy("__part").applyInArrow(lambda t: forest_of(t), dealt.schema).drop("__part")
     return sequential_forest(union)
 
 
+class NotSettled(RuntimeError):
+    """Rounds of joins reached their cap; what they hold is no answer."""
+
+
 def label_propagation(edges: DataFrame, vertices: DataFrame, most_rounds: int = 10_000) -> tuple[DataFrame, int]:
     """Each vertex takes the smallest label around it until none changes: rounds up to the longest path."""
     both = stage(edges.select("src", "dst").unionByName(edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"))), "both")
-    labels, rounds = stage(vertices.select("id", F.col("id").alias("component")), "labels"), 0
-    while rounds < most_rounds:
+    labels = stage(vertices.select("id", F.col("id").alias("component")), "labels")
+    for rounds in range(1, most_rounds + 1):
         around = both.join(labels, both["src"] == labels["id"]).groupBy(F.col("dst").alias("id")).agg(F.min("component").alias("__m"))
         after = stage(labels.join(around, "id", "left").select("id", F.least("component", F.coalesce("__m", "component")).alias("component"), (F.col("__m") < F.col("component")).alias("__moved")), "labels")
-        rounds += 1
         moved = after.where("__moved").limit(1).count()
         unstage(labels)
-        labels = after.drop("__moved")
         if not moved:
-            break
-    return labels, rounds
+            unstage(both)
+            return after.drop("__moved"), rounds
+        labels = stage(after.drop("__moved"), "labels")
+        unstage(after)
+    raise NotSettled(f"labels still move after {most_rounds} rounds")
 
 
-def boruvka_forest(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
-    """Every component takes its lightest edge out, until none is left: rounds of joins, no size limit."""
+def boruvka_forest(edges: DataFrame, most_rounds: int = 64) -> DataFrame:
+    """Every component takes its lightest edge out, until none is left: rounds of joins, no size limit.
+
+    Components halve in each round, so 64 rounds serve any number of vertices.
+    """
     from edgesieve.operators.components import star_components
 
-    state = stage(edges.select("src", "dst", "w", F.col("src").alias("u"), F.col("dst").alias("v")), "boruvka")
-    out = None
+    state = stage(edges.select("src", "dst", "w", F.col("src").alias("u"), F.col("dst").alias("v")).where("src <> dst"), "boruvka")
+    out = edges.select("src", "dst", "w").limit(0)
     for _ in range(most_rounds):
         ends = state.select(F.explode(F.array("u", "v")).alias("c"), F.struct("w", "src", "dst", "u", "v").alias("e"))
         pick = stage(ends.groupBy("c").agg(F.min("e").alias("e")).select("e.*").distinct(), "picked")
         if not pick.limit(1).count():
-            break
-        out = pick.select("src", "dst", "w") if out is None else out.unionByName(pick.select("src", "dst", "w"))
-        names = star_components(pick.select(F.col("u").alias("src"), F.col("v").alias("dst")))
+            unstage(state, pick)
+            return out
+        out = out.unionByName(pick.select("src", "dst", "w"))
+        names = stage(star_components(pick.select(F.col("u").alias("src"), F.col("v").alias("dst"))), "names")
+        after = state
         for end in ("u", "v"):
-            state = state.join(names.select(F.col("id").alias(end), F.col("component").alias("__to")), end, "left").withColumn(end, F.coalesce("__to", end)).drop("__to")
-        state = stage(state.where("u <> v").select("src", "dst", "w", "u", "v"), "boruvka")
-    return out if out is not None else edges.select("src", "dst", "w")
-
-
-def local_minimum_matching(edges: DataFrame, most_rounds: int = 60) -> DataFrame:
-    """Edges first at both ends are taken, their neighbours dropped: the greedy matching in rank order, by rounds."""
-    from edgesieve.operators.matching import drop_conflicts, ends_of
-
-    state, out = stage(edges, "live"), None
+            after = after.join(names.select(F.col("id").alias(end), F.col("component").alias("__to")), end, "left").withColumn(end, F.coalesce("__to", end)).drop("__to")
+        after = stage(after.where("u <> v").select("src", "dst", "w", "u", "v"), "boruvka")
+        unstage(state, names)
+        state = after
+    raise NotSettled(f"a forest is not done after {most_rounds} rounds")
+
+
+def local_minimum_matching(edges: DataFrame, order: tuple[str, ...] = ("rank", "src", "dst"), by: tuple[str, ...] = (), most_rounds: int = 1_000) -> DataFrame:
+    """Edges first at both ends are taken, their neighbours dropped: the greedy matching in ``order``, by rounds.
+
+    ``by`` names columns that tell graphs apart; a minus before a name of
+    ``order`` turns it round. Every round takes the first edge of all, so the
+    rounds end; for orders by hash they are about the logarithm of the edges.
+    """
+    keys = [-F.col(c[1:]) if c.startswith("-") else F.col(c) for c in order if c.lstrip("-") not in ("src", "dst")]
+    state, out = stage(edges, "live"), edges.limit(0)
     for _ in range(most_rounds):
-        if not state.limit(1).count():
-            break
-        order = F.struct("rank", "src", "dst")
-        ends = state.select(F.explode(F.array("src", "dst")).alias("id"), order.alias("e"))
-        first = ends.groupBy("id").agg(F.min("e").alias("e"))
-        taken = stage(first.groupBy("e").agg(F.count(F.lit(1)).alias("n")).where("n = 2").select("e.src", "e.dst", "e.rank").join(state.drop("rank"), ["src", "dst"]).select(*edges.columns), "taken")
-        out = taken if out is None else out.unionByName(taken)
-        state = stage(drop_conflicts(state, ends_of(taken)), "live")
-    return out if out is not None else edges.limit(0)
+        ends = state.select(*by, F.explode(F.array("src", "dst")).alias("id"), F.struct(*[k.alias(f"k{i}") for i, k in enumerate(keys)], "src", "dst").alias("e"))
+        first = ends.groupBy(*by, "id").agg(F.min("e").alias("e"))
+        both = first.groupBy(*by, "e").agg(F.count(F.lit(1)).alias("n")).where("n = 2").select(*by, "e.src", "e.dst")
+        taken = stage(state.join(both, [*by, "src", "dst"], "left_semi").select(*edges.columns), "taken")
+        n = taken.count()
+        if not n:
+            unstage(state, taken)
+            return out
+        out = out.unionByName(taken)
+        after = stage(drop_conflicts(state, ends_of(taken, *by), 2 * n, by), "live")
+        unstage(state)
+        state = after
+    raise NotSettled(f"a matching is not done after {most_rounds} rounds")
 
 
 def repeated_contraction(edges: DataFrame, n: int, trials: int, seed: int = 0) -> DataFrame:
-    """Random contraction to two vertices, ``trials`` times: (copy, value, side)."""
-    return cut_copies(edges, n, trials, 2, seed)
+    """Random contraction to two vertices, ``trials`` times: (copy, value)."""
+    return cut_copies(edges, n, trials, 2, seed)[0]
 
 
 def min_degree_cut(edges: DataFrame) -> DataFrame:
@@ -147,6 +193,90 @@ def min_degree_cut(edges: DataFrame) -> DataFrame:
     return degree.agg(F.min("d").alias("value"), F.min_by("id", F.struct("d", "id")).alias("id"))
 
 
+def exact_cut(edges: DataFrame) -> DataFrame:
+    """(value, id): a minimum cut of the whole graph and the vertices of one side, in one task (test scale)."""
+
+    def cut(table: pa.Table) -> pa.Table:
+        value, side = exact_min_cut(*(np.asarray(table[c]) for c in ("src", "dst", "w")))
+        return pa.table({"value": pa.array([value] * len(side), pa.int64()), "id": pa.array(side, pa.int64())})
+
+    return edges.select("src", "dst", "w").groupBy(F.lit(0).alias("__one")).applyInArrow(lambda t: cut(t), "value long, id long")
+
+
+def two_sides(edges: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
+    """The edges of a bipartite graph turned so that each vertex stands always left or always right."""
+    around: dict[int, list[int]] = {}
+    for u, v, _ in edges:
+        around.setdefault(u, []).append(v)
+        around.setdefault(v, []).append(u)
+    side: dict[int, bool] = {}
+    for root in around:
+        queue = [root] if root not in side else []
+        side.setdefault(root, True)
+        for u in queue:
+            for v in around[u]:
+                if v not in side:
+                    side[v] = not side[u]
+                    queue.append(v)
+                elif side[v] == side[u]:
+                    raise ValueError("the graph is not bipartite")
+    return [(u, v, w) if side[u] else (v, u, w) for u, v, w in edges]
+
+
+def exact_matching(edges: DataFrame, kind: str = "bipartite") -> int:
+    """The best size (``bipartite``), weight (``assignment``: bipartite; ``any``: 16 vertices) over all matchings (test scale)."""
+    rows = [tuple(r) for r in edges.select("src", "dst", "w").collect()]
+    if kind != "any":
+        rows = two_sides(rows)
+    if kind == "bipartite":
+        return exact_matching_size([r[:2] for r in rows])
+    return exact_assignment_weight(rows) if kind == "assignment" else exact_matching_weight(rows)
+
+
+def exact_cover_sizes(edges: DataFrame) -> DataFrame:
+    """One row for a bipartite graph: the largest matching, the least vertex cover (as large) and edge cover (vertices less matching)."""
+    best = exact_matching(edges)
+    return ends_of(edges).agg((F.count_distinct("id")).alias("vertices")).select("vertices", F.lit(best).cast("long").alias("matching"), F.lit(best).cast("long").alias("vertex_cover"), (F.col("vertices") - best).alias("edge_cover"))
+
+
+def exact_assignment_weight(edges: list[tuple[int, int, int]]) -> int:
+    """Heaviest matching of a bipartite graph (src against dst): shortest augmenting paths over potentials."""
+    left, right = sorted({e[0] for e in edges}), sorted({e[1] for e in edges})
+    if not edges:
+        return 0
+    weight = np.zeros((len(left), len(right)), dtype=np.int64)
+    at = {x: i for i, x in enumerate(left)}, {x: i for i, x in enumerate(right)}
+    for u, v, w in edges:
+        weight[at[0][u], at[1][v]] = max(weight[at[0][u], at[1][v]], w)
+    if len(left) > len(right):
+        weight = weight.T
+    cost = int(weight.max()) - weight  # an absent edge weighs nothing
+    rows, columns = cost.shape
+    far = np.iinfo(np.int64).max // 4
+    row_price, column_price = np.zeros(rows + 1, dtype=np.int64), np.zeros(columns + 1, dtype=np.int64)
+    owner = np.zeros(columns + 1, dtype=np.int64)  # row of each column; column 0 starts a path
+    for row in range(1, rows + 1):
+        owner[0], here = row, 0
+        least, came, used = np.full(columns + 1, far), np.zeros(columns + 1, dtype=np.int64), np.zeros(columns + 1, dtype=bool)
+        while owner[here]:
+            used[here] = True
+            i = owner[here]
+            reach = cost[i - 1] - row_price[i] - column_price[1:]
+            closer = ~used[1:] & (reach < least[1:])
+            least[1:][closer], came[1:][closer] = reach[closer], here
+            after = int(np.argmin(np.where(used, far, least)[1:])) + 1
+            step = least[after]
+            row_price[owner[used]] += step
+            column_price[used] -= step
+            least[~used] -= step
+            here = after
+        while here:
+            before = came[here]
+            owner[here] = owner[before]
+            here = before
+    return int(sum(weight[owner[j] - 1, j - 1] for j in range(1, columns + 1) if owner[j]))
+
+
 def exact_matching_size(pairs: list[tuple[int, int]]) -> int:
     """Largest matching of a bipartite graph by augmenting paths (test scale)."""
     around: dict[int, list[int]] = {}

@@ -6,60 +6,67 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from edgesieve.budget import Budget
 from edgesieve.hashing import edge_rank
 from edgesieve.kernels import local_forest
 from edgesieve.ledger import Ledger
-from edgesieve.runtime import stage, unstage
+from edgesieve.loop import Shrunk, deal, shrink_until
+from edgesieve.runtime import stage
 
 
-def _forest_of(table: pa.Table) -> pa.Table:
+def forest_of(table: pa.Table) -> pa.Table:
     """The forest of one part; rows are ordered by the weight given, then by their ends."""
     order = np.lexsort((np.asarray(table["dst"]), np.asarray(table["src"]), np.asarray(table["w"])))
     table = table.take(pa.array(order))
     return table.take(pa.array(local_forest(np.asarray(table["src"]), np.asarray(table["dst"]))[0]))
 
 
-def _by_part(keys: list[str]):
-    return lambda table: _forest_of(table)
+def shrink_once(edges: DataFrame, parts: int, seed: int = 0) -> DataFrame:
+    """Forest of each part of the edges: one shuffle, no answer edge is lost."""
+    dealt = edges.withColumn("__part", (edge_rank(seed + 11) % parts).cast("int"))
+    return dealt.groupBy("__part").applyInArrow(forest_of, dealt.schema).drop("__part")
 
 
-def shrink_once(edges: DataFrame, parts: int, seed: int = 0, keys: tuple[str, ...] = ()) -> DataFrame:
-    """Forest of each part of the edges (and of each key): one shuffle, no answer edge is lost."""
-    dealt = edges.withColumn("__part", (edge_rank(seed + 11) % parts).cast("int"))
-    return dealt.groupBy(*keys, "__part").applyInArrow(_forest_of, dealt.schema).drop("__part")
+def _shrunk(edges: DataFrame, budget: Budget, seed: int, ledger: Ledger, max_passes: int | None) -> Shrunk:
+    """Forests of parts of at most the budget, over and over; each keeps n - 1 edges at most."""
+    n = None
+
+    def step(state: DataFrame, live: int, turn: int) -> tuple[DataFrame, dict]:
+        nonlocal n
+        if n is None:
+            # an estimate is enough for the bound that the ledger shows
+            n = state.select(F.explode(F.array("src", "dst")).alias("id")).agg(F.approx_count_distinct("id")).first()[0]
+        parts = budget.parts(live)
+        dealt, facts = deal(state, edge_rank(seed + turn + 11) % parts, parts, budget.eta, edge_rank(seed + turn + 10_007))
+        after = stage(dealt.groupBy("__part").applyInArrow(forest_of, dealt.schema).drop("__part"), "forest")
+        return after, facts | {"rounds": 1, "bound": min(live, facts["parts"] * max(n - 1, 0))}
+
+    return shrink_until(stage(edges, "forest"), budget, step, ledger, max_passes)
 
 
 def minimum_spanning_forest(edges: DataFrame, budget: Budget | None = None, seed: int = 0, order: str = "min", max_passes: int | None = None, ledger: Ledger | None = None) -> DataFrame:
     """The unique forest under (w, src, dst); ``order='max'`` turns the weights round.
 
     Edges are dealt to parts of at most the budget, each part keeps its forest,
-    and the union goes on until it fits in one task. Where a pass hardly shrinks
-    the graph (the budget is near the number of vertices) rounds of joins finish
-    the forest instead. No edges give no rows.
+    and the union goes on until it fits in one task. Where it does not (a pass
+    hardly shrinks the graph, or the passes allowed are done) rounds of joins
+    finish the forest instead. No edges give no rows.
     """
     budget, ledger = budget or Budget(), ledger if ledger is not None else Ledger("forest")
     sign = -1 if order == "max" else 1
-    state = stage(edges.select("src", "dst", (F.col("w") * sign).alias("w")), "forest")
-    live, turn = state.count(), 0
-    while live > budget.eta and turn < (max_passes if max_passes is not None else budget.max_passes):
-        parts = budget.parts(live)
-        after = stage(shrink_once(state, parts, seed + turn), "forest")
-        left = after.count()
-        ledger.add(turn, "shrink", rounds=1, edges_in=live, edges_out=left, parts=parts, max_part_edges=-(-live // parts))
-        unstage(state)
-        state, turn = after, turn + 1
-        if left > 0.9 * live:
-            from edgesieve.operators.baselines import boruvka_forest
+    done = _shrunk(edges.select("src", "dst", (F.col("w") * sign).alias("w")), budget, seed, ledger, max_passes)
+    if done.fits:
+        ledger.add(done.passes, "solve", rounds=1, edges_in=done.live, max_part_edges=done.live)
+        out = done.edges.groupBy(F.lit(0).alias("__part")).applyInArrow(lambda t: forest_of(t), done.edges.schema)
+    else:
+        from edgesieve.operators.baselines import boruvka_forest
 
-            ledger.add(turn, "distributed finish", edges_in=left)
-            return boruvka_forest(state).withColumn("w", F.col("w") * sign)
-        live = left
-    ledger.add(turn, "solve", rounds=1, edges_in=live, max_part_edges=live)
-    return state.groupBy(F.lit(0).alias("__part")).applyInArrow(lambda t: _forest_of(t), state.schema).withColumn("w", F.col("w") * sign)
+        ledger.add(done.passes, "distributed finish", edges_in=done.live)
+        out = boruvka_forest(done.edges)
+    return out.withColumn("w", F.col("w") * sign)
 
 
 def _labels(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -76,25 +83,16 @@ def connected_components(edges: DataFrame, vertices: DataFrame | None = None, bu
     The same shrinking as for forests with any weights; the labels come from one
     task where the forest fits in it, else from rounds of joins on the forest.
     """
-    budget = budget or Budget()
-    state = stage(edges.select("src", "dst", F.lit(1).cast("long").alias("w")), "components")
-    live, turn = state.count(), 0
-    while live > budget.eta and turn < budget.max_passes:
-        after = stage(shrink_once(state, budget.parts(live), seed + turn), "components")
-        left = after.count()
-        if ledger is not None:
-            ledger.add(turn, "shrink", rounds=1, edges_in=live, edges_out=left, parts=budget.parts(live), max_part_edges=-(-live // budget.parts(live)))
-        unstage(state)
-        state, turn = after, turn + 1
-        if left > 0.9 * live:
-            break
-        live = left
-    if live > budget.eta:
+    budget, ledger = budget or Budget(), ledger if ledger is not None else Ledger("components")
+    done = _shrunk(edges.select("src", "dst", F.lit(1).cast("long").alias("w")), budget, seed, ledger, None)
+    if done.fits:
+        ledger.add(done.passes, "solve", rounds=1, edges_in=done.live, max_part_edges=done.live)
+        out = done.edges.select("src", "dst").repartition(1).mapInArrow(_labels, "id long, component long")
+    else:
         from edgesieve.operators.components import star_components
 
-        out = star_components(state)
-    else:
-        out = state.select("src", "dst").repartition(1).mapInArrow(_labels, "id long, component long")
+        ledger.add(done.passes, "distributed finish", edges_in=done.live)
+        out = star_components(done.edges)
     if vertices is not None:
         out = vertices.select("id").distinct().join(out, "id", "left").select("id", F.coalesce("component", "id").alias("component"))
     return out
@@ -103,7 +101,3 @@ def connected_components(edges: DataFrame, vertices: DataFrame | None = None, bu
 def count_components(edges: DataFrame, n: int, budget: Budget | None = None) -> int:
     """n less the number of forest edges."""
     return n - minimum_spanning_forest(edges.select("src", "dst", F.lit(1).cast("long").alias("w")), budget).count()
-
-
-def weight_column(w: Column) -> Column:
-    return w.cast("long")

@@ -4,20 +4,25 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from edgesieve.budget import Budget
 from edgesieve.hashing import RANK_LIMIT, edge_rank
 from edgesieve.kernels import greedy_matching
 from edgesieve.ledger import Ledger
+from edgesieve.loop import shrink_until
 from edgesieve.runtime import stage, unstage
 
 #: Matched vertices up to which their set is broadcast (8 bytes each).
 MOST_BROADCAST = 1_000_000
 
 
-def _match(table: pa.Table) -> pa.Table:
+class SampleOverflow(MemoryError):
+    """A sample of more edges than the budget."""
+
+
+def match_table(table: pa.Table) -> pa.Table:
     order = np.lexsort((np.asarray(table["dst"]), np.asarray(table["src"]), np.asarray(table["rank"])))
     table = table.take(pa.array(order))
     return table.take(pa.array(greedy_matching(np.asarray(table["src"]), np.asarray(table["dst"]))))
@@ -25,29 +30,30 @@ def _match(table: pa.Table) -> pa.Table:
 
 def match_in_one_task(edges: DataFrame) -> DataFrame:
     """Greedy in rank order over all edges, on one executor."""
-    return edges.groupBy(F.lit(0).alias("__one")).applyInArrow(lambda t: _match(t), edges.schema)
+    return edges.groupBy(F.lit(0).alias("__one")).applyInArrow(lambda t: match_table(t), edges.schema)
 
 
-def drop_conflicts(edges: DataFrame, matched: DataFrame, n_matched: int | None = None) -> DataFrame:
-    """Edges with both ends free; ``matched`` has one column, id."""
-    small = n_matched is not None and n_matched <= MOST_BROADCAST
-    side = F.broadcast(matched) if small else matched
+def _keep_by_ends(edges: DataFrame, ids: DataFrame, how: str, small: bool, by: tuple[str, ...] = ()) -> DataFrame:
+    side = F.broadcast(ids) if small else ids
     out = edges
     for end in ("src", "dst"):
-        out = out.join(side.withColumnRenamed("id", end), end, "left_anti")
+        out = out.join(side.withColumnRenamed("id", end), [*by, end], how)
     return out.select(*edges.columns)
 
 
-def keep_if_all_endpoints(edges: DataFrame, flags: DataFrame) -> DataFrame:
-    """Edges both of whose ends are in ``flags`` (id)."""
-    out = edges
-    for end in ("src", "dst"):
-        out = out.join(flags.withColumnRenamed("id", end), end, "left_semi")
-    return out.select(*edges.columns)
+def drop_conflicts(edges: DataFrame, matched: DataFrame, n_matched: int | None = None, by: tuple[str, ...] = ()) -> DataFrame:
+    """Edges with both ends free; ``matched`` has the columns ``by`` and id."""
+    return _keep_by_ends(edges, matched, "left_anti", n_matched is not None and n_matched <= MOST_BROADCAST, by)
+
+
+def keep_if_all_endpoints(edges: DataFrame, flags: DataFrame, predicate: Column | None = None, n_flags: int | None = None) -> DataFrame:
+    """Edges both of whose ends have a row in ``flags`` (id, ...) that meets ``predicate``."""
+    chosen = (flags if predicate is None else flags.where(predicate)).select("id")
+    return _keep_by_ends(edges, chosen, "left_semi", n_flags is not None and n_flags <= MOST_BROADCAST)
 
 
-def ends_of(matching: DataFrame) -> DataFrame:
-    return matching.select(F.explode(F.array("src", "dst")).alias("id"))
+def ends_of(matching: DataFrame, *others: str) -> DataFrame:
+    return matching.select(*others, F.explode(F.array("src", "dst")).alias("id"))
 
 
 def ranked(edges: DataFrame, seed: int = 0) -> DataFrame:
@@ -61,55 +67,88 @@ def maximal_matching(edges: DataFrame, budget: Budget | None = None, mode: str =
     which has the law of independent samples and gives the greedy matching in
     rank order for any budget; ``resample`` draws a fresh sample each pass. A
     sample over the budget fails (``fail``), is drawn again (``retry``) or is
-    matched by rounds of joins (``split``). ``p`` fixes the sampling probability.
+    matched by rounds of joins (``split``). A rank prefix has only one sample, so
+    there ``retry`` takes half the share instead. ``p`` fixes the sampling
+    probability of a single pass, whatever the budget.
     """
+    from edgesieve.operators.baselines import local_minimum_matching
+
+    if mode not in ("rank_prefix", "resample") or on_overflow not in ("fail", "retry", "split"):
+        raise ValueError("mode is rank_prefix or resample; on_overflow is fail, retry or split")
     budget, ledger = budget or Budget(), ledger if ledger is not None else Ledger("matching")
-    state = stage(ranked(edges, seed), "live")
-    live, turn, reached, out = state.count(), 0, 0, None
-    while live > budget.eta and turn < budget.max_passes:
-        share = p or budget.sample_probability(live)
-        if mode == "rank_prefix":
-            reached += int(share * (RANK_LIMIT - reached))
-            sample = state.where(F.col("rank") <= F.lit(reached))
-        else:
-            sample = state.where(F.pmod(F.xxhash64(F.lit(seed), F.lit(turn), "src", "dst"), F.lit(1 << 40)) < F.lit(int(share * (1 << 40))))
-        sample = stage(sample, "sample")
-        size = sample.count()
-        failed = size > budget.eta and p is None
-        if failed and on_overflow == "fail":
-            raise MemoryError(f"a sample of {size} edges exceeds the budget of {budget.eta}")
-        if failed and on_overflow == "retry" and mode == "resample":
-            seed, turn = seed + 1, turn + 1
+    found: list[DataFrame] = []
+    reached, draw, n = 0, 0, None
+
+    def step(state: DataFrame, live: int, turn: int) -> tuple[DataFrame, dict]:
+        nonlocal reached, draw, n
+        if n is None:
+            n = ends_of(state).agg(F.approx_count_distinct("id")).first()[0]
+        share = p if p is not None else budget.sample_probability(live)
+        while True:
+            if mode == "rank_prefix":
+                upto = reached + int(share * (RANK_LIMIT - reached))
+                sample = state.where(F.col("rank") <= F.lit(upto))
+            else:
+                upto = 0
+                sample = state.where(F.pmod(F.xxhash64(F.lit(seed), F.lit(draw), "src", "dst"), F.lit(1 << 40)) < F.lit(int(share * (1 << 40))))
+                draw += 1
+            sample = stage(sample, "sample")
+            size = sample.count()
+            failed = size > budget.eta and p is None
+            if failed and on_overflow == "fail":
+                raise SampleOverflow(f"a sample of {size} edges exceeds the budget of {budget.eta}")
+            if not failed or on_overflow == "split" or (mode == "rank_prefix" and upto <= reached + 1):
+                break
             ledger.add(turn, "retry", sampled=size, p=share, failed=True)
-            continue
-        if failed:
-            from edgesieve.operators.baselines import local_minimum_matching
-
-            found = stage(local_minimum_matching(sample), "matched")
-        else:
-            found = stage(match_in_one_task(sample), "matched")
-        taken = found.count()
-        after = stage(drop_conflicts(state.where(F.col("rank") > F.lit(reached)) if mode == "rank_prefix" else state, ends_of(found), 2 * taken), "live")
-        left = after.count()
-        ledger.add(turn, "shrink", rounds=3, edges_in=live, edges_out=left, sampled=size, p=share, max_part_edges=size, failed=failed)
-        for t in (state, sample):
-            unstage(t)
-        out = found if out is None else out.unionByName(found)
-        state, live, turn = after, left, turn + 1
-        if p is not None:
-            break
-    ledger.add(turn, "solve", rounds=1, edges_in=live, max_part_edges=live)
-    if live > budget.eta and p is None:
-        from edgesieve.operators.baselines import local_minimum_matching
-
-        rest = local_minimum_matching(state)
-    else:
-        rest = match_in_one_task(state)
-    return rest if out is None else out.unionByName(rest)
-
-
-def three_phase_matching(edges: DataFrame, p: float, seed: int = 0, ledger: Ledger | None = None) -> DataFrame:
-    """Match a sample of probability ``p``, drop its conflicts, match the rest: three rounds, no loop. p = 1 sends all to one task."""
+            share = share / 2 if mode == "rank_prefix" else share
+            unstage(sample)
+        picked = stage(local_minimum_matching(sample) if failed else match_in_one_task(sample), "matched")
+        taken = picked.count()
+        left = state.where(F.col("rank") > F.lit(upto)) if mode == "rank_prefix" else state
+        after = stage(drop_conflicts(left, ends_of(picked), 2 * taken), "live")
+        reached = upto
+        unstage(sample)
+        found.append(picked)
+        return after, {"rounds": 3, "sampled": size, "p": share, "max_part_edges": size, "failed": failed, "bound": min(live, int(2 * n / max(share, 1e-12)))}
+
+    # with p there is one pass, whatever is left after it
+    single = p is not None
+    done = shrink_until(stage(ranked(edges, seed), "live"), Budget(eta=0) if single else budget, step, ledger, 1 if single else None, stalled=2.0)
+    ledger.add(done.passes, "solve" if done.fits or single else "distributed finish", rounds=1, edges_in=done.live, max_part_edges=done.live if done.fits or single else 0)
+    rest = match_in_one_task(done.edges) if done.fits or single else local_minimum_matching(done.edges)
+    for picked in found:
+        rest = rest.unionByName(picked)
+    return rest
+
+
+def three_phase_matching(edges: DataFrame, p: float | str, seed: int = 0, ledger: Ledger | None = None) -> DataFrame:
+    """Match a sample of probability ``p``, drop its conflicts, match the rest: three rounds, no loop.
+
+    p = 1 sends all to one task; p = 'auto' makes the two one-task inputs about equal.
+    """
+    if p == "auto":
+        p = balanced_share(edges)
     if p >= 1:
+        if ledger is not None:
+            m = edges.count()
+            ledger.add(0, "solve", rounds=1, edges_in=m, sampled=m, p=1.0, max_part_edges=m)
         return match_in_one_task(ranked(edges, seed))
-    return maximal_matching(edges, Budget(eta=0), seed=seed, p=p, ledger=ledger)
+    return maximal_matching(edges, seed=seed, p=p, ledger=ledger)
+
+
+def balanced_share(edges: DataFrame) -> float:
+    """The sampling probability at which the sample, p m, is as large as what it is expected to leave.
+
+    A vertex of a random graph stays free with probability about 1 / (1 + p d)
+    after a greedy matching of the sample (d is the mean degree), so about
+    m / (1 + p d) ** 2 edges are left.
+    """
+    row = edges.agg(F.count(F.lit(1)).alias("m")).first()
+    n = ends_of(edges).agg(F.approx_count_distinct("id")).first()[0]
+    if not row["m"] or not n:
+        return 1.0
+    degree, low, high = 2 * row["m"] / n, 0.0, 1.0
+    for _ in range(40):
+        p = (low + high) / 2
+        low, high = (p, high) if p * (1 + p * degree) ** 2 < 1 else (low, p)
+    return high

@@ -1,15 +1,26 @@
-"""Global minimum cut: contract many randomly labelled copies to a small size, then cut each exactly."""
+"""Global minimum cut: contract many randomly labelled copies to a small size, then cut each exactly.
+
+Every step is keyed by the copy and, where a copy's edges exceed the budget, by a
+part of it, so no task holds more than the budget's edges. Sides of cuts are rows.
+"""
 
 from __future__ import annotations
 
+import math
+
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from edgesieve.budget import CutParams, density
+from edgesieve.budget import Budget, CutParams, density
+from edgesieve.hashing import edge_rank
 from edgesieve.kernels import exact_min_cut, local_forest
-from edgesieve.runtime import stage
+from edgesieve.ledger import Ledger
+from edgesieve.runtime import stage, unstage
+
+#: Ranges of labels that are counted to find the label of a given place.
+RANGES = 64
 
 
 def edge_label(w: Column, seed: int, copy: Column) -> Column:
@@ -18,33 +29,89 @@ def edge_label(w: Column, seed: int, copy: Column) -> Column:
     return -F.log(u) / w
 
 
-def label_copies(edges: DataFrame, copies: int, seed: int = 0) -> DataFrame:
-    """One row for each edge and copy; labels are hashes, so they are recomputed and never stored."""
-    out = edges.select(F.explode(F.sequence(F.lit(0), F.lit(copies - 1))).alias("copy"), "src", "dst", "w")
-    return out.withColumn("label", edge_label(F.col("w"), seed, F.col("copy")))
+def copies_of(edges: DataFrame, copies: int) -> DataFrame:
+    return edges.select(F.explode(F.sequence(F.lit(0), F.lit(copies - 1))).alias("copy"), "src", "dst", "w")
 
 
-def _ordered(table: pa.Table) -> pa.Table:
-    return table.take(pa.array(np.lexsort((np.asarray(table["dst"]), np.asarray(table["src"]), np.asarray(table["label"])))))
+def label_copies(edges: DataFrame, copies: int, seed: int = 0) -> DataFrame:
+    """One row for each edge and copy; labels are hashes, so they are recomputed and never stored."""
+    return copies_of(edges, copies).withColumn("label", edge_label(F.col("w"), seed, F.col("copy")))
 
 
 def _label_forest(table: pa.Table) -> pa.Table:
-    table = _ordered(table)
+    table = table.take(pa.array(np.lexsort((np.asarray(table["dst"]), np.asarray(table["src"]), np.asarray(table["label"])))))
     return table.take(pa.array(local_forest(np.asarray(table["src"]), np.asarray(table["dst"]))[0]))
 
 
-def label_forest(labelled: DataFrame, parts: int = 1) -> DataFrame:
-    """The forest of each copy under its labels; with parts, shrunk in parts first."""
-    if parts > 1:
-        dealt = labelled.withColumn("__part", F.pmod(F.xxhash64("src", "dst"), F.lit(parts)).cast("int"))
-        labelled = dealt.groupBy("copy", "__part").applyInArrow(lambda t: _label_forest(t), dealt.schema).drop("__part")
-    return labelled.groupBy("copy").applyInArrow(lambda t: _label_forest(t), labelled.schema)
+def _largest(df: DataFrame) -> tuple[int, int]:
+    """The most rows of a copy, and the number of copies."""
+    row = df.groupBy("copy").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n").alias("n"), F.count(F.lit(1)).alias("copies")).first()
+    return row["n"] or 0, row["copies"]
+
+
+def _as_one(df: DataFrame, copies: int) -> DataFrame:
+    """The copies as one graph of disjoint parts, whose vertices are id * copies + copy."""
+    end = lambda c: (F.col(c) * copies + F.col("copy")).alias(c)
+    return df.select(end("src"), end("dst"), *(c for c in df.columns if c not in ("copy", "src", "dst")))
+
+
+def sparsify(labelled: DataFrame, budget: Budget, ledger: Ledger | None = None) -> tuple[DataFrame, bool]:
+    """(edges, fits): forests of parts of each copy, over and over, until a copy's edges fit one task.
+
+    For every threshold the edges left connect what all edges up to it connect.
+    ``fits`` is False where forests alone exceed the budget.
+    """
+    columns = ("copy", "src", "dst", "label")
+    state = stage(labelled.select(*columns), "labelled")
+    live, copies = _largest(state)
+    for turn in range(budget.max_passes):
+        if live <= budget.eta:
+            return state, True
+        parts = budget.parts(live)
+        dealt = state.withColumn("__part", edge_rank(turn + 23) % parts)
+        most = dealt.groupBy("copy", "__part").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0]
+        after = stage(dealt.groupBy("copy", "__part").applyInArrow(lambda t: _label_forest(t), dealt.schema).drop("__part"), "label-forests")
+        left = _largest(after)[0]
+        if ledger is not None:
+            ledger.add(turn, "label forests", rounds=1, edges_in=live * copies, edges_out=left * copies, parts=parts * copies, max_part_edges=most)
+        unstage(state)
+        state, before, live = after, live, left
+        if live > 0.9 * before:
+            break
+    return state, live <= budget.eta
+
+
+def label_forest(labelled: DataFrame, budget: Budget | None = None, ledger: Ledger | None = None) -> DataFrame:
+    """(copy, src, dst, label) of the forest of each copy under its labels."""
+    budget = budget or Budget()
+    sparse, fits = sparsify(labelled, budget, ledger)
+    if fits:
+        out = sparse.groupBy("copy").applyInArrow(lambda t: _label_forest(t), sparse.schema)
+    else:
+        from edgesieve.operators.baselines import boruvka_forest
+
+        copies = (sparse.agg(F.max("copy")).first()[0] or 0) + 1
+        found = boruvka_forest(_as_one(sparse, copies).withColumnRenamed("label", "w"))
+        out = found.select(F.pmod("src", F.lit(copies)).cast("int").alias("copy"), F.expr(f"src DIV {copies}").alias("src"), F.expr(f"dst DIV {copies}").alias("dst"), F.col("w").alias("label"))
+    out = stage(out, "label-forest")
+    unstage(sparse)
+    return out
 
 
 def find_threshold_forest(forest: DataFrame, n: int, target: int) -> DataFrame:
-    """(copy, threshold) that leaves ``target`` components: the (n - target)-th smallest forest label."""
-    ranked = forest.groupBy("copy").agg(F.sort_array(F.collect_list("label")).alias("labels"))
-    return ranked.select("copy", F.element_at("labels", max(1, n - target)).alias("threshold"))
+    """(copy, threshold) that leaves ``target`` components: the (n - target)-th smallest forest label.
+
+    Labels are counted in ranges of each copy, and only the range that holds the
+    place is ordered.
+    """
+    place = max(1, n - target)
+    cuts = forest.groupBy("copy").agg(F.percentile_approx("label", F.array(*[F.lit(i / RANGES) for i in range(1, RANGES)]), F.lit(10_000)).alias("cuts"))
+    placed = forest.join(cuts, "copy").withColumn("range", F.size(F.filter("cuts", lambda c: c < F.col("label")))).drop("cuts")
+    up_to = Window.partitionBy("copy").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)
+    counted = placed.groupBy("copy", "range").agg(F.count(F.lit(1)).alias("n")).withColumn("before", F.coalesce(F.sum("n").over(up_to), F.lit(0)))
+    inside = placed.join(counted.where(F.lit(place).between(F.col("before") + 1, F.col("before") + F.col("n"))), ["copy", "range"])
+    at = F.row_number().over(Window.partitionBy("copy").orderBy("label", "src", "dst"))
+    return inside.withColumn("at", F.col("before") + at).where(F.col("at") == place).select("copy", F.col("label").alias("threshold"))
 
 
 def _count_components(table: pa.Table) -> pa.Table:
@@ -52,27 +119,45 @@ def _count_components(table: pa.Table) -> pa.Table:
     return pa.table({"copy": table["copy"][:1], "candidate": table["candidate"][:1], "merged": pa.array([len(names) - len(np.unique(least))], pa.int64())})
 
 
-def find_threshold_search(labelled: DataFrame, n: int, target: int, fanout: int = 8, c: float = 1.0) -> DataFrame:
+def find_threshold_search(labelled: DataFrame, n: int, target: int, fanout: int = 8, budget: Budget | None = None, ledger: Ledger | None = None, most_levels: int | None = None) -> DataFrame:
     """The same by levels of ``fanout`` candidates for each copy at once.
 
     Components fall as the threshold grows; each level keeps the interval whose
     ends lie on both sides of the target, and ends once a candidate meets it. The
-    levels are bounded; a copy without an exact hit keeps the lower end.
+    candidates are counted on each copy's sparse edges, which fit one task. A copy
+    without an exact hit after the last level is settled by its forest's labels.
     """
-    state = stage(labelled.groupBy("copy").agg(F.lit(0.0).alias("low"), F.max("label").alias("high")), "search")
+    budget, ledger = budget or Budget(), ledger if ledger is not None else Ledger("search")
+    sparse, fits = sparsify(labelled, budget, ledger)
+    if not fits:
+        return find_threshold_forest(label_forest(sparse, budget, ledger), n, target)
+    if most_levels is None:
+        m = max(2, _largest(sparse)[0])
+        most_levels = math.ceil(math.log(m) / math.log(max(fanout, 2))) + 2
+    state = stage(sparse.groupBy("copy").agg(F.lit(0.0).alias("low"), F.max("label").alias("high")), "search")
     best = None
-    for _ in range(64):
+    for level in range(most_levels):
         grid = state.select("copy", "low", "high", F.explode(F.sequence(F.lit(1), F.lit(fanout))).alias("candidate")).withColumn("tau", F.col("low") + (F.col("high") - F.col("low")) * F.col("candidate") / fanout)
-        under = labelled.join(grid, "copy").where("label <= tau").select("copy", "candidate", "src", "dst")
+        under = sparse.join(grid, "copy").where("label <= tau").select("copy", "candidate", "src", "dst")
         merged = under.groupBy("copy", "candidate").applyInArrow(lambda t: _count_components(t), "copy int, candidate int, merged long")
-        counted = stage(grid.join(merged, ["copy", "candidate"], "left").withColumn("left", F.lit(n) - F.coalesce("merged", F.lit(0))), "search")
-        best = counted.groupBy("copy").agg(F.max(F.when(F.col("left") == target, F.col("tau"))).alias("hit"), F.coalesce(F.max(F.when(F.col("left") > target, F.col("tau"))), F.min("low")).alias("low"), F.coalesce(F.min(F.when(F.col("left") <= target, F.col("tau"))), F.max("high")).alias("high"))
-        best = stage(best, "search")
-        if not best.where("hit IS NULL AND high - low > 1e-15").count():
-            break
+        counted = grid.join(merged, ["copy", "candidate"], "left").withColumn("left", F.lit(n) - F.coalesce("merged", F.lit(0)))
+        hit = F.max(F.when(F.col("left") == target, F.col("tau")))
+        low = F.coalesce(F.max(F.when(F.col("left") > target, F.col("tau"))), F.min("low"))
+        high = F.coalesce(F.min(F.when(F.col("left") <= target, F.col("tau"))), F.max("high"))
+        best = stage(counted.groupBy("copy").agg(hit.alias("hit"), low.alias("low"), high.alias("high")), "search")
+        open_copies = best.where("hit IS NULL").count()
+        ledger.add(level, "search level", rounds=1, edges_out=open_copies)
+        unstage(state)
         # a settled copy stays at its hit
         state = best.select("copy", F.coalesce("hit", "low").alias("low"), F.coalesce("hit", "high").alias("high"))
-    return best.select("copy", F.coalesce("hit", "low").alias("threshold"))
+        if not open_copies:
+            unstage(sparse)
+            return best.select("copy", F.col("hit").alias("threshold"))
+    rest = sparse.join(best.where("hit IS NULL").select("copy"), "copy", "left_semi")
+    settled = find_threshold_forest(label_forest(rest, budget, ledger), n, target)
+    out = stage(best.where("hit IS NOT NULL").select("copy", F.col("hit").alias("threshold")).unionByName(settled), "thresholds")
+    unstage(sparse)
+    return out
 
 
 def _prefix_components(table: pa.Table) -> pa.Table:
@@ -80,57 +165,92 @@ def _prefix_components(table: pa.Table) -> pa.Table:
     return pa.table({"copy": pa.array([table["copy"][0].as_py()] * len(names), pa.int32()), "id": pa.array(names), "component": pa.array(least)})
 
 
-def contract(labelled: DataFrame, forest: DataFrame, thresholds: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(edges, components) of each copy after merging what labels up to its threshold connect.
+def merged_vertices(under: DataFrame, budget: Budget | None = None) -> DataFrame:
+    """(copy, id, component) of the vertices that edges (copy, src, dst) connect: in a task a copy where it fits, else by rounds of joins."""
+    budget = budget or Budget()
+    live, copies = _largest(under)
+    if live <= budget.eta:
+        return under.groupBy("copy").applyInArrow(lambda t: _prefix_components(t), "copy int, id long, component long")
+    from edgesieve.operators.components import star_components
+
+    copies = (under.agg(F.max("copy")).first()[0] or 0) + 1
+    found = star_components(_as_one(under, copies))
+    return found.select(F.pmod("id", F.lit(copies)).cast("int").alias("copy"), F.expr(f"id DIV {copies}").alias("id"), F.expr(f"component DIV {copies}").alias("component"))
+
 
-    Ends are renamed by two joins, loops go, parallel edges add up; components
-    lists the merged vertices only.
+def contract(edges: DataFrame, components: DataFrame, parts: int | None = None) -> DataFrame:
+    """(copy, src, dst, w) after renaming ends by ``components`` (copy, id, component); others keep their names.
+
+    Ends are renamed by two joins, in ``parts`` partitions where given; loops go,
+    parallel edges add up.
     """
-    under = forest.join(thresholds, "copy").where("label <= threshold").select("copy", "src", "dst")
-    components = stage(under.groupBy("copy").applyInArrow(lambda t: _prefix_components(t), "copy int, id long, component long"), "renamed")
-    edges = labelled.select("copy", "src", "dst", "w")
+    out = edges.select("copy", "src", "dst", "w")
     for end in ("src", "dst"):
         name = components.select("copy", F.col("id").alias(end), F.col("component").alias("__to"))
-        edges = edges.join(name, ["copy", end], "left").withColumn(end, F.coalesce("__to", end)).drop("__to")
-    edges = edges.where("src <> dst").groupBy("copy", F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).agg(F.sum("w").alias("w"))
-    return edges, components
+        if parts:
+            out, name = out.repartition(parts, "copy", end), name.repartition(parts, "copy", end)
+        out = out.join(name, ["copy", end], "left").withColumn(end, F.coalesce("__to", end)).drop("__to")
+    return out.where("src <> dst").groupBy("copy", F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).agg(F.sum("w").alias("w"))
+
+
+def rename_load(edges: DataFrame, parts: int) -> DataFrame:
+    """For each end: edges that the renaming sends to the fullest of ``parts`` tasks, and to one on average."""
+    one = lambda end: edges.groupBy((F.pmod(F.xxhash64(end), F.lit(parts))).alias("part")).agg(F.count(F.lit(1)).alias("n")).agg(F.lit(end).alias("side"), F.max("n").alias("most"), (F.sum("n") / parts).alias("mean"))
+    return one("src").unionByName(one("dst")).withColumn("ratio", F.col("most") / F.col("mean"))
 
 
 def _cut(table: pa.Table) -> pa.Table:
     table = table.sort_by([("src", "ascending"), ("dst", "ascending")])
     value, side = exact_min_cut(np.asarray(table["src"]), np.asarray(table["dst"]), np.asarray(table["w"]))
-    return pa.table({"copy": table["copy"][:1], "value": pa.array([value], pa.int64()), "side": pa.array([side.tolist()], pa.list_(pa.int64()))})
+    copy = table["copy"][0].as_py()
+    return pa.table({"copy": pa.array([copy] * len(side), pa.int32()), "value": pa.array([value] * len(side), pa.int64()), "component": pa.array(side, pa.int64())})
 
 
-def cut_copies(edges: DataFrame, n: int, copies: int, target: int, seed: int = 0, search: str = "forest", fanout: int = 8) -> DataFrame:
-    """(copy, value, side as merged vertices) for each contracted copy."""
-    labelled = label_copies(edges, copies, seed)
+def cut_copies(edges: DataFrame, n: int, copies: int, target: int, seed: int = 0, search: str = "forest", fanout: int = 8, budget: Budget | None = None, parts: int | None = None, ledger: Ledger | None = None) -> tuple[DataFrame, DataFrame]:
+    """(copy, value) of the exact cut of each contracted copy, and (copy, id) of its side."""
+    budget, ledger = budget or Budget(), ledger if ledger is not None else Ledger("cut")
+    edges = edges.select("src", "dst", "w")
+    exact = lambda df: stage(df.groupBy("copy").applyInArrow(lambda t: _cut(t), "copy int, value long, component long"), "cuts")
     if n <= target:
-        return labelled.where("copy = 0").select("copy", "src", "dst", "w").groupBy("copy").applyInArrow(lambda t: _cut(t), "copy int, value long, side array<long>")
-    forest = stage(label_forest(labelled), "label-forest")
-    thresholds = find_threshold_forest(forest, n, target) if search == "forest" else find_threshold_search(labelled, n, target, fanout)
-    small, components = contract(labelled, forest, thresholds)
-    cuts = small.groupBy("copy").applyInArrow(lambda t: _cut(t), "copy int, value long, side array<long>")
-    members = components.groupBy("copy", "component").agg(F.collect_list("id").alias("ids"))
-    each = cuts.select("copy", "value", F.explode("side").alias("component"))
-    each = each.join(members, ["copy", "component"], "left").select("copy", "value", F.explode(F.coalesce("ids", F.array("component"))).alias("id"))
-    return each.groupBy("copy", "value").agg(F.sort_array(F.collect_list("id")).alias("side"))
+        found = exact(copies_of(edges, 1))
+        return found.select("copy", "value").distinct(), found.select("copy", F.col("component").alias("id"))
+    labelled = label_copies(edges, copies, seed)
+    forest = label_forest(labelled, budget, ledger)
+    thresholds = find_threshold_forest(forest, n, target) if search == "forest" else find_threshold_search(labelled, n, target, fanout, budget, ledger)
+    thresholds = stage(thresholds, "thresholds")
+    under = forest.join(thresholds, "copy").where("label <= threshold").select("copy", "src", "dst")
+    components = stage(merged_vertices(under, budget), "renamed")
+    small = contract(copies_of(edges, copies), components, parts)
+    found = exact(small)
+    ledger.add(0, "contract", rounds=4, parts=parts or 0)
+    sides = found.join(components, ["copy", "component"], "left").select("copy", F.coalesce("id", "component").alias("id"))
+    unstage(forest, thresholds)
+    return found.select("copy", "value").distinct(), sides
 
 
-def minimum_cut(edges: DataFrame, vertices: DataFrame | None = None, params: CutParams | None = None, eps: float = 0.5, seed: int = 0, copies: int | None = None, target: int | None = None, search: str = "forest") -> DataFrame:
-    """One row (copy, value, side) of the best copy; a graph in several parts has value 0.
+def minimum_cut(edges: DataFrame, vertices: DataFrame | None = None, params: CutParams | None = None, eps: float = 0.5, seed: int = 0, copies: int | None = None, target: int | None = None, search: str = "forest", budget: Budget | None = None, ledger: Ledger | None = None) -> DataFrame:
+    """(copy, value, id): the best copy's cut, a row for each vertex of one side; a graph in several parts has value 0.
 
     ``params`` gives the exponents of copies and contracted size; ``copies`` and
-    ``target`` override them.
+    ``target`` override them. ``search`` is ``forest`` (labels of the forest) or
+    ``levels`` (candidate thresholds counted level by level). No edges and at most
+    one vertex give no rows.
     """
     from edgesieve.operators.forest import connected_components
 
-    found = stage(connected_components(edges, vertices), "components")
-    n = found.count()
-    parts = found.groupBy("component").agg(F.count(F.lit(1)).alias("n"), F.sort_array(F.collect_list("id")).alias("side")).orderBy("n", "component")
-    if parts.limit(2).count() > 1:
-        return parts.limit(1).select(F.lit(0).alias("copy"), F.lit(0).cast("long").alias("value"), "side")
-    sizes = (params or CutParams.from_eps(density(n, edges.count()), eps)).resolve(max(n, 2))
-    cuts = cut_copies(edges, n, copies or sizes["copies"], target or sizes["target"], seed, search, sizes["candidates"])
-    best = cuts.agg(F.min_by(F.struct("copy", "value", "side"), F.struct("value", F.size("side"), "copy")).alias("b"))
-    return best.select("b.*")
+    budget = budget or Budget()
+    edges = stage(edges.select("src", "dst", "w"), "cut-edges")
+    found = stage(connected_components(edges, vertices, budget), "components")
+    row = found.agg(F.count(F.lit(1)).alias("n"), F.count_distinct("component").alias("parts")).first()
+    n = row["n"]
+    if row["parts"] > 1:
+        least = found.groupBy("component").agg(F.count(F.lit(1)).alias("n")).orderBy("n", "component").limit(1)
+        return found.join(F.broadcast(least), "component").select(F.lit(0).alias("copy"), F.lit(0).cast("long").alias("value"), "id")
+    m = edges.count()
+    sizes = (params or CutParams.from_eps(density(n, m), eps)).resolve(max(n, 2))
+    copies = copies or sizes["copies"]
+    # as many renaming parts as the exponents give, as far as each has rows enough
+    parts = max(1, min(sizes["parts"] * copies, math.ceil(m * copies / 200_000)))
+    values, sides = cut_copies(edges, n, copies, target or sizes["target"], seed, search, sizes["candidates"], budget, parts, ledger)
+    best = values.agg(F.min_by(F.struct("copy", "value"), F.struct("value", "copy")).alias("b")).select("b.*")
+    return sides.join(F.broadcast(best), "copy").select("copy", "value", "id")

@@ -7,7 +7,7 @@ import math
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from edgesieve.budget import Budget, plan, predict
+from edgesieve.budget import Budget, plan
 from edgesieve.functions import udfs
 from edgesieve.hashing import RANK_LIMIT, edge_rank, rank_sql, universal_sql
 from edgesieve.operators import baselines, certify, covers, forest, matching, metrics, mincut, weighted
@@ -21,10 +21,7 @@ TINY = Budget(eta=20_000)
 
 
 def _edges(name: str, spark: SparkSession, d: str) -> DataFrame:
-    base, _, low = name.partition("@")
-    if base.startswith("vector_pairs_"):
-        return graphs.vector_pairs(spark, d, int(base.rpartition("_")[2]))
-    return graphs.nation_trade(spark, d, int(low)) if low else getattr(graphs, base)(spark, d)
+    return getattr(graphs, name)(spark, d)
 
 
 def _kept(name: str, spark: SparkSession, d: str) -> DataFrame:
@@ -39,14 +36,34 @@ def _on(name: str, method):
 def _contractions(edges: DataFrame) -> DataFrame:
     """As many contractions as find a minimum cut of n vertices with probability 1 - 1/n at least."""
     n = matching.ends_of(edges).distinct().count()
-    return baselines.repeated_contraction(edges, n, max(1, math.ceil(n * (n - 1) / 2 * math.log(max(n, 2))))).select("copy", "value")
+    trials = baselines.repeated_contraction(edges, n, max(1, math.ceil(n * (n - 1) / 2 * math.log(max(n, 2)))))
+    return trials.agg(F.min("value").alias("value"))
+
+
+def _value(cut: DataFrame) -> DataFrame:
+    return cut.select("value").distinct()
+
+
+def _thresholds(edges: DataFrame, copies: int = 3, target: int = 6) -> DataFrame:
+    """(copy, threshold) where the label of an edge is its rank under the copy's seed, as SQL can reproduce it."""
+    n = matching.ends_of(edges).distinct().count()
+    label = F.lit(0).cast("long")
+    for c in range(copies):
+        label = F.when(F.col("copy") == c, edge_rank(c)).otherwise(label)
+    forests = mincut.label_forest(mincut.copies_of(edges, copies).withColumn("label", label))
+    return mincut.find_threshold_forest(forests, n, target)
+
+
+def _thresholds_sql(name: str, copies: int = 3, target: int = 6) -> str:
+    tree = lambda c: sql.prim_of(f"SELECT src, dst, {rank_sql('src', 'dst', c)} AS w FROM ({sql.edges(name)})")
+    return " UNION ALL ".join(f"(SELECT {c} AS copy, w AS threshold FROM (SELECT w, row_number() OVER (ORDER BY w) AS k, count(*) OVER () + 1 AS n FROM ({tree(c)})) WHERE k = n - {target})" for c in range(copies))
 
 
 CORE = ("src", "dst", "w")
 _METHODS = {
     "mst_supplier_coorder": ("supplier_coorder", lambda e: forest.minimum_spanning_forest(e, Budget(eta=2_000)).select(*CORE), lambda n: sql.prim(n)),
     "mst_vector_pairs": ("vector_pairs", lambda e: forest.minimum_spanning_forest(e, Budget(eta=4_000)).select(*CORE), lambda n: sql.prim(n)),
-    "max_spanning_supplier_coorder": ("supplier_coorder", lambda e: forest.minimum_spanning_forest(e, Budget(eta=2_000), order="max").select(*CORE), None),
+    "max_spanning_supplier_coorder": ("supplier_coorder", lambda e: forest.minimum_spanning_forest(e, Budget(eta=2_000), order="max").select(*CORE), lambda n: sql.prim(n, -1)),
     "mst_two_level": ("supplier_coorder", lambda e: forest.minimum_spanning_forest(e, Budget(eta=2_000), max_passes=1).select(*CORE), lambda n: sql.prim(n)),
     "baseline_sequential_forest": ("supplier_coorder", lambda e: baselines.sequential_forest(e).select(*CORE), lambda n: sql.prim(n)),
     "baseline_boruvka_forest": ("supplier_coorder", lambda e: baselines.boruvka_forest(e).select(*CORE), lambda n: sql.prim(n)),
@@ -65,22 +82,28 @@ _METHODS = {
     "baseline_stream_matching": ("part_supplier", lambda e: baselines.stream_matching(e).select(*CORE), sql.greedy),
     "baseline_local_minimum_matching": ("part_supplier", lambda e: baselines.local_minimum_matching(matching.ranked(e)).select(*CORE), sql.greedy),
     "vertex_cover_part_copurchase": ("part_copurchase", lambda e: covers.vertex_cover(e, TINY), lambda n: f"SELECT unnest([src, dst]) AS id FROM ({sql.greedy(n)})"),
-    "weighted_matching_classes": ("customer_supplier", lambda e: weighted.class_matchings(e, Budget(eta=10_000)).groupBy("wclass").agg(F.count(F.lit(1)).alias("pairs")), None),
+    "weighted_matching_classes": ("customer_supplier", lambda e: weighted.class_matchings(e, Budget(eta=5_000)).groupBy("wclass").agg(F.count(F.lit(1)).alias("pairs"), F.sum("w").alias("weight")), lambda n: f"SELECT CAST(g AS INT) AS wclass, count(*) AS pairs, CAST(sum(w) AS BIGINT) AS weight FROM ({sql.greedy_by(sql.classed(n), 'c')}) GROUP BY g"),
+    "weighted_matching_customer_supplier": ("customer_supplier", lambda e: weighted.weighted_matching(e, Budget(eta=5_000)).select(*CORE), sql.weighted),
+    "weighted_matching_part_supplier": ("part_supplier", lambda e: weighted.weighted_matching(e).select(*CORE), sql.weighted),
     "baseline_heaviest_first": ("customer_supplier", lambda e: baselines.heaviest_first(e).select(*CORE), lambda n: sql.greedy(n, "row_number() OVER (ORDER BY w DESC, src, dst)")),
     "baseline_min_degree_cut": ("supplier_coorder", baselines.min_degree_cut, lambda n: f"SELECT d AS value, id FROM (SELECT id, CAST(sum(w) AS BIGINT) AS d FROM (SELECT src AS id, w FROM ({sql.edges(n)}) UNION ALL SELECT dst, w FROM ({sql.edges(n)})) GROUP BY id) ORDER BY d, id LIMIT 1"),
-    "mincut_nation15": ("nation_trade@15", lambda e: mincut.minimum_cut(e, copies=24, target=6).select("value"), lambda n: sql.CUT_15),
-    "mincut_nation_trade": ("nation_trade", lambda e: mincut.minimum_cut(e).select("value"), None),
-    "mincut_search": ("nation_trade", lambda e: mincut.minimum_cut(e, search="levels").select("value"), None),
-    "mincut_supplier_coorder": ("supplier_coorder", lambda e: mincut.minimum_cut(e).select("value"), lambda n: f"SELECT min(d) AS value FROM (SELECT id, CAST(sum(w) AS BIGINT) AS d FROM (SELECT src AS id, w FROM ({sql.edges(n)}) UNION ALL SELECT dst, w FROM ({sql.edges(n)})) GROUP BY id)"),
-    "baseline_repeated_contraction": ("nation_trade", _contractions, None),
-    "baseline_partitioned_matching": ("part_supplier", lambda e: certify.matching(e, baselines.partitioned_matching(e, 8)).select("used_twice"), lambda n: "SELECT CAST(0 AS BIGINT) AS used_twice"),
-    "baseline_sampled_matching": ("part_supplier", lambda e: certify.matching(e, baselines.sampled_matching(e, 0.05)).select("used_twice"), lambda n: "SELECT CAST(0 AS BIGINT) AS used_twice"),
-    "baseline_stream_weight_classes": ("customer_supplier", lambda e: certify.matching(e, baselines.stream_weight_classes(e)), lambda n: "SELECT CAST(0 AS BIGINT) AS used_twice, CAST(0 AS BIGINT) AS free_edges, CAST(0 AS BIGINT) AS foreign_edges"),
-    "certificate_matching": ("part_copurchase", lambda e: certify.matching(e, stage(matching.maximal_matching(e, TINY, mode="resample"), "found")), lambda n: "SELECT CAST(0 AS BIGINT) AS used_twice, CAST(0 AS BIGINT) AS free_edges, CAST(0 AS BIGINT) AS foreign_edges"),
-    "certificate_weighted_matching": ("customer_supplier", lambda e: certify.matching(e, weighted.weighted_matching(e, Budget(eta=10_000))).select("used_twice", "foreign_edges"), lambda n: "SELECT CAST(0 AS BIGINT) AS used_twice, CAST(0 AS BIGINT) AS foreign_edges"),
-    "certificate_vertex_cover": ("part_copurchase", lambda e: certify.vertex_cover(e, covers.vertex_cover(e, TINY)), lambda n: "SELECT CAST(0 AS BIGINT) AS untouched_edges"),
-    "certificate_edge_cover": ("customer_supplier", lambda e: certify.edge_cover(e, covers.edge_cover(e, TINY)), lambda n: "SELECT CAST(0 AS BIGINT) AS uncovered_vertices"),
-    "certificate_forest": ("supplier_coorder", lambda e: certify.forest(e, stage(forest.minimum_spanning_forest(e, Budget(eta=2_000)).select(*CORE), "found")), lambda n: "SELECT CAST(0 AS BIGINT) AS cycle_edges, CAST(0 AS BIGINT) AS split_vertices"),
+    "mincut_nation_trade": ("nation_trade", lambda e: _value(mincut.minimum_cut(e, budget=Budget(eta=100))), sql.exact_cut),
+    "mincut_search": ("nation_trade", lambda e: _value(mincut.minimum_cut(e, search="levels", budget=Budget(eta=100))), sql.exact_cut),
+    "mincut_supplier_coorder": ("supplier_coorder", lambda e: _value(mincut.minimum_cut(e, budget=Budget(eta=2_000))), sql.exact_cut),
+    "certificate_cut": ("nation_trade", lambda e: certify.cut_value(e, stage(mincut.minimum_cut(e), "cut").select("id")), sql.exact_cut),
+    "baseline_exact_cut": ("nation_trade", lambda e: _value(baselines.exact_cut(e)), sql.exact_cut),
+    "baseline_repeated_contraction": ("nation_trade", _contractions, sql.exact_cut),
+    "threshold_forest_nation": ("nation_trade", _thresholds, _thresholds_sql),
+    "baseline_partitioned_matching": ("part_supplier", lambda e: baselines.partitioned_matching(e, 8).select(*CORE), lambda n: sql.partitioned(n, 8)),
+    "baseline_sampled_matching": ("part_supplier", lambda e: baselines.sampled_matching(e, 0.05).select(*CORE), lambda n: sql.sampled(n, 0.05)),
+    "baseline_stream_weight_classes": ("customer_supplier", lambda e: baselines.stream_weight_classes(e).select(*CORE), lambda n: sql.greedy_of(sql.classed(n), sql.BY_CLASS)),
+    "baseline_exact_cover_sizes": ("part_supplier", baselines.exact_cover_sizes, None),
+    "certificate_matching": ("part_copurchase", lambda e: certify.matching(e, stage(matching.maximal_matching(e, TINY), "found")), lambda n: sql.matching_certificate(n, sql.greedy(n))),
+    "certificate_resampled_matching": ("part_copurchase", lambda e: certify.matching(e, stage(matching.maximal_matching(e, TINY, mode="resample"), "found")), lambda n: sql.matching_certificate(n, sql.greedy(n))),
+    "certificate_weighted_matching": ("customer_supplier", lambda e: certify.matching(e, stage(weighted.weighted_matching(e, Budget(eta=10_000)), "found")), lambda n: sql.matching_certificate(n, sql.weighted(n))),
+    "certificate_vertex_cover": ("part_copurchase", lambda e: certify.vertex_cover(e, stage(covers.vertex_cover(e, TINY), "found")), sql.vertex_cover_certificate),
+    "certificate_edge_cover": ("customer_supplier", lambda e: certify.edge_cover(e, stage(covers.edge_cover(e, TINY), "found")), lambda n: sql.edge_cover_certificate(n, _edge_cover_sql())),
+    "certificate_forest": ("supplier_coorder", lambda e: certify.forest(e, stage(forest.minimum_spanning_forest(e, Budget(eta=2_000)).select(*CORE), "found")), sql.forest_certificate),
     "drop_conflicts_once": ("part_supplier", lambda e: matching.drop_conflicts(e, e.where("src = 5").select(F.col("dst").alias("id"))), lambda n: f"SELECT * FROM ({sql.edges(n)}) WHERE dst NOT IN (SELECT dst FROM ({sql.edges(n)}) WHERE src = 5) AND src NOT IN (SELECT dst FROM ({sql.edges(n)}) WHERE src = 5)"),
     "filter_rank_prefix": ("part_supplier", lambda e: e.withColumn("rank", edge_rank(0)).where(F.col("rank") <= RANK_LIMIT // 100), lambda n: f"SELECT * FROM (SELECT src, dst, w, {rank_sql('src', 'dst', 0)} AS rank FROM ({sql.edges(n)})) WHERE rank <= {RANK_LIMIT // 100}"),
     "degree_volume": ("part_copurchase", metrics.degree_volume, lambda n: f"SELECT CAST(floor(log2(degree + 0.5)) AS INT) AS bucket, count(*) AS vertices, CAST(sum(degree) AS BIGINT) AS volume FROM (SELECT id, count(*) AS degree FROM (SELECT src AS id FROM ({sql.edges(n)}) UNION ALL SELECT dst FROM ({sql.edges(n)})) GROUP BY id) GROUP BY 1"),
@@ -104,13 +127,6 @@ free AS (SELECT *, row_number() OVER (PARTITION BY id ORDER BY r, src, dst) AS k
 SELECT src, dst, 'matched' AS origin FROM m UNION ALL SELECT src, dst, 'patched' FROM free WHERE k = 1"""
 
 
-def _near_copies(spark: SparkSession, d: str) -> DataFrame:
-    """Components of documents whose sets of five-word shingles have a similarity of 0.8 or more."""
-    from edgesieve.llm import partenum  # the subpackage is optional
-
-    return partenum.components_of(read_table(spark, d, "documents")).where("doc_id IS NOT NULL").select(F.col("doc_id").alias("id"), F.col("component_id").alias("component")).distinct()
-
-
 def _densification(spark: SparkSession, d: str) -> DataFrame:
     o = read_table(spark, d, "orders").select("o_orderkey", "o_custkey", F.col("o_orderdate").alias("ts"))
     rows = read_table(spark, d, "lineitem").select("l_orderkey", "l_suppkey").join(o, F.col("l_orderkey") == F.col("o_orderkey"))
@@ -163,29 +179,24 @@ def _udtf_forest(spark: SparkSession, d: str) -> DataFrame:
 
 def _contract_nation(spark: SparkSession, d: str) -> DataFrame:
     """Nations of one region become one vertex; parallel trade adds up."""
-    nation = read_table(spark, d, "nation").select("n_nationkey", "n_regionkey")
-    edges = _edges("nation_trade", spark, d)
-    for end in ("src", "dst"):
-        edges = edges.join(F.broadcast(nation.toDF("k", "to")), F.col(end) == F.col("k")).withColumn(end, F.col("to").cast("long")).drop("k", "to")
-    return edges.where("src <> dst").groupBy(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).agg(F.sum("w").alias("w"))
+    regions = read_table(spark, d, "nation").select(F.lit(0).alias("copy"), F.col("n_nationkey").cast("long").alias("id"), F.col("n_regionkey").cast("long").alias("component"))
+    return mincut.contract(mincut.copies_of(_edges("nation_trade", spark, d), 1), regions, parts=4).select(*CORE)
 
 
 def _approx(spark: SparkSession, d: str) -> DataFrame:
     return read_table(spark, d, "lineitem").agg(F.approx_count_distinct("l_partkey").alias("parts"), F.percentile_approx("l_quantity", 0.5).alias("median"), F.hll_sketch_estimate(F.hll_sketch_agg("l_suppkey")).alias("suppliers"))
 
 
-def _plan(spark: SparkSession, d: str) -> DataFrame:
-    return plan(spark, 2_000, 115_729, 20_000).select("problem", "passes", "rounds", "parts")
+#: Vertices, edges and budget of the plan shown: about those of parts bought together at scale factor 0.01.
+PLANNED = (2_000, 115_729, 100_000)
 
 
-def _plan_sql() -> str:
-    rows = [predict(p, 2_000, 115_729, 20_000) for p in ("forest", "components", "matching", "vertex_cover", "weighted_matching", "edge_cover")]
-    return "SELECT * FROM (VALUES " + ", ".join(f"('{r['problem']}', {r['passes']}, {r['rounds']}, {r['parts']})" for r in rows) + ") t(problem, passes, rounds, parts)"
+def _plan(spark: SparkSession, d: str) -> DataFrame:
+    return plan(spark, *PLANNED)
 
 
 _SINGLE = {
     "edge_cover_customer_supplier": (_edge_cover, _edge_cover_sql()),
-    "components_near_copy": (_near_copies, None),
     "densification_snapshots": (_densification, _DENSIFY),
     "densification_fit": (lambda spark, d: metrics.densification_fit(_densification(spark, d)), f"SELECT round(regr_slope(ln(m), ln(n)), 6) AS exponent, count(*) AS periods FROM ({_DENSIFY}) WHERE n > 1 AND m > 0"),
     "stream_edges_tumbling": (_tumbling(None), _TUMBLING),
@@ -196,7 +207,7 @@ _SINGLE = {
     "udtf_partition_forest": (_udtf_forest, sql.prim("supplier_coorder")),
     "contract_nation_trade": (_contract_nation, f"SELECT least(a.n_regionkey, b.n_regionkey)::BIGINT AS src, greatest(a.n_regionkey, b.n_regionkey)::BIGINT AS dst, CAST(sum(w) AS BIGINT) AS w FROM ({sql.edges('nation_trade')}) e JOIN nation a ON e.src = a.n_nationkey JOIN nation b ON e.dst = b.n_nationkey WHERE a.n_regionkey <> b.n_regionkey GROUP BY 1, 2"),
     "approx_endpoints": (_approx, None),
-    "plan_methods": (_plan, _plan_sql()),
+    "plan_methods": (_plan, sql.plan(*PLANNED)),
 }
 GRAPH_KEYS = ("part_supplier", "customer_supplier", "customer_part", "part_copurchase", "supplier_coorder", "nation_trade", "user_cooccurrence", "page_links", "turn_chain", "region_nation", "vector_pairs")
 

@@ -51,15 +51,14 @@ def supplier_coorder(spark: SparkSession, d: str) -> DataFrame:
     return canonical_edges(pairs.select((F.col("a.l_suppkey") * 4 + 2).alias("src"), (F.col("b.l_suppkey") * 4 + 2).alias("dst"), w.alias("w")), "sum", w="w")
 
 
-def nation_trade(spark: SparkSession, d: str, below: int | None = None) -> DataFrame:
+def nation_trade(spark: SparkSession, d: str) -> DataFrame:
     orders = read_table(spark, d, "orders").select("o_orderkey", "o_custkey")
     customer = read_table(spark, d, "customer").select("c_custkey", "c_nationkey")
     supplier = read_table(spark, d, "supplier").select("s_suppkey", "s_nationkey")
     rows = _lines(spark, d, "l_orderkey", "l_suppkey", "l_quantity").join(orders, F.col("l_orderkey") == F.col("o_orderkey"))
     rows = rows.join(customer, F.col("o_custkey") == F.col("c_custkey")).join(supplier, F.col("l_suppkey") == F.col("s_suppkey"))
     rows = rows.select(F.col("c_nationkey").cast("long").alias("src"), F.col("s_nationkey").cast("long").alias("dst"), F.round("l_quantity").cast("long").alias("w"))
-    edges = canonical_edges(rows, "sum", w="w")
-    return edges if below is None else edges.where(f"src < {below} AND dst < {below}")
+    return canonical_edges(rows, "sum", w="w")
 
 
 def user_cooccurrence(spark: SparkSession, d: str, minutes: int = 10) -> DataFrame:
@@ -72,10 +71,9 @@ def user_cooccurrence(spark: SparkSession, d: str, minutes: int = 10) -> DataFra
     return canonical_edges(near.select(F.col("a.user_id").alias("src"), F.col("b.user_id").alias("dst")), "sum")
 
 
-def vector_pairs(spark: SparkSession, d: str, below: int | None = None) -> DataFrame:
+def vector_pairs(spark: SparkSession, d: str) -> DataFrame:
     """All pairs of vectors by squared distance of coordinates times 10,000 (a small table by design)."""
     v = read_table(spark, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: F.round(x.cast("double") * 10_000).cast("long")).alias("q"))
-    v = v if below is None else v.where(F.col("vec_id") < below)
     pairs = v.alias("a").join(v.alias("b"), F.expr("a.vec_id < b.vec_id"))
     w = F.aggregate(F.zip_with("a.q", "b.q", lambda x, y: (x - y) * (x - y)), F.lit(0).cast("long"), lambda s, x: s + x)
     return pairs.select(F.col("a.vec_id").alias("src"), F.col("b.vec_id").alias("dst"), w.alias("w"))

@@ -101,7 +101,7 @@ def test_matching_is_greedy_in_rank_order(dense, eta):
 
 def test_resampled_matching_is_maximal(dense):
     found = stage(matching.maximal_matching(dense, Budget(eta=200), mode="resample"), "found")
-    assert tuple(certify.matching(dense, found).first()) == (0, 0, 0)
+    assert tuple(certify.matching(dense, found).first())[2:] == (0, 0, 0)
 
 
 def test_a_sample_over_the_budget_fails_or_is_split(dense):
@@ -113,7 +113,7 @@ def test_a_sample_over_the_budget_fails_or_is_split(dense):
         matching.maximal_matching(dense, Budget(eta=1, max_passes=1), mode="resample", seed=many, on_overflow="fail")
     ledger = Ledger()
     split = stage(matching.maximal_matching(dense, Budget(eta=1, max_passes=1), mode="resample", seed=many, on_overflow="split", ledger=ledger), "split")
-    assert ledger.rows[0].failed and tuple(certify.matching(dense, split).first()) == (0, 0, 0)
+    assert ledger.rows[0].failed and tuple(certify.matching(dense, split).first())[2:] == (0, 0, 0)
 
 
 def test_cover_ratios(spark):
@@ -123,10 +123,10 @@ def test_cover_ratios(spark):
     pairs = matching.maximal_matching(edges, Budget(eta=50)).count()
     assert pairs * 2 >= best >= pairs
     cover = covers.vertex_cover(edges, Budget(eta=50))
-    assert certify.vertex_cover(edges, cover).first()[0] == 0 and cover.count() <= 2 * best
+    assert certify.vertex_cover(edges, cover).first()["untouched_edges"] == 0 and cover.count() <= 2 * best
     named = len({x for r in rows for x in r[:2]})
     chosen = covers.edge_cover(edges, Budget(eta=50))
-    assert certify.edge_cover(edges, chosen).first()[0] == 0
+    assert certify.edge_cover(edges, chosen).first()["uncovered_vertices"] == 0
     assert chosen.count() == named - pairs and 2 * chosen.count() <= 3 * (named - best)
 
 
@@ -155,23 +155,38 @@ def test_minimum_cuts(spark):
 
     src, dst, w = (np.array(c) for c in zip(*rows, strict=True))
     exact = exact_min_cut(src, dst, w)[0]
-    best = mincut.minimum_cut(planted, copies=30, target=16).first()
-    assert best["value"] == exact <= 4
-    side = spark.createDataFrame([(i,) for i in best["side"]], "id long")
-    assert certify.cut_value(planted, side).first()[0] == exact
+    best = stage(mincut.minimum_cut(planted, copies=30, target=16), "best")
+    assert {r["value"] for r in best.collect()} == {exact} and exact <= 4
+    assert certify.cut_value(planted, best.select("id")).first()[0] == exact
+    assert certify.cut_value(planted, baselines.exact_cut(planted).select("id")).first()[0] == exact
     assert mincut.minimum_cut(graphs.cycle(spark, 12), copies=4, target=4).first()["value"] == 2
     two = graphs.path(spark, 3).unionByName(graphs.path(spark, 3).selectExpr("src + 10 AS src", "dst + 10 AS dst", "w"))
-    assert mincut.minimum_cut(two).first()["value"] == 0
+    apart = mincut.minimum_cut(two).collect()
+    assert {r["value"] for r in apart} == {0} and len(apart) == 3
+
+
+@pytest.mark.parametrize(("eta", "search"), [(200, "forest"), (70, "levels"), (30, "forest"), (30, "levels")])
+def test_cuts_within_a_budget(spark, eta, search):
+    planted = stage(graphs.planted_cut(spark, 60, 4), "planted")
+    exact = baselines.exact_cut(planted).first()["value"]
+    ledger = Ledger()
+    best = mincut.minimum_cut(planted, copies=30, target=16, search=search, budget=Budget(eta=eta), ledger=ledger)
+    assert best.first()["value"] == exact
+    parts = [r for r in ledger.rows if r.step == "label forests"]
+    assert parts and all(r.max_part_edges <= eta for r in parts)
 
 
 def test_threshold_search_meets_the_forest(spark):
     edges = stage(graphs.planted_cut(spark, 40, 3), "planted")
     labelled = stage(mincut.label_copies(edges, 3, 7), "labelled")
-    tree = stage(mincut.label_forest(labelled), "tree")
+    tree = mincut.label_forest(labelled)
+    ledger = Ledger()
     exact = {r["copy"]: r["threshold"] for r in mincut.find_threshold_forest(tree, 40, 10).collect()}
-    found = {r["copy"]: r["threshold"] for r in mincut.find_threshold_search(labelled, 40, 10).collect()}
+    found = {r["copy"]: r["threshold"] for r in mincut.find_threshold_search(labelled, 40, 10, ledger=ledger).collect()}
+    late = {r["copy"]: r["threshold"] for r in mincut.find_threshold_search(labelled, 40, 10, most_levels=1).collect()}
+    assert set(late) == set(found) == set(exact) and sum(r.step == "search level" for r in ledger.rows) <= 12
     for copy, t in found.items():
-        assert tree.where(f"copy = {copy}").where(F.col("label") <= t).count() == tree.where(f"copy = {copy}").where(F.col("label") <= exact[copy]).count() == 30
+        assert tree.where(f"copy = {copy}").where(F.col("label") <= t).count() == tree.where(f"copy = {copy}").where(F.col("label") <= exact[copy]).count() == tree.where(f"copy = {copy}").where(F.col("label") <= late[copy]).count() == 30
 
 
 def test_predictions():
@@ -203,18 +218,84 @@ def test_nation_cuts_are_those_of_the_whole_graph(spark):
     assert min(r["value"] for r in named["baseline_repeated_contraction"](spark, d).collect()) == exact
 
 
-def test_large_groups_of_copies_are_one_component(spark, tmp_path):
-    texts = [" ".join(f"a{i}" for i in range(30))] * 60 + ["six words that are the same"] * 2 + [" ".join(f"b{k}x{i}" for i in range(20)) for k in range(5)]
-    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
-    got = {r["id"]: r["component"] for r in queries.queries()["components_near_copy"](spark, str(tmp_path)).collect()}
-    assert got == {i: texts.index(t) for i, t in enumerate(texts)}
-
-
 def test_copies_of_the_supplier_cut_follow_its_size(spark, monkeypatch):
     d, seen, cut = "/root/testdata/sf0.01", [], mincut.cut_copies
     monkeypatch.setattr(mincut, "cut_copies", lambda edges, n, copies, target, *rest: seen.append((n, copies)) or cut(edges, n, copies, target, *rest))
-    value = queries.queries()["mincut_supplier_coorder"](spark, d).first()["value"]
+    value = mincut.minimum_cut(graphs.supplier_coorder(spark, d)).first()["value"]
     edges = graphs.supplier_coorder(spark, d)
     own = CutParams.from_eps(density(seen[0][0], edges.count()), 0.5).resolve(seen[0][0])
     assert seen[0][1] == own["copies"] > 16 and own["success"] > 0.9
     assert value == exact_min_cut(*(np.array(x) for x in zip(*edges.select("src", "dst", "w").collect(), strict=True)))[0]
+
+
+def test_exact_optima(spark):
+    draw = random.Random(9)
+    for k in range(12):
+        rows = [(u, 20 + v, draw.randint(1, 90)) if draw.random() < 0.5 else (20 + v, u, draw.randint(1, 90)) for u in range(6) for v in range(5 + k % 4) if draw.random() < 0.5]
+        turned = baselines.two_sides(rows)
+        assert not {r[0] for r in turned} & {r[1] for r in turned}
+        assert baselines.exact_assignment_weight(turned) == baselines.exact_matching_weight(rows)
+        assert baselines.exact_matching_size([r[:2] for r in turned]) == baselines.exact_matching_weight([(u, v, 1) for u, v, _ in rows])
+    with pytest.raises(ValueError):
+        baselines.two_sides([(1, 2, 1), (2, 3, 1), (1, 3, 1)])
+    edges = spark.createDataFrame([(1, 10, 1), (2, 10, 1), (2, 11, 1), (3, 11, 1)], EDGES)
+    assert tuple(baselines.exact_cover_sizes(edges).first()) == (5, 2, 2, 3)
+    assert baselines.exact_matching(edges) == 2 and baselines.exact_matching(edges, "any") == 2 and baselines.exact_matching(edges, "assignment") == 2
+
+
+def test_rounds_of_joins_say_when_they_are_not_done(spark):
+    path = graphs.path(spark, 30)
+    with pytest.raises(baselines.NotSettled):
+        baselines.label_propagation(path, spark.range(30), most_rounds=3)
+    with pytest.raises(baselines.NotSettled):
+        baselines.boruvka_forest(path, most_rounds=1)
+    with pytest.raises(baselines.NotSettled):
+        baselines.local_minimum_matching(path.withColumn("rank", F.col("src")), most_rounds=2)
+
+
+def test_heavy_parts_are_dealt_again(spark):
+    from edgesieve.loop import deal
+
+    edges = graphs.path(spark, 1001).select("src", "dst")
+    dealt, facts = deal(edges, F.when(F.col("src") < 900, 0).otherwise(F.col("src") % 4), 4, 300, F.xxhash64("src"))
+    assert facts["max_part_edges"] <= 300 and facts["parts"] >= 6 and dealt.count() == 1000
+
+
+def test_weighted_classes_over_the_budget_have_the_same_answer(dense):
+    want = sorted(tuple(r) for r in weighted.weighted_matching(dense).select("src", "dst", "w").collect())
+    ledger = Ledger()
+    got = sorted(tuple(r) for r in weighted.weighted_matching(dense, Budget(eta=5, max_passes=1), ledger=ledger).select("src", "dst", "w").collect())
+    assert got == want and ledger.rows[-1].max_part_edges > 5
+    with pytest.raises(matching.SampleOverflow):
+        weighted.class_matchings(dense, Budget(eta=5, max_passes=0), on_overflow="fail")
+    assert weighted.normalise(dense)[0].agg(F.min("relative")).first()[0] == 1
+
+
+def test_streams_of_edges_take_the_greedy_matching(spark):
+    rows = [(u, v, 1) for u in range(40) for v in range(u + 1, 40) if (u * v) % 3]
+    far = [(u + (1 << 40), v - (1 << 50) if v % 2 else v, 1) for u, v, _ in rows]
+    for edges in (rows, far):
+        frame = spark.createDataFrame(edges, EDGES).coalesce(1)
+        used, want = set(), []
+        for u, v, _ in edges:
+            if u not in used and v not in used:
+                used |= {u, v}
+                want.append((u, v))
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+        try:
+            got = [tuple(r) for r in baselines.stream_matching(frame, order="arrival").select("src", "dst").collect()]
+        finally:
+            spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+        assert sorted(got) == sorted(want)
+
+
+def test_a_share_that_balances_both_inputs(dense):
+    ledger = Ledger()
+    found = stage(matching.three_phase_matching(dense, "auto", ledger=ledger), "found")
+    assert tuple(certify.matching(dense, found).first())[2:] == (0, 0, 0)
+    assert ledger.largest_task < dense.count() / 2
+
+
+def test_vertices_kept_by_a_predicate(spark):
+    flags = spark.createDataFrame([(0, True), (1, True), (2, False)], "id long, good boolean")
+    assert [tuple(r)[:2] for r in matching.keep_if_all_endpoints(graphs.path(spark, 5), flags, F.col("good")).collect()] == [(0, 1)]
