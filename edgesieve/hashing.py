@@ -35,6 +35,11 @@ def _half(src: str, dst: str, seed: int) -> str:
     return f"((({z} * {z}) % {PRIME} * {e} + {f} * ({z} % {PRIME})) % {PRIME})"
 
 
+def mixed_sql(value: str, buckets: int, seed: int = 0) -> str:
+    """A hash of an integer into ``buckets`` that is no straight line in it."""
+    return f"({_half(value, value, seed)} % {PRIME} % {buckets})"
+
+
 def rank_sql(src: str = "src", dst: str = "dst", seed: int = 0) -> str:
     """A number in [0, RANK_LIMIT) for an edge, from its ends alone."""
     return f"({_half(src, dst, seed * 2 + 1)} * {PRIME + 1} + {_half(src, dst, seed * 2 + 2)})"

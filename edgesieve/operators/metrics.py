@@ -37,3 +37,13 @@ def snapshots(timed: DataFrame, unit: str = "month") -> DataFrame:
 def densification_fit(snaps: DataFrame) -> DataFrame:
     """The exponent of m against n over snapshots."""
     return snaps.where("n > 1 AND m > 0").agg(F.round(F.regr_slope(F.log("m"), F.log("n")), 6).alias("exponent"), F.count(F.lit(1)).alias("periods"))
+
+
+def triangles(edges: DataFrame) -> DataFrame:
+    """The number of triangles: wedges stand at their end of smallest degree, so a hub makes few of them."""
+    degree = degrees(edges).select("id", "degree")
+    both = edges.join(degree.toDF("src", "ds"), "src").join(degree.toDF("dst", "dd"), "dst")
+    low = F.struct("ds", "src") < F.struct("dd", "dst")
+    turned = both.select(F.when(low, F.col("src")).otherwise(F.col("dst")).alias("a"), F.when(low, F.col("dst")).otherwise(F.col("src")).alias("b"))
+    wedge = turned.alias("x").join(turned.alias("y"), F.expr("x.a = y.a AND x.b < y.b")).select(F.col("x.b").alias("src"), F.col("y.b").alias("dst"))
+    return wedge.join(edges.select("src", "dst"), ["src", "dst"]).agg(F.count(F.lit(1)).alias("triangles"))

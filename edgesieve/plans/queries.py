@@ -82,6 +82,7 @@ _METHODS = {
     "baseline_stream_matching": ("part_supplier", lambda e: baselines.stream_matching(e).select(*CORE), sql.greedy),
     "baseline_local_minimum_matching": ("part_supplier", lambda e: baselines.local_minimum_matching(matching.ranked(e)).select(*CORE), sql.greedy),
     "vertex_cover_part_copurchase": ("part_copurchase", lambda e: covers.vertex_cover(e, TINY), lambda n: f"SELECT unnest([src, dst]) AS id FROM ({sql.greedy(n)})"),
+    "vertex_cover_document_benchmark": ("document_benchmark", lambda e: covers.vertex_cover(e, TINY), lambda n: f"SELECT unnest([src, dst]) AS id FROM ({sql.greedy(n)})"),
     "weighted_matching_classes": ("customer_supplier", lambda e: weighted.class_matchings(e, Budget(eta=5_000)).groupBy("wclass").agg(F.count(F.lit(1)).alias("pairs"), F.sum("w").alias("weight")), lambda n: f"SELECT CAST(g AS INT) AS wclass, count(*) AS pairs, CAST(sum(w) AS BIGINT) AS weight FROM ({sql.greedy_by(sql.classed(n), 'c')}) GROUP BY g"),
     "weighted_matching_customer_supplier": ("customer_supplier", lambda e: weighted.weighted_matching(e, Budget(eta=5_000)).select(*CORE), sql.weighted),
     "weighted_matching_part_supplier": ("part_supplier", lambda e: weighted.weighted_matching(e).select(*CORE), sql.weighted),
@@ -170,11 +171,28 @@ def _udf_weight_class(spark: SparkSession, d: str) -> DataFrame:
     return read_table(spark, d, "lineitem").groupBy(udfs.weight_class_udf(w).alias("wclass")).agg(F.count(F.lit(1)).alias("n"))
 
 
-def _udtf_forest(spark: SparkSession, d: str) -> DataFrame:
-    udfs.register(spark)
-    edges = _kept("supplier_coorder", spark, d).withColumn("part", (F.col("src") % 4))
-    union = stage(spark.sql("SELECT src, dst, w FROM partition_forest(TABLE({e}) PARTITION BY part)", e=edges), "parts")
-    return baselines.sequential_forest(union).select(*CORE)
+def _by_sql(graph: str, text: str):
+    """``text`` over the table functions; {e} is the graph with each edge's rank, weight class and part."""
+
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        udfs.register(spark)
+        edges = weighted.classed(_kept(graph, spark, d)).withColumn("part", F.col("src") % 4)
+        return spark.sql(text, e=edges)
+
+    return query
+
+
+_FOREST_SQL = "SELECT src, dst, w FROM partition_forest(TABLE(SELECT src, dst, w FROM partition_forest(TABLE(SELECT src, dst, w, part FROM {e}) PARTITION BY part)) WITH SINGLE PARTITION)"
+_MATCH_SQL = "SELECT src, dst FROM greedy_match(TABLE(SELECT src, dst, rank FROM {e}) WITH SINGLE PARTITION)"
+#: Classes are matched in parts by class, then from heavy to light in one task.
+_WEIGHTED_SQL = """
+WITH light AS (SELECT m.src, m.dst FROM greedy_match(TABLE(SELECT src, dst, rank, wclass FROM {e}) PARTITION BY wclass) m),
+held AS (SELECT src, dst, row_number() OVER (ORDER BY wclass DESC, rank, src, dst) AS rank FROM {e} LEFT SEMI JOIN light USING (src, dst))
+SELECT src, dst, w FROM {e} LEFT SEMI JOIN (SELECT src, dst FROM greedy_match(TABLE(SELECT src, dst, CAST(rank AS BIGINT) AS rank FROM held) WITH SINGLE PARTITION)) USING (src, dst)"""
+_COVER_SQL = f"""
+WITH m AS ({_MATCH_SQL}), ends AS (SELECT explode(array(src, dst)) AS id, src, dst, rank FROM {{e}}),
+free AS (SELECT id, min_by(struct(src, dst), struct(rank, src, dst)) AS e FROM ends LEFT ANTI JOIN (SELECT explode(array(src, dst)) AS id FROM m) USING (id) GROUP BY id)
+SELECT src, dst, 'matched' AS origin FROM m UNION ALL SELECT e.src, e.dst, 'patched' FROM free"""
 
 
 def _contract_nation(spark: SparkSession, d: str) -> DataFrame:
@@ -204,12 +222,21 @@ _SINGLE = {
     "stream_edges_session": (_sessions, _SESSIONS),
     "universal_hash_parts": (_universal_parts, f"SELECT CAST({universal_sql('p_partkey', 16, 3)} AS INT) AS part, count(*) AS n FROM part GROUP BY 1"),
     "udf_weight_class": (_udf_weight_class, "SELECT greatest(1, CAST(ceil(log2(greatest(round(l_quantity), 1)) - 1e-9) AS INT)) AS wclass, count(*) AS n FROM lineitem GROUP BY 1"),
-    "udtf_partition_forest": (_udtf_forest, sql.prim("supplier_coorder")),
+    "sql_forest": (_by_sql("supplier_coorder", _FOREST_SQL), sql.prim("supplier_coorder")),
+    "sql_components": (_by_sql("page_links", "SELECT id, component FROM partition_components(TABLE(SELECT src, dst FROM {e}) WITH SINGLE PARTITION)"), sql.components("page_links")),
+    "sql_matching": (_by_sql("part_supplier", _MATCH_SQL), f"SELECT src, dst FROM ({sql.greedy('part_supplier')})"),
+    "sql_vertex_cover": (_by_sql("part_supplier", f"SELECT explode(array(src, dst)) AS id FROM ({_MATCH_SQL})"), f"SELECT unnest([src, dst]) AS id FROM ({sql.greedy('part_supplier')})"),
+    "sql_edge_cover": (_by_sql("customer_supplier", _COVER_SQL), _edge_cover_sql()),
+    "sql_weighted_matching": (_by_sql("customer_supplier", _WEIGHTED_SQL), sql.weighted("customer_supplier")),
+    "sql_minimum_cut": (_by_sql("nation_trade", "SELECT DISTINCT value FROM exact_cut(TABLE(SELECT src, dst, w FROM {e}) WITH SINGLE PARTITION)"), sql.exact_cut("nation_trade")),
+    "udaf_matching_size": (lambda spark, d: matching.ranked(_edges("part_supplier", spark, d)).groupBy((F.col("src") % 3).alias("g")).agg(udfs.matching_size("src", "dst", "rank").alias("pairs")), f"SELECT g, count(*) AS pairs FROM ({sql.greedy_by(sql.edges('part_supplier'), 'src % 3')}) GROUP BY g"),
+    "gen_planted_cut": (lambda spark, d: graphs.planted_cut(spark, 400, 6), graphs.planted_cut_sql(400, 6)),
+    "mincut_planted": (lambda spark, d: _value(mincut.minimum_cut(stage(graphs.planted_cut(spark, 60, 4), "graph"), budget=Budget(eta=200))), sql.exact_cut_of(graphs.planted_cut_sql(60, 4))),
     "contract_nation_trade": (_contract_nation, f"SELECT least(a.n_regionkey, b.n_regionkey)::BIGINT AS src, greatest(a.n_regionkey, b.n_regionkey)::BIGINT AS dst, CAST(sum(w) AS BIGINT) AS w FROM ({sql.edges('nation_trade')}) e JOIN nation a ON e.src = a.n_nationkey JOIN nation b ON e.dst = b.n_nationkey WHERE a.n_regionkey <> b.n_regionkey GROUP BY 1, 2"),
     "approx_endpoints": (_approx, None),
     "plan_methods": (_plan, sql.plan(*PLANNED)),
 }
-GRAPH_KEYS = ("part_supplier", "customer_supplier", "customer_part", "part_copurchase", "supplier_coorder", "nation_trade", "user_cooccurrence", "page_links", "turn_chain", "region_nation", "vector_pairs")
+GRAPH_KEYS = ("part_supplier", "customer_supplier", "customer_part", "part_copurchase", "supplier_coorder", "nation_trade", "user_cooccurrence", "page_links", "turn_chain", "region_nation", "vector_pairs", "document_benchmark")
 
 
 def _graph(name: str):

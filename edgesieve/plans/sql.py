@@ -15,6 +15,7 @@ GRAPHS = {
     "turn_chain": "SELECT p.conv_id * 1000 + p.turn AS a, q.conv_id * 1000 + q.turn AS b, 1 AS x FROM conversations p JOIN conversations q ON p.conv_id = q.conv_id AND q.turn = p.turn + 1",
     "region_nation": "SELECT n_nationkey + 100 AS a, CAST(n_regionkey AS BIGINT) AS b, 1 AS x FROM nation",
     "page_links": "SELECT page_id * 2 AS a, CAST(('0x' || substr(md5(path), 1, 12)) AS BIGINT) * 2 + 1 AS b, 1 AS x FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"(/[^\"]*)\"', 1)) AS path FROM pages)",
+    "document_benchmark": "SELECT doc_id * 4 AS a, item_id * 4 + 1 AS b, 1 AS x FROM (SELECT DISTINCT doc_id, unnest(list_transform(range(1, len(ws) - 3), lambda i: list_slice(ws, i, i + 4))) AS g FROM (SELECT doc_id, list_filter(regexp_split_to_array(text, '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') AS ws FROM documents)) JOIN (SELECT DISTINCT item_id, unnest(list_transform(range(1, len(ws) - 3), lambda i: list_slice(ws, i, i + 4))) AS g FROM (SELECT item_id, list_filter(regexp_split_to_array(text, '[\\x20\\x09-\\x0D]+'), lambda x: x <> '') AS ws FROM benchmark)) USING (g)",
 }
 UNWEIGHTED = ("turn_chain", "region_nation")
 
@@ -116,6 +117,10 @@ def partitioned(name: str, parts: int) -> str:
 
 
 def exact_cut(name: str) -> str:
+    return exact_cut_of(edges(name))
+
+
+def exact_cut_of(graph: str) -> str:
     """The value of a minimum cut, by phases of maximum adjacency order: a row of the recursion for each vertex picked.
 
     ``a`` holds the capacities, ``weight`` what joins each vertex to those picked,
@@ -123,7 +128,7 @@ def exact_cut(name: str) -> str:
     phase is a cut of the phase and merges into the one before it.
     """
     return f"""
-WITH RECURSIVE e AS MATERIALIZED ({edges(name)}),
+WITH RECURSIVE e AS MATERIALIZED ({graph}),
 v AS MATERIALIZED (SELECT id, row_number() OVER (ORDER BY id) AS i FROM (SELECT src AS id FROM e UNION SELECT dst FROM e)),
 arcs AS (SELECT x.i AS i, y.i AS j, w FROM e JOIN v x ON src = x.id JOIN v y ON dst = y.id),
 arc AS MATERIALIZED (SELECT i, j, w FROM arcs UNION ALL SELECT j, i, w FROM arcs),

@@ -9,6 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from edgesieve.hashing import mixed_sql
 from edgesieve.model import canonical_edges
 from edgesieve.runtime import read_table
 
@@ -96,6 +97,31 @@ def region_nation(spark: SparkSession, d: str) -> DataFrame:
     return canonical_edges(n.select((F.col("n_nationkey") + 100).alias("src"), F.col("n_regionkey").alias("dst")))
 
 
+#: Words of a shingle that documents and benchmark items share.
+SHINGLE = 5
+
+
+def _shingles(df: DataFrame, key: str) -> DataFrame:
+    """(key, s): the distinct runs of five words of each whole text, by hash."""
+    words = F.filter(F.split(F.coalesce(F.col("text"), F.lit("")), r"[\x20\x09-\x0D]+"), lambda w: w != "")
+    df = df.select(key, words.alias("words")).where(F.size("words") >= SHINGLE)
+    runs = F.transform(F.sequence(F.lit(1), F.size("words") - (SHINGLE - 1)), lambda i: F.md5(F.array_join(F.slice("words", i, SHINGLE), " ").cast("binary")))
+    return df.select(key, F.explode(F.array_distinct(runs)).alias("s"))
+
+
+def document_benchmark(spark: SparkSession, d: str) -> DataFrame:
+    """Documents (id * 4) and benchmark items (id * 4 + 1) by the five-word runs they share.
+
+    A vertex cover of this graph is a set of documents and items whose removal
+    leaves no overlap. Runs that no item has are dropped before the shuffle where
+    the items' runs are few enough for Spark to broadcast.
+    """
+    items = _shingles(read_table(spark, d, "benchmark"), "item_id")
+    docs = _shingles(read_table(spark, d, "documents").where("doc_id IS NOT NULL"), "doc_id")
+    shared = docs.join(items, "s").select((F.col("doc_id") * 4).alias("src"), (F.col("item_id") * 4 + 1).alias("dst"))
+    return canonical_edges(shared, "sum")
+
+
 def random_edges(spark: SparkSession, n: int, m: int, seed: int = 0) -> DataFrame:
     h = lambda k: F.pmod(F.xxhash64(F.lit(seed * 3 + k), "id"), F.lit(n))
     return canonical_edges(spark.range(m).select(h(0).alias("src"), h(1).alias("dst"), (F.pmod(F.xxhash64(F.lit(seed * 3 + 2), "id"), F.lit(1000)) + 1).alias("w")), "min", w="w")
@@ -120,12 +146,19 @@ def clique(spark: SparkSession, n: int) -> DataFrame:
 def planted_cut(spark: SparkSession, n: int, bridges: int, degree: int = 16, seed: int = 0) -> DataFrame:
     """Two random halves joined by a few edges: the cut is ``bridges`` when the halves are denser."""
     half = n // 2
-    h = lambda k: F.pmod(F.xxhash64(F.lit(seed * 5 + k), "id"), F.lit(half))
+    h = lambda k: F.expr(mixed_sql("id", half, seed * 5 + k))
     inner = spark.range(n * degree // 2).select((h(0) + (F.col("id") % 2) * half).alias("src"), (h(1) + (F.col("id") % 2) * half).alias("dst"))
     across = spark.range(bridges).select((F.col("id") % half).alias("src"), (F.col("id") % half + half).alias("dst"))
     return canonical_edges(inner).unionByName(canonical_edges(across))
 
 
+def planted_cut_sql(n: int, bridges: int, degree: int = 16, seed: int = 0) -> str:
+    half = n // 2
+    a, b = (mixed_sql("id", half, seed * 5 + k) for k in (0, 1))
+    inner = f"SELECT {a} + (id % 2) * {half} AS a, {b} + (id % 2) * {half} AS b FROM (SELECT unnest(range({n * degree // 2})) AS id)"
+    return f"SELECT DISTINCT least(a, b) AS src, greatest(a, b) AS dst, CAST(1 AS BIGINT) AS w FROM ({inner}) WHERE a <> b UNION ALL SELECT DISTINCT id % {half} AS src, id % {half} + {half} AS dst, CAST(1 AS BIGINT) AS w FROM (SELECT unnest(range({bridges})) AS id)"
+
+
 def tight(spark: SparkSession, top: int, size: int) -> DataFrame:
     """Weights that make the combined class matching lose nearly a factor of 8.
 

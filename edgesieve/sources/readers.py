@@ -22,5 +22,17 @@ def read_edges(spark: SparkSession, path: str, kind: str = "parquet", collapse:
 
 
 def write_edges(edges: DataFrame, path: str, by: str | None = None) -> None:
+    """Parquet files, in a folder for each value of ``by`` where given; an existing path is an error."""
     writer = edges.write.mode("errorifexists")
     (writer.partitionBy(by) if by else writer).parquet(path)
+
+
+def save_bucketed(edges: DataFrame, table: str, buckets: int, by: str = "src") -> DataFrame:
+    """A table whose files are dealt and sorted by an end, so that joins on it need no exchange of the edges."""
+    edges.write.mode("errorifexists").bucketBy(buckets, by).sortBy(by).saveAsTable(table)
+    return edges.sparkSession.table(table)
+
+
+def run_only(df: DataFrame) -> None:
+    """Compute all rows and keep none, for timing."""
+    df.write.format("noop").mode("overwrite").save()
