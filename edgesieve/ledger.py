@@ -57,15 +57,50 @@ class Ledger:
         return spark.createDataFrame([tuple(asdict(r).values()) for r in self.rows], schema)
 
 
-def from_event_log(path: str) -> dict:
-    """Task seconds and shuffled bytes by stage of an event log: total work, and data moved in each round."""
-    stages: dict[int, dict] = {}
-    for line in Path(path).open():
-        event = json.loads(line)
-        if event["Event"] == "SparkListenerTaskEnd" and event.get("Task Metrics"):
-            m = event["Task Metrics"]
-            s = stages.setdefault(event["Stage ID"], {"task_ms": 0, "shuffle_bytes": 0, "tasks": 0})
-            s["task_ms"] += m["Executor Run Time"]
-            s["shuffle_bytes"] += m["Shuffle Write Metrics"]["Shuffle Bytes Written"]
-            s["tasks"] += 1
-    return {"stages": stages, "work_ms": sum(s["task_ms"] for s in stages.values()), "most_shuffled": max((s["shuffle_bytes"] for s in stages.values()), default=0)}
+#: What the event log tells of a span of time.
+MEASURES = ("rounds", "tasks", "work_ms", "shuffled_bytes", "most_shuffled", "largest_task_rows", "largest_task_bytes", "python_tasks")
+
+
+def from_event_log(path: str, spans: dict[str, tuple[float, float]]) -> dict[str, dict]:
+    """For each named span (start and end in seconds) what its stages did, read from an uncompressed event log.
+
+    ``rounds`` counts the stages that write a shuffle, which are the barriers of
+    the round model; ``work_ms`` is the time of all tasks, ``most_shuffled`` the
+    largest volume of one round, ``largest_task_rows`` and ``largest_task_bytes``
+    the most that one task read from shuffles or files. ``path`` is a file or a
+    folder of files that this process can open.
+    """
+    out = {name: dict.fromkeys(MEASURES, 0) for name in spans}
+    moved: dict[tuple[str, int], int] = {}
+    files = [f for f in Path(path).rglob("*") if f.is_file() and not f.name.startswith((".", "appstatus"))] if Path(path).is_dir() else [Path(path)]
+    for file in files:
+        with file.open(errors="replace") as lines:
+            for line in lines:
+                if '"SparkListenerTaskEnd"' not in line[:60]:
+                    continue
+                event = json.loads(line)
+                m = event.get("Task Metrics")
+                began = event["Task Info"]["Launch Time"] / 1000
+                name = next((k for k, (a, b) in spans.items() if a <= began <= b), None)
+                if not m or name is None:
+                    continue
+                row, read, files_read = out[name], m["Shuffle Read Metrics"], m["Input Metrics"]
+                written = m["Shuffle Write Metrics"]["Shuffle Bytes Written"]
+                row["tasks"] += 1
+                row["work_ms"] += m["Executor Run Time"]
+                row["shuffled_bytes"] += written
+                row["largest_task_rows"] = max(row["largest_task_rows"], read["Total Records Read"] + files_read["Records Read"])
+                row["largest_task_bytes"] = max(row["largest_task_bytes"], read["Remote Bytes Read"] + read["Local Bytes Read"] + files_read["Bytes Read"])
+                row["python_tasks"] += any("python" in str(a.get("Name", "")).lower() for a in event["Task Info"].get("Accumulables", []))
+                if written:
+                    key = (name, event["Stage ID"])
+                    moved[key] = moved.get(key, 0) + written
+    for (name, _), written in moved.items():
+        out[name]["rounds"] += 1
+        out[name]["most_shuffled"] = max(out[name]["most_shuffled"], written)
+    return out
+
+
+def work_efficiency(measures: dict[str, dict], method: str, sequential: str) -> float:
+    """Task time of a method over that of the best sequential one on the same input."""
+    return round(measures[method]["work_ms"] / max(1, measures[sequential]["work_ms"]), 2)

@@ -30,15 +30,12 @@ def shrink_once(edges: DataFrame, parts: int, seed: int = 0) -> DataFrame:
     return dealt.groupBy("__part").applyInArrow(forest_of, dealt.schema).drop("__part")
 
 
-def _shrunk(edges: DataFrame, budget: Budget, seed: int, ledger: Ledger, max_passes: int | None) -> Shrunk:
+def _shrunk(edges: DataFrame, budget: Budget, seed: int, ledger: Ledger | None, max_passes: int | None) -> Shrunk:
     """Forests of parts of at most the budget, over and over; each keeps n - 1 edges at most."""
-    n = None
+    # the bound of survivors needs the vertices, which only a caller's ledger shows
+    n = edges.select(F.explode(F.array("src", "dst")).alias("id")).agg(F.count_distinct("id")).first()[0] if ledger is not None else 0
 
     def step(state: DataFrame, live: int, turn: int) -> tuple[DataFrame, dict]:
-        nonlocal n
-        if n is None:
-            # an estimate is enough for the bound that the ledger shows
-            n = state.select(F.explode(F.array("src", "dst")).alias("id")).agg(F.approx_count_distinct("id")).first()[0]
         parts = budget.parts(live)
         dealt, facts = deal(state, edge_rank(seed + turn + 11) % parts, parts, budget.eta, edge_rank(seed + turn + 10_007))
         after = stage(dealt.groupBy("__part").applyInArrow(forest_of, dealt.schema).drop("__part"), "forest")
@@ -55,9 +52,10 @@ def minimum_spanning_forest(edges: DataFrame, budget: Budget | None = None, seed
     hardly shrinks the graph, or the passes allowed are done) rounds of joins
     finish the forest instead. No edges give no rows.
     """
-    budget, ledger = budget or Budget(), ledger if ledger is not None else Ledger("forest")
+    budget = budget or Budget()
     sign = -1 if order == "max" else 1
     done = _shrunk(edges.select("src", "dst", (F.col("w") * sign).alias("w")), budget, seed, ledger, max_passes)
+    ledger = ledger if ledger is not None else Ledger("forest")
     if done.fits:
         ledger.add(done.passes, "solve", rounds=1, edges_in=done.live, max_part_edges=done.live)
         out = done.edges.groupBy(F.lit(0).alias("__part")).applyInArrow(lambda t: forest_of(t), done.edges.schema)
@@ -83,8 +81,9 @@ def connected_components(edges: DataFrame, vertices: DataFrame | None = None, bu
     The same shrinking as for forests with any weights; the labels come from one
     task where the forest fits in it, else from rounds of joins on the forest.
     """
-    budget, ledger = budget or Budget(), ledger if ledger is not None else Ledger("components")
+    budget = budget or Budget()
     done = _shrunk(edges.select("src", "dst", F.lit(1).cast("long").alias("w")), budget, seed, ledger, None)
+    ledger = ledger if ledger is not None else Ledger("components")
     if done.fits:
         ledger.add(done.passes, "solve", rounds=1, edges_in=done.live, max_part_edges=done.live)
         out = done.edges.select("src", "dst").repartition(1).mapInArrow(_labels, "id long, component long")

@@ -12,7 +12,7 @@ from edgesieve.hashing import RANK_LIMIT, edge_rank
 from edgesieve.kernels import greedy_matching
 from edgesieve.ledger import Ledger
 from edgesieve.loop import shrink_until
-from edgesieve.runtime import stage, unstage
+from edgesieve.runtime import is_staged, stage, unstage
 
 #: Matched vertices up to which their set is broadcast (8 bytes each).
 MOST_BROADCAST = 1_000_000
@@ -75,14 +75,15 @@ def maximal_matching(edges: DataFrame, budget: Budget | None = None, mode: str =
 
     if mode not in ("rank_prefix", "resample") or on_overflow not in ("fail", "retry", "split"):
         raise ValueError("mode is rank_prefix or resample; on_overflow is fail, retry or split")
-    budget, ledger = budget or Budget(), ledger if ledger is not None else Ledger("matching")
+    budget, counted = budget or Budget(), ledger is not None
+    ledger = ledger if counted else Ledger("matching")
     found: list[DataFrame] = []
-    reached, draw, n = 0, 0, None
+    # the bound of survivors needs the vertices, which only a caller's ledger shows
+    n = ends_of(edges).agg(F.approx_count_distinct("id")).first()[0] if counted else 0
+    reached, draw = 0, 0
 
     def step(state: DataFrame, live: int, turn: int) -> tuple[DataFrame, dict]:
-        nonlocal reached, draw, n
-        if n is None:
-            n = ends_of(state).agg(F.approx_count_distinct("id")).first()[0]
+        nonlocal reached, draw
         share = p if p is not None else budget.sample_probability(live)
         while True:
             if mode == "rank_prefix":
@@ -113,7 +114,9 @@ def maximal_matching(edges: DataFrame, budget: Budget | None = None, mode: str =
 
     # with p there is one pass, whatever is left after it
     single = p is not None
-    done = shrink_until(stage(ranked(edges, seed), "live"), Budget(eta=0) if single else budget, step, ledger, 1 if single else None, stalled=2.0)
+    # ranks are hashes: those of a staged table are computed again sooner than written
+    live = ranked(edges, seed) if is_staged(edges) else stage(ranked(edges, seed), "live")
+    done = shrink_until(live, Budget(eta=0) if single else budget, step, ledger, 1 if single else None, stalled=2.0)
     ledger.add(done.passes, "solve" if done.fits or single else "distributed finish", rounds=1, edges_in=done.live, max_part_edges=done.live if done.fits or single else 0)
     rest = match_in_one_task(done.edges) if done.fits or single else local_minimum_matching(done.edges)
     for picked in found:

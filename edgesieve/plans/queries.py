@@ -7,6 +7,7 @@ import math
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from edgesieve import workloads
 from edgesieve.budget import Budget, plan
 from edgesieve.functions import udfs
 from edgesieve.hashing import RANK_LIMIT, edge_rank, rank_sql, universal_sql
@@ -236,6 +237,42 @@ _SINGLE = {
     "approx_endpoints": (_approx, None),
     "plan_methods": (_plan, sql.plan(*PLANNED)),
 }
+def _sweep_sql(name: str) -> str:
+    """The sweep's counts: sample, edges left, matching, and the larger one-task input."""
+    e, rank = sql.edges(name), rank_sql("src", "dst", 0)
+    one = lambda p: f"""SELECT CAST({p} AS DOUBLE) AS p, (SELECT count(*) FROM e WHERE r <= {int(p * RANK_LIMIT)}) AS sample, (SELECT count(*) FROM e WHERE r > {int(p * RANK_LIMIT)} AND src NOT IN (SELECT id FROM used{int(p * 1000)}) AND dst NOT IN (SELECT id FROM used{int(p * 1000)})) AS survivors, (SELECT count(*) FROM whole) AS matching"""
+    used = ", ".join(f"used{int(p * 1000)} AS MATERIALIZED (SELECT unnest([src, dst]) AS id FROM ({sql.sampled(name, p)}))" for p in workloads.SHARES if p < 1)
+    rows = " UNION ALL ".join(one(p) for p in workloads.SHARES if p < 1)
+    return f"""
+WITH e AS MATERIALIZED (SELECT src, dst, {rank} AS r FROM ({e})), whole AS MATERIALIZED ({sql.greedy(name)}), {used}
+SELECT *, greatest(sample, survivors) AS largest_task FROM ({rows} UNION ALL SELECT 1.0::DOUBLE, (SELECT count(*) FROM e), 0, (SELECT count(*) FROM whole))"""
+
+
+def _weak_sql(name: str) -> str:
+    """Sizes and free edges of the whole greedy matching, of parts only and of a sample only."""
+    each = {"maximal": sql.greedy(name), "parts only": sql.partitioned(name, 8), "sample only": sql.sampled(name, 0.05)}
+    ctes = ", ".join(f"m{i} AS MATERIALIZED ({text})" for i, text in enumerate(each.values()))
+    used = lambda i: f"(SELECT src FROM m{i} UNION ALL SELECT dst FROM m{i})"
+    rows = " UNION ALL ".join(f"SELECT '{kind}' AS method, (SELECT count(*) FROM m{i}) AS pairs, (SELECT count(*) FROM e WHERE src NOT IN {used(i)} AND dst NOT IN {used(i)}) AS free_edges" for i, kind in enumerate(each))
+    return f"WITH e AS MATERIALIZED ({sql.edges(name)}), {ctes} {rows}"
+
+
+def _densities_sql() -> str:
+    names = ("part_supplier", "customer_supplier", "customer_part", "part_copurchase", "supplier_coorder", "nation_trade", "user_cooccurrence")
+    return " UNION ALL ".join(f"SELECT '{g}' AS graph, n, m, round(ln(m) / ln(n) - 1, 6) AS c FROM (SELECT (SELECT count(DISTINCT id) FROM (SELECT src AS id FROM ({sql.edges(g)}) UNION ALL SELECT dst FROM ({sql.edges(g)}))) AS n, (SELECT count(*) FROM ({sql.edges(g)})) AS m)" for g in names)
+
+
+def _workload(name: str, *dropped: str, **grid):
+    """A workload without its clock, so that its rows are the same each time."""
+    return lambda spark, d: workloads.ALL[name](spark, d, **grid).drop("seconds", *dropped)
+
+
+_WORKLOADS = {
+    "workload_sampling_sweep": (_workload("sampling_sweep", "graph", "bound", stream=False), _sweep_sql("part_copurchase")),
+    "workload_weak_schemes": (_workload("weak_schemes"), _weak_sql("part_supplier")),
+    "workload_densities": (_workload("densities"), _densities_sql()),
+    **{f"workload_{name}": (_workload(name), None) for name in ("budget_sweep", "forests", "component_rounds", "cover_ratios", "weight_ratios", "tight_ratios", "cut_success", "search_levels", "rename_loads", "overflow_share", "partition_trap")},
+}
 GRAPH_KEYS = ("part_supplier", "customer_supplier", "customer_part", "part_copurchase", "supplier_coorder", "nation_trade", "user_cooccurrence", "page_links", "turn_chain", "region_nation", "vector_pairs", "document_benchmark")
 
 
@@ -247,6 +284,7 @@ def queries() -> dict:
     out = {name: _on(graph, method) for name, (graph, method, _) in _METHODS.items()}
     out |= {name: q for name, (q, _) in _SINGLE.items()}
     out |= {f"graph_{g}": _graph(g) for g in GRAPH_KEYS}
+    out |= {name: q for name, (q, _) in _WORKLOADS.items()}
     return out | relational.queries()
 
 
@@ -254,4 +292,5 @@ def oracle_sql() -> dict[str, str]:
     out = {name: text(graph) for name, (graph, _, text) in _METHODS.items() if text}
     out |= {name: text for name, (_, text) in _SINGLE.items() if text}
     out |= {f"graph_{g}": sql.edges(g) for g in GRAPH_KEYS}
+    out |= {name: text for name, (_, text) in _WORKLOADS.items() if text}
     return out | relational.oracle_sql()

@@ -55,6 +55,11 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     return out
 
 
+def is_staged(df: DataFrame) -> bool:
+    """Is this a table of :func:`stage`, which is cheap to read more than once?"""
+    return getattr(df, "_edgesieve_path", None) is not None
+
+
 def unstage(*tables: DataFrame) -> None:
     """Delete tables made by :func:`stage` that nothing reads any more; other frames are left alone."""
     for df in tables:
