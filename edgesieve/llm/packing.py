@@ -2,7 +2,8 @@
 
 A document's hashed bag of terms is projected to a few dimensions by random
 signs, the projections are quantised, and rows are ordered by the Hilbert index
-of their cell. Tokens are laid along that order and cut into sequences.
+of their cell. The curve is cut into ranges of about equal bytes, one for each
+partition; tokens are laid along it in each and cut into sequences.
 """
 
 from __future__ import annotations
@@ -20,12 +21,14 @@ from pyspark.sql import functions as F
 
 from edgesieve.llm.hilbert import index_array
 from edgesieve.llm.textkernel import U64, batches_of, flat, mix, pieces, word_hashes
+from edgesieve.runtime import stage, unstage
 
 DIMS, BITS = 4, 8
-#: Cells of the order that a group of rows is made of: the statistics have one count for each.
-CELLS = 1 << 16
-#: Text bytes in a group, and the most groups.
-GROUP_BYTES, MOST_GROUPS = 2_000_000, 1 << 18
+KEY_BITS = DIMS * BITS
+#: Text bytes in a range of the curve, and the most ranges.
+RANGE_BYTES, MOST_RANGES = 16_000_000, 1 << 18
+#: Bits of the cells that are counted to find the ranges: from 16 on, about four cells a range, 2**20 at most.
+LEAST_CELL_BITS, MOST_CELL_BITS = 16, 20
 PIECE = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, padded_length long"
 
 
@@ -92,58 +95,96 @@ def encoder(path: str) -> Encoder:
     return Encoder(path)
 
 
-def _cell_bytes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    total = np.zeros(CELLS, dtype=np.int64)
+def _key_bytes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in batches:
-        data, at = flat(batch.column(0))
-        for _, _, part, offsets in pieces(data, at):
-            np.add.at(total, curve_keys(part, offsets) >> (DIMS * BITS - 16), np.diff(offsets) + 64)
-    at = np.flatnonzero(total)
-    yield pa.RecordBatch.from_arrays([pa.array(at.astype(np.int32)), pa.array(total[at])], names=["cell", "bytes"])
-
-
-def _groups(cells: list[tuple[int, int]]) -> tuple[np.ndarray, np.ndarray]:
-    """For each cell its first group and how many groups it is dealt to; small neighbours share one."""
-    size = max(GROUP_BYTES, sum(b for _, b in cells) // MOST_GROUPS + 1)
-    first, parts = np.zeros(CELLS, dtype=np.int32), np.ones(CELLS, dtype=np.int32)
-    group, filled = 0, 0
-    for cell, n in sorted(cells):
-        if filled and filled + n > size:
-            group, filled = group + 1, 0
-        first[cell] = group
-        if n > size:
-            parts[cell] = -(-n // size)
-            group, filled = group + int(parts[cell]), 0
-        else:
-            filled += n
-    return first, parts
-
-
-def tokenise(docs: DataFrame, path: str, end_id: int = 1) -> DataFrame:
-    """(doc_id, group, key, width, ids): ids as little-endian bytes, with ``end_id`` at the end.
+        for _, _, part, offsets in pieces(*flat(batch.column(0))):
+            key, which = np.unique(curve_keys(part, offsets), return_inverse=True)
+            yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(np.bincount(which, weights=np.diff(offsets) + 64).astype(np.int64))], names=["key", "bytes"])
+
+
+class Ranges:
+    """The cut of the curve: which range, or which of several, a key's rows go to.
+
+    ``cells`` are (cell, bytes) without the hot keys' bytes. A cell with more
+    bytes than a range is cut into parts of equal width; a hot key, one text or
+    rows that look alike, has ranges of its own behind its cell's, over which its
+    rows are dealt by id.
+    """
+
+    def __init__(self, cells: list[tuple[int, int]], hot: list[tuple[int, int]], size: int, bits: int):
+        self.low = KEY_BITS - bits
+        self.first, self.parts = np.zeros(1 << bits, dtype=np.int64), np.ones(1 << bits, dtype=np.int64)
+        hot = sorted(hot)
+        self.hot = np.array([k for k, _ in hot], dtype=np.int64)
+        self.hot_first, self.hot_parts = np.zeros(len(hot), dtype=np.int64), np.ones(len(hot), dtype=np.int64)
+        weight = dict(cells)
+        of_cell: dict[int, list[int]] = {}
+        for i, (key, _) in enumerate(hot):
+            of_cell.setdefault(key >> self.low, []).append(i)
+        at, filled = 0, 0
+        for cell in sorted({*weight, *of_cell}):
+            n = weight.get(cell, 0)
+            if filled and filled + n > size:
+                at, filled = at + 1, 0
+            self.first[cell] = at
+            if n > size:
+                self.parts[cell] = min(-(-n // size), 1 << self.low)
+                at, filled = at + int(self.parts[cell]), 0
+            else:
+                filled += n
+            for i in of_cell.get(cell, ()):
+                at, filled = at + (filled > 0), 0
+                self.hot_first[i], self.hot_parts[i] = at, -(-hot[i][1] // size)
+                at += int(self.hot_parts[i])
+        self.count = max(1, at + (filled > 0))
+
+    def of(self, key: np.ndarray, salt: np.ndarray) -> np.ndarray:
+        cell = key >> self.low
+        out = self.first[cell] + (((key & ((1 << self.low) - 1)) * self.parts[cell]) >> self.low)
+        if len(self.hot):
+            i = np.minimum(np.searchsorted(self.hot, key), len(self.hot) - 1)
+            own = self.hot[i] == key
+            out[own] = self.hot_first[i[own]] + (salt[own] % self.hot_parts[i[own]].astype(np.uint64)).astype(np.int64)
+        return out
+
+
+def cut_curve(docs: DataFrame) -> Ranges:
+    """The ranges of the curve for all rows' texts; the driver gets 2**20 cells and MOST_RANGES hot keys at most."""
+    keys = stage(docs.select("text").mapInArrow(_key_bytes, "key long, bytes long").groupBy("key").agg(F.sum("bytes").alias("bytes")), "curve")
+    total = keys.agg(F.sum("bytes")).first()[0] or 0
+    size = max(RANGE_BYTES, total // MOST_RANGES + 1)
+    bits = min(KEY_BITS, MOST_CELL_BITS, max(LEAST_CELL_BITS, (4 * total // size).bit_length()))
+    hot = [(r["key"], r["bytes"]) for r in keys.where(F.col("bytes") > size).collect()]
+    cells = keys.where(F.col("bytes") <= size).groupBy(F.shiftright("key", KEY_BITS - bits).alias("cell")).agg(F.sum("bytes").alias("bytes"))
+    out = Ranges([(r["cell"], r["bytes"]) for r in cells.collect()], hot, size, bits)
+    unstage(keys)
+    return out
+
+
+def tokenise(docs: DataFrame, path: str, ranges: Ranges, end_id: int = 1) -> DataFrame:
+    """(doc_id, range, key, width, ids): ids as little-endian bytes, with ``end_id`` at the end.
 
     Null and empty texts have that one id.
     """
-    cells = [(r["cell"], r["bytes"]) for r in docs.select("text").mapInArrow(_cell_bytes, "cell int, bytes long").groupBy("cell").agg(F.sum("bytes").alias("bytes")).collect()]
-    shared = docs.sparkSession.sparkContext.broadcast(_groups(cells))
+    shared = docs.sparkSession.sparkContext.broadcast(ranges)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        code = encoder(path)
+        code, seen = encoder(path), 0
         tail = np.array([end_id], dtype=code.width)
-        first, parts = shared.value
         for batch in batches:
             data, at = flat(batch.column(1))
+            # rows without an id are dealt by their place
+            own = batch.column(0).fill_null(0).to_numpy().astype(np.int64) + np.where(batch.column(0).is_null(), np.arange(seen, seen + batch.num_rows), 0)
+            seen += batch.num_rows
             for a, b, part, offsets in pieces(data, at):
                 keys = curve_keys(part, offsets)
-                cell = keys >> (DIMS * BITS - 16)
-                salt = np.nan_to_num(batch.column(0).slice(a, b - a).to_numpy(zero_copy_only=False)).astype(np.int64).view(np.uint64)
-                group = first[cell] + (mix(salt ^ U64(0x2545F491)) % parts[cell].astype(np.uint64)).astype(np.int32)
+                to = shared.value.of(keys, mix(own[a:b].view(np.uint64) ^ U64(0x2545F491)))
                 raw = part.tobytes()
                 texts = [raw[i:j].decode("utf-8", "replace") for i, j in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)]
                 ids = [np.concatenate((code.encode(t), tail)).tobytes() for t in texts]
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(group), pa.array(keys), pa.array([code.width.itemsize] * (b - a), pa.int32()), pa.array(ids, pa.binary())], names=["doc_id", "group", "key", "width", "ids"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(a, b - a), pa.array(to.astype(np.int32)), pa.array(keys), pa.array([code.width.itemsize] * (b - a), pa.int32()), pa.array(ids, pa.binary())], names=["doc_id", "range", "key", "width", "ids"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, group int, key long, width int, ids binary")
+    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, range int, key long, width int, ids binary")
 
 
 def _lay(length: int):
@@ -185,10 +226,11 @@ def pack(docs: DataFrame, path: str, length: int = 2048, end_id: int = 1) -> Dat
 
     One row for each piece: where it stands in its document and in its sequence,
     the checksum of its ids, and the sequence's padded length (``length``, or a
-    power of two for the last sequence of a partition, the only one not full).
-    ``length`` is a power of two. A cell that holds many rows is dealt to several
-    groups; rows stream through, so no group is held in memory. Repeated rows
-    are packed each; no rows give no rows.
+    power of two for the last sequence of a range, the only one not full).
+    ``length`` is a power of two. Sequences are numbered along the curve, and a
+    partition is one range of it; rows stream through, so no range is held in
+    memory. Repeated rows are packed each; no rows give no rows.
     """
-    dealt = tokenise(docs, path, end_id).repartition("group").sortWithinPartitions("group", "key", "doc_id", F.crc32("ids"))
+    ranges = cut_curve(docs)
+    dealt = tokenise(docs, path, ranges, end_id).repartitionById(ranges.count, "range").sortWithinPartitions("key", "doc_id", F.crc32("ids"))
     return dealt.select("doc_id", "width", "ids").mapInArrow(_lay(length), PIECE)
