@@ -108,26 +108,38 @@ def is_held_out(doc_id: Column) -> Column:
     return F.crc32(F.coalesce(doc_id.cast("string"), F.lit("")).cast("binary")) % 5 == 0
 
 
-def train_toxicity(docs: DataFrame, labels: DataFrame, most_each: int = 3000) -> ToxicModel:
-    """Fit on at most ``most_each`` labelled rows of each label outside the held-out fifth.
+def train_toxicity(docs: DataFrame, labels: DataFrame, most_each: int = 3000, most_bytes: int = 32_000_000) -> ToxicModel:
+    """Fit on at most ``most_each`` labelled rows and ``most_bytes`` of text of each label outside the held-out fifth.
 
-    The bound is the documented sample of labelled rows: those with the smallest
-    hashes of their ids. Each label's rows are weighted to its share of all
-    labelled rows. Without rows of both labels every term weighs nothing.
+    The bounds are those of the documented sample of labelled rows: rows in the
+    order of their ids' hashes, each whole, while the bytes last. A label's rows
+    are weighted to its share of all labelled rows. Ids labelled twice count as
+    toxic if one label says so. Without rows of both labels every term weighs nothing.
     """
     known = labels.where(F.col("toxic").isin(0, 1) & F.col("doc_id").isNotNull() & ~is_held_out(F.col("doc_id"))).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     counts = {r["toxic"]: r["n"] for r in known.groupBy("toxic").agg(F.count(F.lit(1)).alias("n")).collect()}
     if len(counts) < 2:
         return ToxicModel(np.zeros((1 << TERM_BITS) + 1, dtype=np.float32), -12.0 if not counts.get(1) else 12.0)
-    parts = [known.where(F.col("toxic") == y).orderBy(F.xxhash64("doc_id"), "doc_id").limit(most_each).withColumn("weight", F.lit(n / min(n, most_each))) for y, n in counts.items()]
-    # 2 * most_each rows of three numbers
+    place = F.xxhash64("doc_id")
+    parts = [known.where(F.col("toxic") == y).orderBy(place, "doc_id").limit(most_each) for y in counts]
+    # 2 * most_each rows of two numbers
     chosen = F.broadcast(parts[0].unionByName(parts[1]).withColumnRenamed("doc_id", "__id"))
-    sample = docs.select("doc_id", "text").join(chosen, F.col("doc_id") == F.col("__id")).select("doc_id", F.coalesce("text", F.lit("")).alias("text"), "toxic", "weight")
-    got = sample.toArrow().combine_chunks().sort_by("doc_id")
-    labels_of, weight_of = np.asarray(got.column("toxic")), np.asarray(got.column("weight"))
-    if len(np.unique(labels_of)) < 2:
+    labelled = docs.select("doc_id", "text").join(chosen, F.col("doc_id") == F.col("__id")).select("doc_id", F.coalesce("text", F.lit("")).alias("text"), "toxic")
+    # a row of numbers for each sampled id: the largest text stands for a repeated id
+    sizes = labelled.groupBy("doc_id", "toxic").agg(F.max(F.octet_length("text")).alias("size"), F.count(F.lit(1)).alias("rows"), place.alias("place")).orderBy("place", "doc_id").collect()
+    kept, filled = {0: [], 1: []}, {0: 0, 1: 0}
+    for r in sizes:
+        filled[r["toxic"]] += r["size"]
+        if filled[r["toxic"]] <= most_bytes:
+            kept[r["toxic"]].append(r["doc_id"])
+    if not kept[0] or not kept[1]:
         return ToxicModel(np.zeros((1 << TERM_BITS) + 1, dtype=np.float32), -12.0)
-    return fit(got.column("text"), labels_of, weight_of)
+    weight = {y: counts[y] / len(ids) for y, ids in kept.items()}
+    rows = docs.sparkSession.createDataFrame([(i, y) for y, ids in kept.items() for i in ids], "__id long, toxic int")
+    sample = docs.select("doc_id", "text").join(F.broadcast(rows), F.col("doc_id") == F.col("__id")).groupBy("doc_id", "toxic").agg(F.max(F.coalesce("text", F.lit(""))).alias("text"))
+    got = sample.toArrow().combine_chunks().sort_by("doc_id")
+    labels_of = np.asarray(got.column("toxic"))
+    return fit(got.column("text"), labels_of, np.array([weight[y] for y in labels_of.tolist()]))
 
 
 def _chars_before(data: np.ndarray, at: np.ndarray) -> np.ndarray:
