@@ -17,7 +17,7 @@ from edgesieve.llm.lineclean import words_of
 #: Words in a window and in an inner run: two of seven windows are anchors.
 K, S = 8, 2
 #: Upper bound of the row groups in :func:`with_next_document`, so that their table can be broadcast.
-MOST_GROUPS = 65_536
+MOST_GROUPS = 1 << 20
 
 
 def _runs(words: Column, s: int) -> Column:
@@ -91,7 +91,7 @@ def with_next_document(docs: DataFrame, then=lambda df: df, carry: tuple[str, ..
     key = F.coalesce(F.col("doc_id"), F.lit(-(1 << 63)))
     cells = 64
     fractions = F.array(*[F.lit(i / cells) for i in range(1, cells)])
-    stats = docs.agg(F.percentile_approx(key, fractions, F.lit(10_000)).alias("cuts"), F.min(key).alias("low"), F.max(key).alias("high"), F.count(F.lit(1)).alias("n"), F.sum(F.coalesce(F.col("n_chars"), F.lit(0))).alias("chars")).first()
+    stats = docs.agg(F.percentile_approx(key, fractions, F.lit(10_000)).alias("cuts"), F.min(key).alias("low"), F.max(key).alias("high"), F.count(F.lit(1)).alias("n"), F.sum(F.coalesce(F.col("n_chars") if "n_chars" in docs.columns else F.length("text"), F.lit(0))).alias("chars")).first()
     groups = min(MOST_GROUPS, max(cells, math.ceil(max(stats["chars"] or 0, stats["n"]) / chars_per_group)))
     per_cell = math.ceil(groups / cells)
     edges = [stats["low"] or 0, *(stats["cuts"] or []), stats["high"] or 0]
@@ -132,7 +132,7 @@ def fingerprint_documents(docs: DataFrame) -> DataFrame:
     Null texts count as empty: no anchors, an empty fingerprint, alike only to
     texts without anchors. A single row is its own next document.
     """
-    base = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text"), "n_chars")
+    base = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text"), *[c for c in ("n_chars",) if c in docs.columns])
     dealt = with_next_document(base, lambda df: with_anchors(df, "text", "anchors"), ("text", "anchors"))
     edited = dealt.withColumn("edited", splice_next(F.col("text"), F.col("next_text")))
     edited = with_anchors(edited, "edited", "edited_anchors")
