@@ -10,19 +10,22 @@ of the path.
 
 from __future__ import annotations
 
+from array import array
 from collections.abc import Iterator
 from functools import lru_cache
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from edgesieve.runtime import stage
+
 ROLES = ("system", "user", "assistant")
 START, SYSTEM, USER, ASSISTANT = range(4)
 #: What an action costs.
 MERGE, INSERT, RELABEL = 1, 2, 3
-#: Turns in a chunk.
-CHUNK = 4096
+#: Turns in a chunk: what a task holds at a time.
+CHUNK = 1024
 FAR = 1 << 40
 
 
@@ -125,20 +128,32 @@ def _matrices(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def _joints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """The states between chunks; of a conversation twelve bytes a chunk are held, not its matrices."""
+
+    def solved(conv: int | None, costs: list[int], back: bytearray, chunks: array) -> Iterator[tuple]:
+        state = min(range(4), key=lambda s: (costs[s] + end_cost(s), s))
+        leaves = bytearray([state])
+        for i in range(len(chunks) - 1, -1, -1):
+            leaves.append(back[4 * i + leaves[-1]])
+        last = len(chunks) - 1
+        for i, chunk in enumerate(chunks):
+            yield conv, chunk, leaves[last + 1 - i], leaves[last - i], i == last
+
     def rows() -> Iterator[tuple]:
-        for (conv,), run in _runs(batches, 1):
-            costs, back = [0, FAR, FAR, FAR], []
-            for _, _, m in run:
+        held = None
+        for batch in batches:
+            for conv, chunk, m in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if held is None or held[0] != conv:
+                    if held is not None:
+                        yield from solved(*held)
+                    held = (conv, [0, FAR, FAR, FAR], bytearray(), array("q"))
+                _, costs, back, chunks = held
                 step = [min(range(4), key=lambda k: (costs[k] + m[4 * k + j], k)) for j in range(4)]
-                costs = [costs[step[j]] + m[4 * step[j] + j] for j in range(4)]
-                back.append(step)
-            state = min(range(4), key=lambda s: (costs[s] + end_cost(s), s))
-            joints = [state]
-            for step in reversed(back):
-                joints.append(step[joints[-1]])
-            joints.reverse()
-            for i, (_, chunk, _) in enumerate(run):
-                yield conv, chunk, joints[i], joints[i + 1], i == len(run) - 1
+                costs[:] = [min(FAR, costs[step[j]] + m[4 * step[j] + j]) for j in range(4)]
+                back += bytes(step)
+                chunks.append(chunk)
+        if held is not None:
+            yield from solved(*held)
 
     yield from _batched(rows(), ["conv", "chunk", "entry", "leave", "final"], [pa.int64(), pa.int64(), pa.int32(), pa.int32(), pa.bool_()])
 
@@ -152,7 +167,7 @@ def _render(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for (conv, chunk), run in _runs(batches, 2):
             entry, leave, final = run[0][6:]
             opened, at = entry != START, 0
-            for (_, _, turn, role, text, _, *_), (state, action, filling) in zip(run, path([r[3] for r in run], entry, leave), strict=True):
+            for (_, _, _, turn, role, text, *_), (state, action, filling) in zip(run, path([r[4] for r in run], entry, leave), strict=True):
                 for empty in filling:
                     yield conv, chunk, at, None, "insert", None, ROLES[empty - 1], ("<|end|>\n" if opened else "") + f"<|{ROLES[empty - 1]}|>\n"
                     opened, at = True, at + 1
@@ -172,6 +187,30 @@ def _render(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 RENDERED = "conv_id long, part long, at int, turn long, action string, old_role string, role string, rendered string"
 
 
+def _in_chunks(turns: DataFrame) -> DataFrame:
+    """(conv, chunk, at, turn, role, text): the rows in their order, cut into chunks by their number in the conversation.
+
+    A sort by ranges gives each row its place; a conversation of any length, or
+    any number of rows with one turn number, lies over as many partitions as it needs.
+    """
+    role = F.lower(F.trim(F.coalesce("role", F.lit(""))))
+    rows = turns.select(F.col("conv_id").cast("long").alias("conv"), F.col("turn").cast("long").alias("turn"), role.alias("role"), "text", F.xxhash64("text").alias("tie"))
+    order = ["conv", "turn", "role", "tie"]
+    # rows that agree in all of these are equal, so any order serves, and the last column keeps them apart
+    spread = rows.withColumn("salt", F.monotonically_increasing_id())
+    placed = stage(spread.repartitionByRange(*order, "salt").sortWithinPartitions(*order, "salt").drop("tie", "salt").withColumn("at", F.monotonically_increasing_id()), "turns")
+    run, row = F.shiftright("at", 33), F.col("at").bitwiseAND(F.lit((1 << 33) - 1))
+    # one row for each range partition
+    runs = placed.groupBy(run.alias("run")).agg(F.count(F.lit(1)).alias("n"))
+    before = F.coalesce(F.sum("n").over(Window.orderBy("run").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    placed = placed.withColumn("run", run).join(F.broadcast(runs.select("run", before.alias("before"))), "run").withColumn("at", F.col("before") + row).drop("run", "before")
+    firsts = stage(placed.groupBy("conv").agg(F.min("at").alias("first")), "firsts")
+    # both sides are plain tables, so that Spark can split a long conversation's rows
+    met = placed.alias("r").join(firsts.hint("merge").alias("f"), F.expr("r.conv <=> f.conv"))
+    number = F.col("at") - F.col("first")
+    return met.select("r.conv", F.expr(f"(at - first) DIV {CHUNK}").alias("chunk"), number.alias("at"), "turn", "role", "text")
+
+
 def repair_conversations(turns: DataFrame) -> DataFrame:
     """One row for each rendered turn: conv_id, part, at, turn, action, old_role, role, rendered.
 
@@ -180,13 +219,12 @@ def repair_conversations(turns: DataFrame) -> DataFrame:
     number, then role and text; a null number comes first, a null conv_id is a
     conversation, null text counts as empty, and a null or unknown role must be
     relabelled. Rows that repeat a whole turn are merged like any others. A
-    conversation of any length is worked on in chunks of ``CHUNK`` turn numbers.
+    conversation of any length is worked on in chunks of ``CHUNK`` rows.
     """
-    role = F.lower(F.trim(F.coalesce("role", F.lit(""))))
-    rows = turns.select(F.col("conv_id").cast("long").alias("conv"), F.coalesce(F.floor(F.col("turn") / CHUNK), F.lit(-1)).cast("long").alias("chunk"), F.col("turn").cast("long").alias("turn"), role.alias("role"), "text", F.xxhash64("text").alias("tie"))
-    order = ["conv", "chunk", "turn", "role", "tie"]
-    narrow = rows.drop("text").repartition("conv", "chunk").sortWithinPartitions(*order)
+    rows = _in_chunks(turns)
+    keys = ["conv", "chunk", "at"]
+    narrow = rows.select(*keys, "role").repartition("conv", "chunk").sortWithinPartitions(*keys)
     matrices = narrow.mapInArrow(_matrices, "conv long, chunk long, matrix array<long>")
-    joints = matrices.repartition("conv").sortWithinPartitions("conv", "chunk").mapInArrow(_joints, "conv long, chunk long, entry int, leave int, final boolean")
-    met = rows.alias("r").join(joints.alias("j"), F.expr("r.conv <=> j.conv AND r.chunk = j.chunk")).select("r.*", "entry", "leave", "final")
-    return met.repartition("conv", "chunk").sortWithinPartitions(*order).mapInArrow(_render, RENDERED)
+    joints = stage(matrices.repartition("conv").sortWithinPartitions("conv", "chunk").mapInArrow(_joints, "conv long, chunk long, entry int, leave int, final boolean"), "joints")
+    met = rows.alias("r").join(joints.hint("merge").alias("j"), F.expr("r.conv <=> j.conv AND r.chunk = j.chunk")).select("r.*", "entry", "leave", "final")
+    return met.repartition("conv", "chunk").sortWithinPartitions(*keys).mapInArrow(_render, RENDERED)
