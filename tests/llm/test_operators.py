@@ -241,6 +241,11 @@ def test_repairs_are_cheapest_across_chunks(spark, monkeypatch):
         convs[c] = [draw.choice(["user", "assistant", "system", "tool"]) for _ in range(draw.randrange(1, 7))]
         rows += [(c, i, r, f"t{c}.{i} <|x") for i, r in enumerate(convs[c])]
     rows += [(99, None, None, None)]
+    # many rows with one turn number, and the same row again and again
+    convs[200] = ["assistant"] * 3 + ["user"] * 4
+    rows += [(200, 5, r, f"t200.{i} <|x") for i, r in enumerate(convs[200])]
+    convs[201] = ["user"] * 6
+    rows += [(201, None, "user", "t201.0 t201.1 t201.2 t201.3 t201.4 t201.5 <|x")] * 6
     monkeypatch.setattr(turns, "CHUNK", 2)
     got = turns.repair_conversations(spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")).collect()
     price = {"keep": 0, "insert": turns.INSERT, "relabel": turns.RELABEL, "merge": turns.MERGE, "relabel and merge": turns.RELABEL + turns.MERGE, "end": 0}
@@ -252,6 +257,7 @@ def test_repairs_are_cheapest_across_chunks(spark, monkeypatch):
         rest = named[1:] if named[0] == "system" else named
         assert rest == ["user", "assistant"] * (len(rest) // 2) and text.count("<|end|>") == len(named)
         assert all(f"t{c}.{i} " in text for i in range(len(roles)))
+    assert len({r["part"] for r in got if r["conv_id"] == 200}) == 4 and sum(r["turn"] == 5 for r in got if r["conv_id"] == 200) == 7
 
 
 def brute_links(texts, size, percent):
@@ -408,3 +414,105 @@ def test_long_runs_are_read_once(spark):
     began = time.time()
     rows = {r["doc_id"]: r["found"] for r in pii.find_personal_data(table(spark, texts)).select("doc_id", pii.span_text(F.col("spans")).alias("found")).collect()}
     assert rows[1] == "ip:1000002:1000009" and rows[3].startswith("email:0:1000004") and time.time() - began < 60
+
+
+def brute_anchors(text, k=syncmers.K, s=syncmers.S):
+    """(word number, hash) of each anchor by the definition, with Spark's chained hash of words."""
+    import xxhash
+
+    def signed(x):
+        return x - (1 << 64) if x >> 63 else x
+
+    def h(words):
+        seed = 42
+        for w in words:
+            seed = xxhash.xxh64(w.encode(), seed=seed).intdigest()
+        return signed(seed)
+
+    words = [w for w in re.split(r"[\x20\x09-\x0D]+", text or "") if w]
+    if len(words) < 2 * k - s - 1:
+        return [(i, h([w]) >> 32) for i, w in enumerate(words)]
+    out = []
+    for i in range(len(words) - k + 1):
+        runs = [h(words[j : j + s]) for j in range(i, i + k - s + 1)]
+        if min(runs) in (runs[0], runs[-1]):
+            out.append((i, h(words[i : i + k]) >> 32))
+    return out
+
+
+def test_anchors_and_likenesses_follow_the_definition(spark, docs):
+    texts = {r["doc_id"]: r["text"] or "" for r in docs.collect()}
+    rows = {r["doc_id"]: r for r in syncmers.fingerprint_documents(docs.drop("n_chars")).collect()}
+    ids = sorted(texts, reverse=True)
+    likeness = lambda a, b: len(a & b) / len(a | b) if a | b else 1.0
+    for i, following in zip(ids, [*ids[1:], ids[0]], strict=True):
+        own = brute_anchors(texts[i])
+        half = len(texts[i]) // 2
+        edited = texts[i][: len(texts[i]) - half] + texts[following][:half]
+        assert rows[i]["fingerprint"] == "".join(f"{h & 0xFFFFFFFF:08x}" for _, h in own)
+        assert rows[i]["edited_fingerprint"] == "".join(f"{h & 0xFFFFFFFF:08x}" for _, h in brute_anchors(edited))
+        hashes = lambda t: {h for _, h in brute_anchors(t)}
+        assert rows[i]["near_edited"] == pytest.approx(likeness(hashes(texts[i]), hashes(edited))) and rows[i]["near_next"] == pytest.approx(likeness(hashes(texts[i]), hashes(texts[following])))
+    anchors = syncmers.anchor_rows(docs)
+    assert sorted((r["doc_id"], r["at"], r["h"]) for r in anchors.collect()) == sorted((i, *a) for i, t in texts.items() for a in brute_anchors(t))
+    matches = syncmers.positional_matches(anchors.where("doc_id = 6"), anchors.where("doc_id = 7")).where("shift = 0").first()
+    assert matches["shared"] >= len(brute_anchors(texts[6]))
+
+
+def test_sequences_follow_the_curve(spark, docs, monkeypatch):
+    from edgesieve.llm.textkernel import flat
+    import pyarrow as pa
+
+    monkeypatch.setattr(packing, "RANGE_BYTES", 1_500)
+    many = docs.unionByName(table(spark, ["the same text again"] * 90, 1000)).unionByName(table(spark, [None, "no id"], 2000).withColumn("doc_id", F.lit(None).cast("long")))
+    rows = sorted(packing.pack(many, vocabulary(BPE_FILE), length=256).collect(), key=lambda r: (r["sequence_id"], r["offset"]))
+    texts = {r["doc_id"]: r["text"] for r in many.collect()}
+    names = list(texts)
+    key = dict(zip(names, packing.curve_keys(*flat(pa.array([texts[i] for i in names], pa.string()))).tolist(), strict=True))
+    ranges = packing.cut_curve(many)
+    hot = set(ranges.hot.tolist())
+    cells = [key[r["doc_id"]] >> ranges.low for r in rows if r["doc_id"] is not None]
+    assert cells == sorted(cells) and len({r["sequence_id"] >> 33 for r in rows}) > 5 and hot
+    within = [key[r["doc_id"]] for r in rows if r["doc_id"] is not None and key[r["doc_id"]] not in hot]
+    assert within == sorted(within)
+    assert len({r["sequence_id"] >> 33 for r in rows if r["doc_id"] is not None and r["doc_id"] >= 1000}) > 2
+    assert sum(r["doc_id"] is None and r["start"] == 0 for r in rows) == 2
+
+
+def test_the_toxicity_sample_is_bounded_in_bytes(spark, monkeypatch):
+    texts = ["you vilest wretch " * 20 if i % 2 else "all is fine here " * 20 for i in range(200)]
+    labels = spark.createDataFrame([(i, i % 2) for i in range(200)], "doc_id long, toxic int")
+    frame = table(spark, texts)
+    seen, fit = [], mil.fit
+    monkeypatch.setattr(mil, "fit", lambda sample, *rest: seen.append(sample) or fit(sample, *rest))
+    mil.train_toxicity(frame, labels)
+    part = mil.train_toxicity(frame, labels, most_bytes=6_000)
+    assert len(seen[0]) > 120 and len(seen[1]) < 40 and sum(len(t) for t in seen[1].to_pylist()) <= 12_000
+    scores = {r["doc_id"]: r["score"] for r in mil.score_toxicity(frame, part).collect()}
+    assert all((scores[i] >= 0.5) == bool(i % 2) for i in scores)
+    assert not np.count_nonzero(mil.train_toxicity(frame, labels, most_bytes=10).weights)
+
+
+def test_operators_keep_repeated_rows_and_null_ids(spark):
+    """Each operator returns a row for each row, whatever repeats, is null or clashes."""
+    base = table(spark, [*AWKWARD, *prose(20, 3)])
+    odd = base.unionByName(base).unionByName(base.withColumn("doc_id", F.lit(None).cast("long")))
+    odd = odd.withColumn("score", F.lit("x")).withColumn("spans", F.lit(1)).withColumn("kept", F.lit("y")).withColumn("component_id", F.lit(0)).withColumn("sig", F.lit(0)).withColumn("key", F.lit(0)).withColumn("ids", F.lit(0))
+    odd = stage(odd, "odd")
+    n = odd.count()
+    labels = spark.createDataFrame([(i, i % 2, (i + 1) % 2) for i in range(11, 31)], "doc_id long, quality int, toxic int")
+    for made in (sharding.hilbert_shards(odd, 24), lattice.sample_pieces(odd, vocabulary(PIECE_FILE), with_ids=False), lineclean.clean_lines(odd), partenum.jaccard_components(odd), kneser.perplexity_filter(odd, labels), mil.score_toxicity(odd, mil.train_toxicity(odd, labels)), pii.find_personal_data(odd), syncmers.fingerprint_documents(odd)):
+        assert made.count() == n, made.columns
+    packed = packing.pack(odd, vocabulary(BPE_FILE), length=256)
+    assert packed.where("start = 0").count() == n
+    none = odd.limit(0)
+    assert kneser.perplexity_filter(none, labels.limit(0)).count() == 0 and lattice.sample_pieces(none, vocabulary(PIECE_FILE)).count() == 0
+    assert turns.repair_conversations(spark.createDataFrame([], "conv_id long, turn long, role string, text string")).count() == 0
+    extra = spark.createDataFrame([(1, 0, "user", "a", 5, "z"), (1, 0, "user", "a", 5, "z")], "conv_id long, turn long, role string, text string, chunk int, at string")
+    assert turns.repair_conversations(extra).where("turn = 0").count() == 2
+
+
+def test_pieces_decode_to_the_text(docs):
+    encoded = lattice.sample_pieces(docs, vocabulary(PIECE_FILE))
+    decoded = {r["doc_id"]: r["text"] for r in lattice.decode_pieces(encoded, vocabulary(PIECE_FILE)).collect()}
+    assert decoded == {r["doc_id"]: r["text"] or "" for r in docs.collect()}
