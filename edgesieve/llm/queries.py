@@ -66,6 +66,12 @@ def op10_curve_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(read_table(spark, sf_dir, "documents"), vocabulary(BPE_FILE))
 
 
+def components_near_copy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The graph of near copies: components of documents whose sets of five-word runs have a similarity of 0.8 or more."""
+    found = partenum.components_of(read_table(spark, sf_dir, "documents")).where("doc_id IS NOT NULL")
+    return found.select(F.col("doc_id").alias("id"), F.col("component_id").alias("component")).distinct()
+
+
 def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     import corpus_pipeline
 
@@ -73,7 +79,7 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    named = (op1_hilbert_shards, op2_sampled_pieces, op3_line_cleaning, op4_partenum_join, op5_closed_syncmers, op6_kneser_ney_quality, op7_mil_toxicity, op8_role_repair, op9_boosted_pii, op10_curve_packing, pipeline)
+    named = (op1_hilbert_shards, op2_sampled_pieces, op3_line_cleaning, op4_partenum_join, op5_closed_syncmers, op6_kneser_ney_quality, op7_mil_toxicity, op8_role_repair, op9_boosted_pii, op10_curve_packing, components_near_copy, pipeline)
     return {f.__name__: f for f in named}
 
 
@@ -108,5 +114,22 @@ SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words,
 FROM m"""
 
 
+def _join_sql(size: int, percent: int) -> str:
+    """Sets, classes of equal sets, links of classes by shared runs of words, and what links reach."""
+    letters = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
+    return f"""
+WITH RECURSIVE w AS (SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), '{letters}', '{letters.lower()}'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS ws FROM documents),
+s AS MATERIALIZED (SELECT doc_id, CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) < {size} THEN [array_to_string(ws, ' ')]
+  ELSE list_sort(list_distinct(list_transform(range(1, len(ws) - {size - 2}), lambda i: array_to_string(list_slice(ws, i, i + {size - 1}), ' ')))) END AS g FROM w),
+c AS MATERIALIZED (SELECT doc_id, len(g)::BIGINT AS n, CASE WHEN len(g) = 0 THEN doc_id ELSE min(doc_id) OVER (PARTITION BY g) END AS class_id, g FROM s),
+t AS MATERIALIZED (SELECT class_id, n, unnest(g) AS x FROM c WHERE class_id = doc_id),
+link AS MATERIALIZED (SELECT a.class_id AS u, b.class_id AS v FROM t a JOIN t b ON a.x = b.x AND a.class_id <> b.class_id GROUP BY a.class_id, b.class_id, a.n, b.n HAVING 100 * count(*) >= {percent} * (a.n + b.n - count(*))),
+reach AS (SELECT DISTINCT class_id AS id, class_id AS component FROM c UNION SELECT v, component FROM reach JOIN link ON id = u WHERE component < v),
+lowest AS (SELECT id, min(component) AS component FROM reach GROUP BY id),
+degree AS (SELECT u, count(*) AS k FROM link GROUP BY u)
+SELECT doc_id, n AS n_shingles, component AS component_id, class_id, coalesce(k, 0)::BIGINT AS n_links FROM c JOIN lowest ON class_id = id LEFT JOIN degree ON class_id = u"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op3_line_cleaning": _op3_sql()}
+    near = f"SELECT doc_id AS id, component_id AS component FROM ({_join_sql(5, 80)})"
+    return {"op3_line_cleaning": _op3_sql(), "op4_partenum_join": _join_sql(4, 85), "components_near_copy": near}
