@@ -60,7 +60,7 @@ def ranked(edges: DataFrame, seed: int = 0) -> DataFrame:
     return edges.select("src", "dst", *(c for c in edges.columns if c not in ("src", "dst", "rank")), edge_rank(seed).alias("rank"))
 
 
-def maximal_matching(edges: DataFrame, budget: Budget | None = None, mode: str = "rank_prefix", seed: int = 0, on_overflow: str = "retry", ledger: Ledger | None = None, p: float | None = None) -> DataFrame:
+def maximal_matching(edges: DataFrame, budget: Budget | None = None, mode: str = "rank_prefix", seed: int = 0, on_overflow: str = "retry", ledger: Ledger | None = None) -> DataFrame:
     """(src, dst, w, rank) of a maximal matching.
 
     ``rank_prefix`` samples by a growing threshold on one fixed rank of each edge,
@@ -68,8 +68,7 @@ def maximal_matching(edges: DataFrame, budget: Budget | None = None, mode: str =
     rank order for any budget; ``resample`` draws a fresh sample each pass. A
     sample over the budget fails (``fail``), is drawn again (``retry``) or is
     matched by rounds of joins (``split``). A rank prefix has only one sample, so
-    there ``retry`` takes half the share instead. ``p`` fixes the sampling
-    probability of a single pass, whatever the budget.
+    there ``retry`` takes half the share instead.
     """
     from edgesieve.operators.baselines import local_minimum_matching
 
@@ -84,7 +83,7 @@ def maximal_matching(edges: DataFrame, budget: Budget | None = None, mode: str =
 
     def step(state: DataFrame, live: int, turn: int) -> tuple[DataFrame, dict]:
         nonlocal reached, draw
-        share = p if p is not None else budget.sample_probability(live)
+        share = budget.sample_probability(live)
         while True:
             if mode == "rank_prefix":
                 upto = reached + int(share * (RANK_LIMIT - reached))
@@ -95,7 +94,7 @@ def maximal_matching(edges: DataFrame, budget: Budget | None = None, mode: str =
                 draw += 1
             sample = stage(sample, "sample")
             size = sample.count()
-            failed = size > budget.eta and p is None
+            failed = size > budget.eta
             if failed and on_overflow == "fail":
                 raise SampleOverflow(f"a sample of {size} edges exceeds the budget of {budget.eta}")
             if not failed or on_overflow == "split" or (mode == "rank_prefix" and upto <= reached + 1):
@@ -112,18 +111,19 @@ def maximal_matching(edges: DataFrame, budget: Budget | None = None, mode: str =
         found.append(picked)
         return after, {"rounds": 3, "sampled": size, "p": share, "max_part_edges": size, "failed": failed, "bound": min(live, int(2 * n / max(share, 1e-12)))}
 
-    # with p there is one pass, whatever is left after it
-    single = p is not None
-    # ranks are hashes: those of a staged table are computed again sooner than written
-    live = ranked(edges, seed) if is_staged(edges) else stage(ranked(edges, seed), "live")
-    done = shrink_until(live, Budget(eta=0) if single else budget, step, ledger, 1 if single else None, stalled=2.0)
-    ledger.add(done.passes, "solve" if done.fits or single else "distributed finish", rounds=1, edges_in=done.live, max_part_edges=done.live if done.fits or single else 0)
-    rest = match_in_one_task(done.edges) if done.fits or single else local_minimum_matching(done.edges)
+    done = shrink_until(_live(edges, seed), budget, step, ledger)
+    ledger.add(done.passes, "solve" if done.fits else "distributed finish", rounds=1, edges_in=done.live, max_part_edges=done.live if done.fits else 0)
+    rest = match_in_one_task(done.edges) if done.fits else local_minimum_matching(done.edges)
     for picked in found:
         rest = rest.unionByName(picked)
     return rest
 
 
+def _live(edges: DataFrame, seed: int) -> DataFrame:
+    """The ranked edges; ranks are hashes, so those of a staged table are computed again sooner than written."""
+    return ranked(edges, seed) if is_staged(edges) else stage(ranked(edges, seed), "live")
+
+
 def three_phase_matching(edges: DataFrame, p: float | str, seed: int = 0, ledger: Ledger | None = None) -> DataFrame:
     """Match a sample of probability ``p``, drop its conflicts, match the rest: three rounds, no loop.
 
@@ -131,12 +131,23 @@ def three_phase_matching(edges: DataFrame, p: float | str, seed: int = 0, ledger
     """
     if p == "auto":
         p = balanced_share(edges)
+    live = _live(edges, seed)
     if p >= 1:
         if ledger is not None:
-            m = edges.count()
+            m = live.count()
             ledger.add(0, "solve", rounds=1, edges_in=m, sampled=m, p=1.0, max_part_edges=m)
-        return match_in_one_task(ranked(edges, seed))
-    return maximal_matching(edges, seed=seed, p=p, ledger=ledger)
+        return match_in_one_task(live)
+    upto = F.lit(int(p * RANK_LIMIT))
+    sample = live.where(F.col("rank") <= upto)
+    picked = stage(match_in_one_task(sample), "matched")
+    left = drop_conflicts(live.where(F.col("rank") > upto), ends_of(picked), 2 * picked.count())
+    if ledger is not None:
+        left = stage(left, "live")
+        m, size, survivors = live.count(), sample.count(), left.count()
+        n = ends_of(live).agg(F.count_distinct("id")).first()[0]
+        ledger.add(0, "shrink", rounds=2, edges_in=m, edges_out=survivors, sampled=size, p=p, max_part_edges=size, bound=min(m, int(2 * n / p)))
+        ledger.add(1, "solve", rounds=1, edges_in=survivors, max_part_edges=survivors)
+    return match_in_one_task(left).unionByName(picked)
 
 
 def balanced_share(edges: DataFrame) -> float:
