@@ -215,6 +215,7 @@ def _plan(spark: SparkSession, d: str) -> DataFrame:
 
 
 _SINGLE = {
+    "mst_vector_blocks": (lambda spark, d: forest.vector_forest(graphs.vectors(spark, d), block=100).select(*CORE), sql.prim("vector_pairs")),
     "edge_cover_customer_supplier": (_edge_cover, _edge_cover_sql()),
     "densification_snapshots": (_densification, _DENSIFY),
     "densification_fit": (lambda spark, d: metrics.densification_fit(_densification(spark, d)), f"SELECT round(regr_slope(ln(m), ln(n)), 6) AS exponent, count(*) AS periods FROM ({_DENSIFY}) WHERE n > 1 AND m > 0"),

@@ -72,9 +72,14 @@ def user_cooccurrence(spark: SparkSession, d: str, minutes: int = 10) -> DataFra
     return canonical_edges(near.select(F.col("a.user_id").alias("src"), F.col("b.user_id").alias("dst")), "sum")
 
 
+def vectors(spark: SparkSession, d: str) -> DataFrame:
+    """(id, q): embeddings as coordinates times 10,000."""
+    return read_table(spark, d, "embeddings").select(F.col("vec_id").alias("id"), F.transform("embedding", lambda x: F.round(x.cast("double") * 10_000).cast("long")).alias("q"))
+
+
 def vector_pairs(spark: SparkSession, d: str) -> DataFrame:
-    """All pairs of vectors by squared distance of coordinates times 10,000 (a small table by design)."""
-    v = read_table(spark, d, "embeddings").select("vec_id", F.transform("embedding", lambda x: F.round(x.cast("double") * 10_000).cast("long")).alias("q"))
+    """All pairs of vectors by squared distance: a small table by design; ``forest.vector_forest`` needs no pairs."""
+    v = vectors(spark, d).withColumnRenamed("id", "vec_id")
     pairs = v.alias("a").join(v.alias("b"), F.expr("a.vec_id < b.vec_id"))
     w = F.aggregate(F.zip_with("a.q", "b.q", lambda x, y: (x - y) * (x - y)), F.lit(0).cast("long"), lambda s, x: s + x)
     return pairs.select(F.col("a.vec_id").alias("src"), F.col("b.vec_id").alias("dst"), w.alias("w"))

@@ -299,3 +299,13 @@ def test_a_share_that_balances_both_inputs(dense):
 def test_vertices_kept_by_a_predicate(spark):
     flags = spark.createDataFrame([(0, True), (1, True), (2, False)], "id long, good boolean")
     assert [tuple(r)[:2] for r in matching.keep_if_all_endpoints(graphs.path(spark, 5), flags, F.col("good")).collect()] == [(0, 1)]
+
+
+@pytest.mark.parametrize("block", [1000, 13, 4])
+def test_a_forest_of_vectors_without_their_pairs(spark, block):
+    draw = random.Random(block)
+    points = [(i * 3, [draw.randrange(6) for _ in range(3)]) for i in range(40)]
+    rows = [(a, b, sum((x - y) ** 2 for x, y in zip(p, q, strict=True))) for i, (a, p) in enumerate(points) for b, q in points[i + 1 :]]
+    frame = spark.createDataFrame(points, "id long, q array<long>")
+    assert sorted(tuple(r) for r in forest.vector_forest(frame, block).collect()) == kruskal(rows)
+    assert forest.vector_forest(frame.limit(0), block).count() == 0 and forest.vector_forest(frame.limit(1), block).count() == 0
