@@ -27,7 +27,7 @@ DIMS, BITS = 4, 8
 KEY_BITS = DIMS * BITS
 #: Text bytes in a range of the curve, and the most ranges.
 RANGE_BYTES, MOST_RANGES = 16_000_000, 1 << 18
-#: Bits of the cells that are counted to find the ranges: from 16 on, about four cells a range, 2**20 at most.
+#: Bits of the cells that are counted first to find the ranges: about four cells a range.
 LEAST_CELL_BITS, MOST_CELL_BITS = 16, 20
 PIECE = "doc_id long, start long, length long, ids_crc32 long, doc_tokens long, sequence_id long, offset long, padded_length long"
 
@@ -105,42 +105,32 @@ def _key_bytes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 class Ranges:
     """The cut of the curve: which range, or which of several, a key's rows go to.
 
-    ``cells`` are (cell, bytes) without the hot keys' bytes. A cell with more
-    bytes than a range is cut into parts of equal width; a hot key, one text or
-    rows that look alike, has ranges of its own behind its cell's, over which its
-    rows are dealt by id.
+    ``cells`` are (first key, bytes) without the hot keys' bytes, and neighbours
+    share a range while they fit. A hot key, one text or rows that look alike, has
+    ranges of its own behind its cell's, over which its rows are dealt by id.
     """
 
-    def __init__(self, cells: list[tuple[int, int]], hot: list[tuple[int, int]], size: int, bits: int):
-        self.low = KEY_BITS - bits
-        self.first, self.parts = np.zeros(1 << bits, dtype=np.int64), np.ones(1 << bits, dtype=np.int64)
+    def __init__(self, cells: dict[int, int], hot: list[tuple[int, int]], size: int):
+        # a hot key ends the cell that it stands in
+        weight = {0: 0} | cells | {k + 1: 0 for k, _ in hot}
+        starts = np.array(sorted(weight), dtype=np.int64)
         hot = sorted(hot)
         self.hot = np.array([k for k, _ in hot], dtype=np.int64)
         self.hot_first, self.hot_parts = np.zeros(len(hot), dtype=np.int64), np.ones(len(hot), dtype=np.int64)
-        weight = dict(cells)
-        of_cell: dict[int, list[int]] = {}
-        for i, (key, _) in enumerate(hot):
-            of_cell.setdefault(key >> self.low, []).append(i)
-        at, filled = 0, 0
-        for cell in sorted({*weight, *of_cell}):
-            n = weight.get(cell, 0)
-            if filled and filled + n > size:
-                at, filled = at + 1, 0
-            self.first[cell] = at
-            if n > size:
-                self.parts[cell] = min(-(-n // size), 1 << self.low)
-                at, filled = at + int(self.parts[cell]), 0
-            else:
-                filled += n
-            for i in of_cell.get(cell, ()):
+        first, at, filled, i = np.zeros(len(starts), dtype=np.int64), 0, 0, 0
+        for j, start in enumerate(starts.tolist()):
+            while i < len(hot) and hot[i][0] < start:
                 at, filled = at + (filled > 0), 0
                 self.hot_first[i], self.hot_parts[i] = at, -(-hot[i][1] // size)
-                at += int(self.hot_parts[i])
-        self.count = max(1, at + (filled > 0))
+                at, i = at + int(self.hot_parts[i]), i + 1
+            if filled and filled + weight[start] > size:
+                at, filled = at + 1, 0
+            first[j] = at
+            filled += weight[start]
+        self.starts, self.first, self.count = starts, first, max(1, at + (filled > 0))
 
     def of(self, key: np.ndarray, salt: np.ndarray) -> np.ndarray:
-        cell = key >> self.low
-        out = self.first[cell] + (((key & ((1 << self.low) - 1)) * self.parts[cell]) >> self.low)
+        out = self.first[np.searchsorted(self.starts, key, side="right") - 1]
         if len(self.hot):
             i = np.minimum(np.searchsorted(self.hot, key), len(self.hot) - 1)
             own = self.hot[i] == key
@@ -149,16 +139,30 @@ class Ranges:
 
 
 def cut_curve(docs: DataFrame) -> Ranges:
-    """The ranges of the curve for all rows' texts; the driver gets 2**20 cells and MOST_RANGES hot keys at most."""
+    """The ranges of the curve for all rows' texts.
+
+    Cells with more bytes than a range are counted again in finer cells, down to
+    single keys. The driver gets 2**20 cells, as many hot keys and heavy cells as
+    ranges at most, and 16 finer cells for each heavy one at a time.
+    """
     keys = stage(docs.select("text").mapInArrow(_key_bytes, "key long, bytes long").groupBy("key").agg(F.sum("bytes").alias("bytes")), "curve")
     total = keys.agg(F.sum("bytes")).first()[0] or 0
     size = max(RANGE_BYTES, total // MOST_RANGES + 1)
-    bits = min(KEY_BITS, MOST_CELL_BITS, max(LEAST_CELL_BITS, (4 * total // size).bit_length()))
     hot = [(r["key"], r["bytes"]) for r in keys.where(F.col("bytes") > size).collect()]
-    cells = keys.where(F.col("bytes") <= size).groupBy(F.shiftright("key", KEY_BITS - bits).alias("cell")).agg(F.sum("bytes").alias("bytes"))
-    out = Ranges([(r["cell"], r["bytes"]) for r in cells.collect()], hot, size, bits)
+    rest = keys.where(F.col("bytes") <= size)
+    shift = KEY_BITS - min(KEY_BITS, MOST_CELL_BITS, max(LEAST_CELL_BITS, (4 * total // size).bit_length()))
+    cells, within = {}, rest
+    while True:
+        found = {r["cell"]: r["bytes"] for r in within.groupBy(F.shiftright("key", shift).alias("cell")).agg(F.sum("bytes").alias("bytes")).collect()}
+        heavy = [c for c, n in found.items() if n > size]
+        cells |= {c << shift: n for c, n in found.items() if n <= size}
+        if not heavy:
+            break
+        chosen = docs.sparkSession.createDataFrame([(c,) for c in heavy], "cell long")
+        within = rest.join(F.broadcast(chosen), F.shiftright("key", shift) == F.col("cell")).drop("cell")
+        shift = max(0, shift - 4)
     unstage(keys)
-    return out
+    return Ranges(cells, hot, size)
 
 
 def tokenise(docs: DataFrame, path: str, ranges: Ranges, end_id: int = 1) -> DataFrame:
