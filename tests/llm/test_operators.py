@@ -471,10 +471,8 @@ def test_sequences_follow_the_curve(spark, docs, monkeypatch):
     key = dict(zip(names, packing.curve_keys(*flat(pa.array([texts[i] for i in names], pa.string()))).tolist(), strict=True))
     ranges = packing.cut_curve(many)
     hot = set(ranges.hot.tolist())
-    cells = [key[r["doc_id"]] >> ranges.low for r in rows if r["doc_id"] is not None]
-    assert cells == sorted(cells) and len({r["sequence_id"] >> 33 for r in rows}) > 5 and hot
-    within = [key[r["doc_id"]] for r in rows if r["doc_id"] is not None and key[r["doc_id"]] not in hot]
-    assert within == sorted(within)
+    order = [key[r["doc_id"]] for r in rows if r["doc_id"] is not None]
+    assert order == sorted(order) and len({r["sequence_id"] >> 33 for r in rows}) > 5 and hot
     assert len({r["sequence_id"] >> 33 for r in rows if r["doc_id"] is not None and r["doc_id"] >= 1000}) > 2
     assert sum(r["doc_id"] is None and r["start"] == 0 for r in rows) == 2
 
@@ -516,3 +514,18 @@ def test_pieces_decode_to_the_text(docs):
     encoded = lattice.sample_pieces(docs, vocabulary(PIECE_FILE))
     decoded = {r["doc_id"]: r["text"] for r in lattice.decode_pieces(encoded, vocabulary(PIECE_FILE)).collect()}
     assert decoded == {r["doc_id"]: r["text"] or "" for r in docs.collect()}
+
+
+def test_ranges_of_the_curve_are_even_and_in_order():
+    draw = np.random.default_rng(5)
+    keys = np.unique(np.concatenate((draw.integers(0, 1 << 32, 3000), 77 + draw.integers(0, 5000, 3000), [0, (1 << 32) - 1])))
+    weight = draw.integers(1, 100, len(keys))
+    hot = [(int(keys[10]), 5000), (int(keys[-1]), 900), (int(keys[11]), 1001)]
+    cells = {int(k): int(w) for k, w in zip(keys, weight, strict=True) if int(k) not in dict(hot)}
+    ranges = packing.Ranges(cells, hot, 800)
+    to = ranges.of(keys, np.zeros(len(keys), dtype=np.uint64))
+    assert (np.diff(to) >= 0).all() and to.max() < ranges.count
+    cold = ~np.isin(keys, [k for k, _ in hot])
+    assert np.bincount(to[cold], weights=weight[cold]).max() <= 800 and not set(to[~cold]) & set(to[cold])
+    many = ranges.of(np.full(5000, keys[10]), draw.integers(0, 1 << 60, 5000).astype(np.uint64))
+    assert len(set(many)) == 7 and np.bincount(many).max() < 900
