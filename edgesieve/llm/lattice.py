@@ -11,6 +11,7 @@ a text always join to its bytes.
 
 from __future__ import annotations
 
+import math
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
@@ -23,6 +24,8 @@ from edgesieve.llm.textkernel import U64, HashTable, flat, hash_between, mix, pi
 
 #: Text bytes whose lattices are held at once.
 PIECE_BYTES = 1_200_000
+#: Bytes from which a segment, such as a text without blanks, is worked on by itself and not in step with others.
+LONG = 2_000
 
 
 class Pieces:
@@ -99,6 +102,26 @@ def _segments(data: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]
     return starts, np.append(starts[1:], len(data))
 
 
+def _filter_alone(score: np.ndarray, lengths: list[int]) -> None:
+    """The same for one long segment, in place: a walk over the pieces that end at each byte, then whole columns at once."""
+    rows, columns = np.nonzero(np.isfinite(score))
+    sizes, values = np.array(lengths)[columns].tolist(), score[rows, columns].tolist()
+    heads = np.searchsorted(rows, np.arange(len(score) + 1)).tolist()
+    alpha = [0.0] + [-math.inf] * len(score)
+    for end in range(len(score)):
+        ways = [v + alpha[end + 1 - size] for v, size in zip(values[heads[end] : heads[end + 1]], sizes[heads[end] : heads[end + 1]], strict=True) if size <= end + 1]
+        top = max(ways, default=-math.inf)
+        if top > -math.inf:
+            alpha[end + 1] = top + math.log(sum(math.exp(w - top) for w in ways))
+    reach = np.array(alpha)
+    for a in range(0, len(score), 100_000):
+        part = score[a : a + 100_000]
+        for j, size in enumerate(lengths):
+            from_ = np.arange(a, a + len(part)) + 1 - size
+            part[:, j] += np.where(from_ >= 0, reach[np.maximum(from_, 0)] - reach[a + 1 : a + 1 + len(part)], -np.inf)
+        part[:] = np.cumsum(np.exp(np.where(np.isnan(part), -np.inf, part)), axis=1)
+
+
 def _filter(model: Pieces, data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """For each byte place of the segments (longest first): cumulative weights and ids of the pieces that end there."""
     length = ends - starts
@@ -117,22 +140,26 @@ def _filter(model: Pieces, data: np.ndarray, starts: np.ndarray, ends: np.ndarra
     alpha = np.full(len(flat_data) + len(starts), -np.inf, dtype=np.float32)
     first = at[:-1] + np.arange(len(starts))
     alpha[first] = 0
-    for q in range(1, int(length[0]) + 1 if len(length) else 1):
+    # which way a segment goes depends on its own length only, so its numbers don't depend on its neighbours
+    alone = int(np.searchsorted(-length, -LONG, side="left"))
+    for i in range(alone):
+        _filter_alone(score[at[i] : at[i + 1]], lengths)
+    for q in range(1, int(length[alone]) + 1 if len(length) > alone else 1):
         k = int(np.searchsorted(-length, -q, side="right"))  # those with q bytes or more come first
-        end = at[:k] + q - 1
+        end = at[alone:k] + q - 1
         value = score[end]
         for j, size in enumerate(lengths):
             if size > q:
                 value[:, j:] = -np.inf
                 break
-            value[:, j] += alpha[first[:k] + q - size]
+            value[:, j] += alpha[first[alone:k] + q - size]
         top = value.max(axis=1, keepdims=True)
         # a place inside a character may end no piece
         weight = np.exp(value - np.where(np.isfinite(top), top, 0))
         total = np.cumsum(weight, axis=1)
         score[end] = total
         with np.errstate(divide="ignore"):
-            alpha[first[:k] + q] = np.log(total[:, -1]) + np.where(np.isfinite(top[:, 0]), top[:, 0], -np.inf)
+            alpha[first[alone:k] + q] = np.log(total[:, -1]) + np.where(np.isfinite(top[:, 0]), top[:, 0], -np.inf)
     return score, ids, at
 
 
@@ -151,7 +178,19 @@ def sample(model: Pieces, data: np.ndarray, at: np.ndarray, keys: np.ndarray, se
     row = np.searchsorted(at, starts, side="right") - 1
     stream = mix(mix(keys.view(np.uint64) ^ U64(seed * 2 + 1)))[row]
     found = np.full(len(data), -1, dtype=np.int32)
-    live, q = np.arange(len(starts)), ends - starts
+    long = ends - starts > LONG
+    for i in np.flatnonzero(long).tolist():
+        spots = np.arange(starts[i], ends[i] + 1) - at[row[i]]
+        u = (mix(stream[i] + spots.astype(np.uint64) * U64(0x9E3779B97F4A7C15)) >> U64(40)).astype(np.float32) * np.float32(2.0**-24)
+        q = int(ends[i] - starts[i])
+        while q:
+            line = weights[base[i] + q - 1]
+            pick = min(int((line <= u[q] * line[-1]).sum()), len(line) - 1)
+            chosen = ids[base[i] + q - 1, pick]
+            q -= int(model.length[chosen])
+            found[starts[i] + q] = chosen
+    live = np.flatnonzero(~long)
+    q = (ends - starts)[live]
     while len(live):
         end = base[live] + q - 1
         spot = (starts[live] + q - at[row[live]]).astype(np.uint64)
