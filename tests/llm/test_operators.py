@@ -529,3 +529,47 @@ def test_ranges_of_the_curve_are_even_and_in_order():
     assert np.bincount(to[cold], weights=weight[cold]).max() <= 800 and not set(to[~cold]) & set(to[cold])
     many = ranges.of(np.full(5000, keys[10]), draw.integers(0, 1 << 60, 5000).astype(np.uint64))
     assert len(set(many)) == 7 and np.bincount(many).max() < 900
+
+
+def test_curve_of_the_metadata_follows_the_definition(spark, docs, tmp_path):
+    import xxhash
+
+    rows, dims, cells = docs.collect(), ["source", "lang", "n_chars", "doc_id"], 32
+
+    def coordinates(name):
+        values = [r[name] for r in rows]
+        if name in ("n_chars", "doc_id"):
+            order = sorted(v for v in values if v is not None)
+            cuts = [order[max(0, -(-len(order) * i // cells) - 1)] for i in range(1, cells)]
+            return [0 if v is None else sum(c <= v for c in cuts) for v in values]
+        place = [(lambda h: (h - (1 << 64) if h >> 63 else h) % sharding.STRING_BINS)(xxhash.xxh64((v or "").encode(), seed=42).intdigest()) for v in values]
+        count = Counter(place)
+        below = {b: sum(n for c, n in count.items() if c < b) for b in count}
+        return [below[b] * cells // len(values) for b in place]
+
+    want = index_array(np.array([coordinates(d) for d in dims]).T, 5)
+    got = {r["doc_id"]: r["curve"] for r in sharding.hilbert_shards(docs, 24, dims).collect()}
+    assert [got[r["doc_id"]] for r in rows] == want.tolist()
+    sharding.write_shards(docs.repartition(3), f"{tmp_path}/shards", dims)
+    files = spark.read.parquet(f"{tmp_path}/shards").select("*", F.col("_metadata.file_name").alias("file")).collect()
+    assert sorted((r["doc_id"], r["clash"]) for r in files) == sorted((r["doc_id"], r["clash"]) for r in rows)
+    runs = {}
+    for r in files:
+        runs.setdefault(r["file"], []).append(got[r["doc_id"]])
+    spans = sorted((min(v), max(v)) for v in runs.values())
+    assert all(a[1] <= b[0] for a, b in itertools.pairwise(spans))
+
+
+def test_long_segments_get_the_same_pieces(monkeypatch):
+    model, draw = lattice.pieces_of(vocabulary(PIECE_FILE), 1.0), random.Random(6)
+    texts = ["".join(draw.choice(["river", "stone", "the", "é", "7", "ß", "walks"]) for _ in range(n)).encode() for n in (3, 40, 300)]
+    data = np.frombuffer(b"".join(texts), dtype=np.uint8)
+    at = np.concatenate(([0], np.cumsum([len(t) for t in texts])))
+    keys = np.array([5, 6, 7])
+    step, first = lattice.sample(model, data, at, keys, 1)
+    monkeypatch.setattr(lattice, "LONG", 20)
+    alone, again = lattice.sample(model, data, at, keys, 1)
+    assert np.array_equal(step, alone) and np.array_equal(first, again) and model.join(alone).tobytes() == data.tobytes()
+    # a text's pieces don't depend on what stands beside it
+    single, _ = lattice.sample(model, data[at[2] :], at[2:] - at[2], keys[2:], 1)
+    assert np.array_equal(single, alone[again[2] :])
