@@ -17,6 +17,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from edgesieve.llm.textkernel import NOT_TERM, U64, flat, hash_between, pieces, prefix_hash, word_bounds
+from edgesieve.runtime import release
 
 TERM_BITS = 20
 #: Byte lengths of the word beginnings that are terms beside the word; they carry what inflected forms share.
@@ -65,13 +66,9 @@ def fit(texts: pa.Array, labels: np.ndarray, weights: np.ndarray, steps: int = 1
     """
     size = 1 << TERM_BITS
     seen = np.zeros((2, size + 1))
-    parts, sentences, doc, at = [], [], [], 0
-    for a, b, data, offsets in pieces(*flat(texts)):
+    whole, starts_of = flat(texts)
+    for a, b, data, offsets in pieces(whole, starts_of):
         place, sentence, per_row, _, _ = _terms(data, offsets)
-        parts.append(place)
-        sentences.append(sentence + at)
-        doc.append(np.repeat(np.arange(a, b), np.diff(per_row)))
-        at += int(per_row[-1])
         cuts = np.searchsorted(sentence, per_row)
         for i in range(b - a):
             seen[int(labels[a + i]), np.unique(place[:, cuts[i] : cuts[i + 1]])] += 1
@@ -80,10 +77,16 @@ def fit(texts: pa.Array, labels: np.ndarray, weights: np.ndarray, steps: int = 1
     error = np.sqrt(np.maximum(share * (1 - share), 1e-12) * (1 / docs).sum())
     kept = (np.abs(seen[1] / docs[1] - seen[0] / docs[0]) >= least_z * error) & (seen.sum(axis=0) >= rare)
     kept[size] = False
-    used = [(np.flatnonzero(kept[p].ravel()), p, s) for p, s in zip(parts, sentences, strict=True)]
-    flat_terms = np.concatenate([p.ravel()[u] for u, p, _ in used])
-    sentence = np.concatenate([s[u % max(len(s), 1)] for u, _, s in used])
-    doc = np.concatenate(doc)
+    # terms are found again rather than held: only those with a weight stay
+    terms, sentences, doc, at = [], [], [], 0
+    for a, b, data, offsets in pieces(whole, starts_of):
+        place, sentence, per_row, _, _ = _terms(data, offsets)
+        hits = np.flatnonzero(kept[place].ravel())
+        terms.append(place.ravel()[hits])
+        sentences.append(sentence[hits % max(len(sentence), 1)] + at)
+        doc.append(np.repeat(np.arange(a, b, dtype=np.int32), np.diff(per_row)))
+        at += int(per_row[-1])
+    flat_terms, sentence, doc = np.concatenate(terms), np.concatenate(sentences), np.concatenate(doc)
     names, compact = np.unique(flat_terms, return_inverse=True)
     w, bias = np.zeros(len(names)), -6.0
     total = weights.sum()
@@ -137,6 +140,7 @@ def train_toxicity(docs: DataFrame, labels: DataFrame, most_each: int = 3000, mo
     weight = {y: counts[y] / len(ids) for y, ids in kept.items()}
     rows = docs.sparkSession.createDataFrame([(i, y) for y, ids in kept.items() for i in ids], "__id long, toxic int")
     sample = docs.select("doc_id", "text").join(F.broadcast(rows), F.col("doc_id") == F.col("__id")).groupBy("doc_id", "toxic").agg(F.max(F.coalesce("text", F.lit(""))).alias("text"))
+    release(docs.sparkSession)
     got = sample.toArrow().combine_chunks().sort_by("doc_id")
     labels_of = np.asarray(got.column("toxic"))
     return fit(got.column("text"), labels_of, np.array([weight[y] for y in labels_of.tolist()]))
