@@ -3,8 +3,9 @@
 Each round sends every vertex's larger neighbours, then its smaller ones, to the
 smallest vertex it sees. The edge set ends as stars around the smallest vertex
 of each component, after a number of rounds that grows with the logarithm of the
-longest path in practice. Minima are pre-aggregated and joined back, so a hub's
-neighbours never meet in one task.
+longest path in practice. Minima are pre-aggregated, but the join that hands them
+back sends a hub's edges to one task, which sorts and streams them: its time grows
+with the largest degree, its memory does not.
 """
 
 from __future__ import annotations
