@@ -64,7 +64,8 @@ def main() -> None:
         timed(f"forest_parts{count}", lambda n=count: forest.minimum_spanning_forest(dense, Budget(eta=2 * edges["supplier_coorder"] // n)))
     timed("sequential_forest", lambda: baselines.sequential_forest(dense))
     timed("components", lambda: forest.connected_components(dense))
-    timed("minimum_cut", lambda: mincut.minimum_cut(dense))
+    timed("minimum_cut", lambda: mincut.minimum_cut(dense, copies=4, target=178))
+    timed("minimum_cut_all_copies", lambda: mincut.minimum_cut(dense))
     if EDGES:
         big = stage(graphs.random_edges(spark, max(2, EDGES // 50), EDGES), "bench")
         edges["random"] = big.count()

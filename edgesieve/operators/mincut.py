@@ -98,6 +98,115 @@ def label_forest(labelled: DataFrame, budget: Budget | None = None, ledger: Ledg
     return out
 
 
+#: The multipliers of the 64-bit hash that Spark's xxhash64 computes.
+_M1, _M2, _M3, _M4, _M5 = (np.uint64(x) for x in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5))
+
+
+def _turn(x: np.ndarray, by: int) -> np.ndarray:
+    return (x << np.uint64(by)) | (x >> np.uint64(64 - by))
+
+
+def _hash_step(state: np.ndarray, value: np.ndarray, wide: bool) -> np.ndarray:
+    """The hash after one more value: 8 bytes where ``wide``, else 4."""
+    if wide:
+        h = (state + _M5 + np.uint64(8)) ^ (_turn(value * _M2, 31) * _M1)
+        h = _turn(h, 27) * _M1 + _M4
+    else:
+        h = (state + _M5 + np.uint64(4)) ^ (value * _M1)
+        h = _turn(h, 23) * _M2 + _M3
+    h = (h ^ (h >> np.uint64(33))) * _M2
+    h = (h ^ (h >> np.uint64(29))) * _M3
+    return h ^ (h >> np.uint64(32))
+
+
+def label_array(src: np.ndarray, dst: np.ndarray, w: np.ndarray, seed: int, copy: int) -> np.ndarray:
+    """The labels of :func:`edge_label` for the edges of one copy."""
+    h = np.array([42], dtype=np.uint64)
+    for value in (seed, copy):
+        h = _hash_step(h, np.array([value], dtype=np.uint64), False)
+    for value in (src, dst):
+        h = _hash_step(h, value.astype(np.int64).view(np.uint64), True)
+    return -np.log(((h & np.uint64((1 << 52) - 1)).astype(np.float64) + 0.5) / float(1 << 52)) / w
+
+
+def _blocks(edges: DataFrame, n: int, copies: int, parts: int, budget: Budget) -> int:
+    """Over how many blocks of copies a part's edges are dealt: enough tasks, and at most the budget's rows out of one."""
+    tasks = 2 * edges.sparkSession.sparkContext.defaultParallelism
+    return min(copies, max(-(-tasks // parts), -(-copies * min(n, budget.eta) // budget.eta)))
+
+
+def _dealt(edges: DataFrame, parts: int, blocks: int) -> DataFrame:
+    part = (edge_rank(29) % parts).cast("int").alias("part")
+    return edges.select("src", "dst", "w", part, F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))).alias("block"))
+
+
+def copy_forests(edges: DataFrame, n: int, copies: int, seed: int = 0, budget: Budget | None = None, ledger: Ledger | None = None) -> DataFrame:
+    """:func:`label_forest` of :func:`label_copies`, where edges are shuffled once for a block of copies and not for each.
+
+    A task has one part of the edges and makes the forests of its block's copies,
+    whose labels are hashes that it computes itself.
+    """
+    budget = budget or Budget()
+    m = edges.count()
+    parts = 1 if m <= budget.eta else budget.parts(m)
+    blocks = _blocks(edges, n, copies, parts, budget)
+
+    def forests(table: pa.Table) -> pa.Table:
+        src, dst, w = (np.asarray(table[c]) for c in ("src", "dst", "w"))
+        out = []
+        for copy in range(int(table["block"][0].as_py()), copies, blocks):
+            label = label_array(src, dst, w, seed, copy)
+            order = np.lexsort((dst, src, label))
+            picked = order[local_forest(src[order], dst[order])[0]]
+            out.append(pa.table({"copy": pa.array(np.full(len(picked), copy, dtype=np.int32)), "src": pa.array(src[picked]), "dst": pa.array(dst[picked]), "label": pa.array(label[picked])}))
+        return pa.concat_tables(out)
+
+    found = stage(_dealt(edges, parts, blocks).groupBy("part", "block").applyInArrow(lambda t: forests(t), "copy int, src long, dst long, label double"), "copy-forests")
+    if ledger is not None:
+        ledger.add(0, "label forests", rounds=1, edges_in=m * copies, edges_out=found.count(), parts=parts * blocks, max_part_edges=-(-m // parts))
+    if parts == 1:
+        return found
+    out = label_forest(found, budget, ledger)
+    unstage(found)
+    return out
+
+
+def contract_copies(edges: DataFrame, components: DataFrame, n: int, copies: int, budget: Budget | None = None) -> DataFrame:
+    """:func:`contract` of :func:`copies_of`, where a task renames one part of the edges for a block of copies.
+
+    The new names of a block's copies, n rows for each at most, are sent to each
+    part; parallel edges are added up in the task before they are shuffled.
+    """
+    budget = budget or Budget()
+    parts = max(1, budget.parts(edges.count()))
+    blocks = _blocks(edges, n, copies, parts, budget)
+
+    def renamed(edge: pa.Table, names: pa.Table) -> pa.Table:
+        src, dst, w = (np.asarray(edge[c]) for c in ("src", "dst", "w"))
+        order = np.lexsort((np.asarray(names["id"]), np.asarray(names["copy"])))
+        copy, old, new = (np.asarray(names[c])[order] for c in ("copy", "id", "component"))
+        out = []
+        for c in np.unique(copy) if len(src) else ():
+            a, b = np.searchsorted(copy, c), np.searchsorted(copy, c, side="right")
+            ends = []
+            for end in (src, dst):
+                at = np.minimum(np.searchsorted(old[a:b], end), b - a - 1)
+                ends.append(np.where(old[a:b][at] == end, new[a:b][at], end))
+            low, high = np.minimum(*ends), np.maximum(*ends)
+            kept = np.flatnonzero(low != high)
+            kept = kept[np.lexsort((high[kept], low[kept]))]
+            if len(kept):
+                x, y = low[kept], high[kept]
+                heads = np.flatnonzero(np.concatenate(([True], (x[1:] != x[:-1]) | (y[1:] != y[:-1]))))
+                out.append(pa.table({"copy": pa.array(np.full(len(heads), c, dtype=np.int32)), "src": pa.array(x[heads]), "dst": pa.array(y[heads]), "w": pa.array(np.add.reduceat(w[kept], heads))}))
+        return pa.concat_tables(out) if out else pa.table({"copy": pa.array([], pa.int32()), "src": pa.array([], pa.int64()), "dst": pa.array([], pa.int64()), "w": pa.array([], pa.int64())})
+
+    left = _dealt(edges, parts, blocks).groupBy("part", "block")
+    right = components.select("copy", "id", "component", (F.col("copy") % blocks).cast("int").alias("block"), F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part")).groupBy("part", "block")
+    summed = left.cogroup(right).applyInArrow(lambda a, b: renamed(a, b), "copy int, src long, dst long, w long")
+    return summed.groupBy("copy", "src", "dst").agg(F.sum("w").alias("w"))
+
+
 def find_threshold_forest(forest: DataFrame, n: int, target: int) -> DataFrame:
     """(copy, threshold) that leaves ``target`` components: the (n - target)-th smallest forest label.
 
@@ -215,12 +324,13 @@ def cut_copies(edges: DataFrame, n: int, copies: int, target: int, seed: int = 0
         found = exact(copies_of(edges, 1))
         return found.select("copy", "value").distinct(), found.select("copy", F.col("component").alias("id"))
     labelled = label_copies(edges, copies, seed)
-    forest = label_forest(labelled, budget, ledger)
+    forest = copy_forests(edges, n, copies, seed, budget, ledger)
     thresholds = find_threshold_forest(forest, n, target) if search == "forest" else find_threshold_search(labelled, n, target, fanout, budget, ledger)
     thresholds = stage(thresholds, "thresholds")
     under = forest.join(thresholds, "copy").where("label <= threshold").select("copy", "src", "dst")
     components = stage(merged_vertices(under, budget), "renamed")
-    small = contract(copies_of(edges, copies), components, parts)
+    # a copy's new names fit a task, or both sides are joined
+    small = contract_copies(edges, components, n, copies, budget) if n <= budget.eta else contract(copies_of(edges, copies), components, parts)
     found = exact(small)
     ledger.add(0, "contract", rounds=4, parts=parts or 0)
     sides = found.join(components, ["copy", "component"], "left").select("copy", F.coalesce("id", "component").alias("id"))

@@ -309,3 +309,20 @@ def test_a_forest_of_vectors_without_their_pairs(spark, block):
     frame = spark.createDataFrame(points, "id long, q array<long>")
     assert sorted(tuple(r) for r in forest.vector_forest(frame, block).collect()) == kruskal(rows)
     assert forest.vector_forest(frame.limit(0), block).count() == 0 and forest.vector_forest(frame.limit(1), block).count() == 0
+
+
+@pytest.mark.parametrize("eta", [100_000, 400])
+def test_blocks_of_copies_give_what_each_copy_gives(dense, eta):
+    budget, n, copies = Budget(eta=eta), 80, 7
+    labelled = mincut.label_copies(dense, copies, 3)
+    by_hash = {(r["copy"], r["src"], r["dst"]): r["label"] for r in labelled.collect()}
+    src, dst, w = (np.array(c) for c in zip(*dense.select("src", "dst", "w").collect(), strict=True))
+    for copy in range(copies):
+        mine = mincut.label_array(src, dst, w, 3, copy)
+        assert all(by_hash[copy, u, v] == pytest.approx(x, rel=1e-12) for u, v, x in zip(src.tolist(), dst.tolist(), mine.tolist(), strict=True))
+    forests = stage(mincut.copy_forests(dense, n, copies, 3, budget), "forests")
+    assert sorted(r[:3] for r in forests.collect()) == sorted(r[:3] for r in mincut.label_forest(labelled, budget).collect())
+    under = forests.join(mincut.find_threshold_forest(forests, n, 12), "copy").where("label <= threshold").select("copy", "src", "dst")
+    names = stage(mincut.merged_vertices(under, budget), "names")
+    one = sorted(map(tuple, mincut.contract_copies(dense, names, n, copies, budget).select("copy", "src", "dst", "w").collect()))
+    assert one == sorted(map(tuple, mincut.contract(mincut.copies_of(dense, copies), names, 3).select("copy", "src", "dst", "w").collect()))
