@@ -265,7 +265,7 @@ def test_weighted_classes_over_the_budget_have_the_same_answer(dense):
     want = sorted(tuple(r) for r in weighted.weighted_matching(dense).select("src", "dst", "w").collect())
     ledger = Ledger()
     got = sorted(tuple(r) for r in weighted.weighted_matching(dense, Budget(eta=5, max_passes=1), ledger=ledger).select("src", "dst", "w").collect())
-    assert got == want and ledger.rows[-1].max_part_edges > 5
+    assert got == want and any(r.step == "solve" and r.max_part_edges > 5 for r in ledger.rows)
     with pytest.raises(matching.SampleOverflow):
         weighted.class_matchings(dense, Budget(eta=5, max_passes=0), on_overflow="fail")
     assert weighted.normalise(dense)[0].agg(F.min("relative")).first()[0] == 1
