@@ -326,3 +326,22 @@ def test_blocks_of_copies_give_what_each_copy_gives(dense, eta):
     names = stage(mincut.merged_vertices(under, budget), "names")
     one = sorted(map(tuple, mincut.contract_copies(dense, names, n, copies, budget).select("copy", "src", "dst", "w").collect()))
     assert one == sorted(map(tuple, mincut.contract(mincut.copies_of(dense, copies), names, 3).select("copy", "src", "dst", "w").collect()))
+
+
+def test_exact_cover_sizes_never_take_the_edges_to_the_driver(spark, monkeypatch):
+    draw = random.Random(3)
+    for k in range(4):
+        rows = sorted({(u, 100 + v) for u in range(30) for v in range(40) if draw.random() < 0.03 * (k + 1)})
+        edges = spark.createDataFrame([(u, v, 1) if draw.random() < 0.5 else (v, u, 1) for u, v in rows], EDGES)
+        best = baselines.exact_matching_size(rows)
+        monkeypatch.setattr(type(edges), "collect", lambda self, own=type(edges).collect: own(self) if len(self.columns) < 2 or self.columns[:2] != ["src", "dst"] else pytest.fail("edges on the driver"))
+        for left in (None, lambda c: c < 100):
+            found = baselines.exact_cover_sizes(edges, left).first()
+            assert found["matching"] == found["vertex_cover"] == best
+        sides = baselines.turned(edges, lambda c: c < 100)
+        cover = baselines.least_cover(sides, eta=10)  # samples of ten edges: the cover is mended in rounds
+        assert cover.count() == best and not matching.drop_conflicts(sides, cover).count()
+        monkeypatch.undo()
+    with pytest.raises(ValueError):
+        baselines.exact_matching(spark.createDataFrame([(1, 2, 1), (2, 3, 1), (1, 3, 1)], EDGES))
+    assert baselines.exact_matching(spark.createDataFrame([], EDGES)) == 0
