@@ -9,7 +9,7 @@ from edgesieve.hashing import rank_sql
 from edgesieve.kernels import exact_min_cut
 from edgesieve.ledger import Ledger
 from edgesieve.model import canonical_edges
-from edgesieve.operators import baselines, certify, covers, forest, matching, mincut, weighted
+from edgesieve.operators import baselines, certify, covers, forest, matching, metrics, mincut, weighted
 from edgesieve.operators.components import star_components
 from edgesieve.plans import queries
 from edgesieve.runtime import stage
@@ -345,3 +345,20 @@ def test_exact_cover_sizes_never_take_the_edges_to_the_driver(spark, monkeypatch
     with pytest.raises(ValueError):
         baselines.exact_matching(spark.createDataFrame([(1, 2, 1), (2, 3, 1), (1, 3, 1)], EDGES))
     assert baselines.exact_matching(spark.createDataFrame([], EDGES)) == 0
+
+
+def test_triangles_by_blocks_make_no_wedges(spark, monkeypatch):
+    draw = random.Random(4)
+    for share, kept in ((0.4, 60), (0.02, 60), (1.0, 12)):
+        rows = [(u, v, 1) for u in range(kept) for v in range(u) if draw.random() < share]
+        edges = spark.createDataFrame([(v, u, w) for u, v, w in rows], EDGES)
+        pairs = {(u, v) for u, v, _ in rows}
+        around = {u: {v for x, v in pairs if x == u} for u in range(kept)}
+        brute = sum(len(around[u] & around[v]) for u, v in pairs)
+        for blocks in (1, 2, 5):
+            assert metrics.block_triangles(edges, blocks).first()[0] == brute
+        assert metrics.wedge_triangles(edges).first()[0] == metrics.triangles(edges).first()[0] == brute
+    monkeypatch.setattr(metrics, "wedge_triangles", lambda e: pytest.fail("wedges of a dense graph"))
+    assert metrics.triangles(graphs.clique(spark, 30)).first()[0] == 4060
+    monkeypatch.undo()
+    assert metrics.triangles(spark.createDataFrame([], EDGES)).first()[0] == 0
