@@ -1,6 +1,7 @@
 import random
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -362,3 +363,17 @@ def test_triangles_by_blocks_make_no_wedges(spark, monkeypatch):
     assert metrics.triangles(graphs.clique(spark, 30)).first()[0] == 4060
     monkeypatch.undo()
     assert metrics.triangles(spark.createDataFrame([], EDGES)).first()[0] == 0
+
+
+def test_forest_of_one_task_reduces_what_it_gathers(spark):
+    draw = random.Random(5)
+    rows = [(u, v, draw.randint(1, 50)) for u in range(25) for v in range(u + 1, 25)]
+    want = kruskal(rows)
+    fold, most = forest.ForestFold(most=30), 0
+    for at in range(0, len(rows), 7):
+        fold.add(pa.table(dict(zip(("src", "dst", "w"), map(list, zip(*rows[at : at + 7], strict=True)), strict=True))))
+        most = max(most, fold.rows)
+    assert most <= 24 + 30 + 7 < len(rows)
+    assert sorted(zip(*fold.done().to_pydict().values(), strict=True)) == sorted(want)
+    edges = spark.createDataFrame(rows, EDGES)
+    assert sorted(tuple(r) for r in baselines.sequential_forest(edges).collect()) == sorted(want)
