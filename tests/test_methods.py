@@ -6,6 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from edgesieve.budget import Budget, CutParams, density, predict
+from edgesieve.functions import udfs
 from edgesieve.hashing import rank_sql
 from edgesieve.kernels import exact_min_cut
 from edgesieve.ledger import Ledger
@@ -377,3 +378,16 @@ def test_forest_of_one_task_reduces_what_it_gathers(spark):
     assert sorted(zip(*fold.done().to_pydict().values(), strict=True)) == sorted(want)
     edges = spark.createDataFrame(rows, EDGES)
     assert sorted(tuple(r) for r in baselines.sequential_forest(edges).collect()) == sorted(want)
+
+
+def test_sql_forest_reduces_what_it_gathers():
+    draw = random.Random(6)
+    rows = [(u, v, draw.randint(1, 50)) for u in range(25) for v in range(u + 1, 25)]
+    one = udfs.PartitionForest.func()
+    one.most, most = 30, 0
+    for at in range(0, len(rows), 7):
+        list(one.eval(pa.RecordBatch.from_pydict(dict(zip(("src", "dst", "w"), map(list, zip(*rows[at : at + 7], strict=True)), strict=True)))))
+        most = max(most, sum(len(part[0]) for part in one.held))
+    assert most <= 24 + 30 + 7 < len(rows)
+    (table,) = one.terminate()
+    assert sorted(zip(*table.to_pydict().values(), strict=True)) == sorted(kruskal(rows))
