@@ -391,3 +391,13 @@ def test_sql_forest_reduces_what_it_gathers():
     assert most <= 24 + 30 + 7 < len(rows)
     (table,) = one.terminate()
     assert sorted(zip(*table.to_pydict().values(), strict=True)) == sorted(kruskal(rows))
+
+
+def test_udaf_forest_weight_gets_the_edges_that_matter(spark):
+    draw = random.Random(7)
+    rows = [(u, v, draw.randint(1, 50)) for u in range(25) for v in range(u + 1, 25)]
+    edges = spark.createDataFrame(rows, EDGES).coalesce(2)
+    assert forest.shrink_in_place(edges).count() <= 48 < len(rows)
+    query = queries._METHODS["udaf_forest_weight"][1](edges)
+    assert query.first()[0] == sum(w for _, _, w in kruskal(rows))
+    assert "MapInArrow" in query._jdf.queryExecution().toString()
