@@ -401,3 +401,18 @@ def test_udaf_forest_weight_gets_the_edges_that_matter(spark):
     query = queries._METHODS["udaf_forest_weight"][1](edges)
     assert query.first()[0] == sum(w for _, _, w in kruskal(rows))
     assert "MapInArrow" in query._jdf.queryExecution().toString()
+
+
+def test_one_task_takes_edges_in_batches(spark):
+    draw = random.Random(8)
+    rows = [(u, v, draw.randint(1, 9)) for u in range(40) for v in range(u + 1, 40)]
+    edges = matching.ranked(spark.createDataFrame(rows, EDGES))
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "50")
+    try:
+        found = matching.match_in_one_task(edges)
+        got = sorted((r["src"], r["dst"]) for r in found.collect())
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    assert got == greedy([(r["src"], r["dst"], r["rank"]) for r in edges.collect()])
+    plan = found._jdf.queryExecution().toString()
+    assert "MapInArrow" in plan and "FlatMapGroupsInArrow" not in plan
