@@ -416,3 +416,13 @@ def test_one_task_takes_edges_in_batches(spark):
     assert got == greedy([(r["src"], r["dst"], r["rank"]) for r in edges.collect()])
     plan = found._jdf.queryExecution().toString()
     assert "MapInArrow" in plan and "FlatMapGroupsInArrow" not in plan
+
+
+def test_planted_cut_is_made_of_given_tables(spark, tmp_path):
+    spark.range(40).select(F.col("id").alias("c_custkey")).write.parquet(str(tmp_path / "customer.parquet"))
+    spark.range(400).select(F.col("id").alias("o_orderkey")).write.parquet(str(tmp_path / "orders.parquet"))
+    spark.range(25).select(F.col("id").cast("int").alias("n_nationkey")).write.parquet(str(tmp_path / "nation.parquet"))
+    edges = [tuple(r) for r in queries._SINGLE["gen_planted_cut"][0](spark, str(tmp_path)).collect()]
+    assert len(edges) == len(set(edges)) and {x for e in edges for x in e[:2]} == set(range(40))
+    assert sorted(e[:2] for e in edges if e[0] < 20 <= e[1]) == [(k, k + 20) for k in range(6)]
+    assert exact_min_cut(*(np.array(x) for x in zip(*edges, strict=True)))[0] == 6
