@@ -426,3 +426,10 @@ def test_planted_cut_is_made_of_given_tables(spark, tmp_path):
     assert len(edges) == len(set(edges)) and {x for e in edges for x in e[:2]} == set(range(40))
     assert sorted(e[:2] for e in edges if e[0] < 20 <= e[1]) == [(k, k + 20) for k in range(6)]
     assert exact_min_cut(*(np.array(x) for x in zip(*edges, strict=True)))[0] == 6
+
+
+def test_plan_is_of_a_given_table(spark, tmp_path):
+    # ten orders of three parts each, without a part in common
+    spark.range(30).select((F.col("id") % 10).alias("l_orderkey"), F.col("id").alias("l_partkey")).write.parquet(str(tmp_path / "lineitem.parquet"))
+    rows = queries._SINGLE["plan_methods"][0](spark, str(tmp_path)).collect()
+    assert {(r["n"], r["m"]) for r in rows} == {(30, 30)} and len(rows) == 7
