@@ -433,3 +433,18 @@ def test_plan_is_of_a_given_table(spark, tmp_path):
     spark.range(30).select((F.col("id") % 10).alias("l_orderkey"), F.col("id").alias("l_partkey")).write.parquet(str(tmp_path / "lineitem.parquet"))
     rows = queries._SINGLE["plan_methods"][0](spark, str(tmp_path)).collect()
     assert {(r["n"], r["m"]) for r in rows} == {(30, 30)} and len(rows) == 7
+
+
+def test_vector_pairs_are_products_of_groups(spark, tmp_path, monkeypatch):
+    draw = random.Random(11)
+    rows = [(k * 3, [draw.randint(-9, 9) / 10 for _ in range(3)]) for k in range(40)] + [(200, None), (201, [0.1, None, 0.2]), (202, [0.5]), (None, [0.1, 0.2, 0.3])]
+    spark.createDataFrame(rows, "vec_id long, embedding array<float>").write.parquet(str(tmp_path / "embeddings.parquet"))
+    scaled = {k: v and [None if x is None else round(x * 10_000) for x in v] for k, v in rows if k is not None}
+    apart = lambda a, b: sum((x - y) ** 2 for x, y in zip(a, b, strict=True)) if a and b and len(a) == len(b) and None not in a + b else None
+    want = {(a, b): apart(scaled[a], scaled[b]) for a in scaled for b in scaled if a < b}
+    for size in (1_000, 7):
+        monkeypatch.setattr(graphs, "GROUP", size)
+        pairs = graphs.vector_pairs(spark, str(tmp_path))
+        got = [tuple(r) for r in pairs.collect()]
+        assert len(got) == len(want) and {r[:2]: r[2] for r in got} == want
+        assert "NestedLoop" not in pairs._jdf.queryExecution().toString()
