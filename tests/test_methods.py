@@ -448,3 +448,14 @@ def test_vector_pairs_are_products_of_groups(spark, tmp_path, monkeypatch):
         got = [tuple(r) for r in pairs.collect()]
         assert len(got) == len(want) and {r[:2]: r[2] for r in got} == want
         assert "NestedLoop" not in pairs._jdf.queryExecution().toString()
+
+
+def test_forest_of_vector_pairs_stores_no_pairs(spark, tmp_path, monkeypatch):
+    draw = random.Random(12)
+    spark.createDataFrame([(k, [draw.random(), draw.random()]) for k in range(60)], "vec_id long, embedding array<float>").coalesce(1).write.parquet(str(tmp_path / "embeddings.parquet"))
+    pairs = [tuple(r) for r in graphs.vector_pairs(spark, str(tmp_path)).collect()]
+    sizes = []
+    for place in (forest, queries):
+        monkeypatch.setattr(place, "stage", lambda df, name, own=place.stage: sizes.append(df.count()) or own(df, name))
+    got = sorted(tuple(r) for r in queries.queries()["mst_vector_pairs"](spark, str(tmp_path)).collect())
+    assert got == kruskal(pairs) and max(sizes) == 59 < len(pairs)
