@@ -459,3 +459,23 @@ def test_forest_of_vector_pairs_stores_no_pairs(spark, tmp_path, monkeypatch):
         monkeypatch.setattr(place, "stage", lambda df, name, own=place.stage: sizes.append(df.count()) or own(df, name))
     got = sorted(tuple(r) for r in queries.queries()["mst_vector_pairs"](spark, str(tmp_path)).collect())
     assert got == kruskal(pairs) and max(sizes) == 59 < len(pairs)
+
+
+def test_vector_forest_deals_groups_of_blocks(spark):
+    draw = random.Random(13)
+    vectors = [(k * 7 % 61, [draw.randint(-3, 3) for _ in range(2)]) for k in range(61)]  # many equal distances
+    pairs = [(a, b, sum((x - y) ** 2 for x, y in zip(p, q, strict=True))) for a, p in vectors for b, q in vectors if a < b]
+    rows = spark.createDataFrame(vectors, "id long, q array<long>")
+    wide = spark.createDataFrame([(k, [x << 26 for x in q]) for k, q in vectors], "id long, q array<long>")
+    for block, together in ((4, 4), (4, 20), (4, 2_000), (16, 1)):
+        assert sorted(tuple(r) for r in forest.vector_forest(rows, block, together=together).collect()) == kruskal(pairs)
+    assert sorted(tuple(r) for r in forest.vector_forest(wide, 4, together=20).collect()) == sorted((a, b, w << 52) for a, b, w in kruskal(pairs))
+    # 16 blocks of 4 are four groups of 20 at most: a vector goes to the three pairs of its group and not to 15
+    sent = []
+    dealt = type(rows).groupBy
+    try:
+        type(rows).groupBy = lambda self, *by: (sent.append(self) if by == ("low", "high") else None) or dealt(self, *by)
+        forest.vector_forest(rows, 4, together=20)
+    finally:
+        type(rows).groupBy = dealt
+    assert sent[0].count() == 61 * 3
