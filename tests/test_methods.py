@@ -479,3 +479,12 @@ def test_vector_forest_deals_groups_of_blocks(spark):
     finally:
         type(rows).groupBy = dealt
     assert sent[0].count() == 61 * 3
+
+
+def test_minimum_cut_finds_components_from_forests(spark, monkeypatch):
+    edges = stage(graphs.clique(spark, 30).unionByName(graphs.clique(spark, 30).select((F.col("src") + 100).alias("src"), (F.col("dst") + 100).alias("dst"), "w")).coalesce(1), "apart")
+    sizes, own = [], forest.connected_components
+    monkeypatch.setattr(forest, "connected_components", lambda e, *given: sizes.append(e.count()) or own(e, *given))
+    cut = mincut.minimum_cut(edges, budget=Budget(eta=20)).collect()
+    assert sizes[0] <= 4 * 58 < edges.count() == 870
+    assert {r["value"] for r in cut} == {0} and {r["id"] for r in cut} in ({*range(30)}, {*range(100, 130)})
