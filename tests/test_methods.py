@@ -488,3 +488,18 @@ def test_minimum_cut_finds_components_from_forests(spark, monkeypatch):
     cut = mincut.minimum_cut(edges, budget=Budget(eta=20)).collect()
     assert sizes[0] <= 4 * 58 < edges.count() == 870
     assert {r["value"] for r in cut} == {0} and {r["id"] for r in cut} in ({*range(30)}, {*range(100, 130)})
+
+
+def test_matching_of_prefixes_never_asks_for_all_edges(spark):
+    edges = stage(graphs.clique(spark, 60), "clique")
+    asked = []
+
+    def part(over, upto, without):
+        out = matching.ranked(edges).where(f"rank > {over} AND rank <= {upto}").select("src", "dst", "w")
+        out = out if without is None else matching.drop_conflicts(out, without)
+        asked.append(out.count())
+        return out
+
+    got = sorted((r["src"], r["dst"]) for r in matching.matching_of_prefixes(part, Budget(eta=200)).collect())
+    assert got == greedy([(r["src"], r["dst"], r["rank"]) for r in matching.ranked(edges).collect()])
+    assert sum(asked) < edges.count() / 2
