@@ -12,7 +12,7 @@ from edgesieve import workloads
 from edgesieve.budget import PROBLEMS, Budget, explain_plan, predict, round_model
 from edgesieve.functions import udfs
 from edgesieve.operators import certify, forest, matching, metrics
-from edgesieve.runtime import stage, unstage
+from edgesieve.runtime import release, stage, unstage
 from edgesieve.sources import graphs, readers
 from edgesieve.streaming import incremental
 
@@ -208,3 +208,16 @@ def test_workloads_show_the_proved_bounds(spark):
     overflow = {r["expected_share"]: r["overflow_share"] for r in workloads.overflow_share(spark, SF).collect()}
     assert overflow[0.1] == 0 < overflow[1.1]
     assert all(r["ratio"] <= 10 for r in workloads.rename_loads(spark, "/root/testdata/sf0.01").collect())
+
+
+def test_release_drops_the_shuffle_of_the_query_before_it(spark):
+    shuffles = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().mapOutputTracker()
+    release(spark)
+    held = shuffles.shuffleStatuses().size()
+    made = stage(spark.range(1_000).groupBy(F.col("id") % 7).count(), "counted")
+    assert shuffles.shuffleStatuses().size() > held
+    release(spark)
+    deadline = time.time() + 20  # the cleaner is a thread of its own
+    while shuffles.shuffleStatuses().size() > held and time.time() < deadline:
+        time.sleep(0.1)
+    assert shuffles.shuffleStatuses().size() <= held and made.count() == 7
