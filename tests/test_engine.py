@@ -221,3 +221,17 @@ def test_release_drops_the_shuffle_of_the_query_before_it(spark):
     while shuffles.shuffleStatuses().size() > held and time.time() < deadline:
         time.sleep(0.1)
     assert shuffles.shuffleStatuses().size() <= held and made.count() == 7
+
+
+def test_the_sweep_matches_each_edge_in_one_task_once(spark, monkeypatch):
+    seen, alone = [], matching.match_in_one_task
+    monkeypatch.setattr(matching, "match_in_one_task", lambda edges: seen.append(edges.count()) or alone(edges))
+    shares = (0.01, 0.1, 1.0)
+    got = {r["p"]: r for r in workloads.sampling_sweep(spark, SF, "part_copurchase", shares, stream=False).collect()}
+    edges = stage(graphs.part_copurchase(spark, SF), "graph")
+    assert sum(seen) < edges.count() // 10
+    for p in shares:
+        ledger = measures.Ledger()
+        size = matching.three_phase_matching(edges, p, ledger=ledger).count()
+        first = ledger.rows[0]
+        assert (got[p]["sample"], got[p]["survivors"], got[p]["matching"], got[p]["largest_task"], got[p]["bound"]) == (first.sampled, first.edges_out, size, ledger.largest_task, first.bound)
