@@ -3,6 +3,8 @@ import json
 import random
 import time
 
+import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 from pyspark.sql.utils import StreamingQueryException
@@ -235,3 +237,13 @@ def test_the_sweep_matches_each_edge_in_one_task_once(spark, monkeypatch):
         size = matching.three_phase_matching(edges, p, ledger=ledger).count()
         first = ledger.rows[0]
         assert (got[p]["sample"], got[p]["survivors"], got[p]["matching"], got[p]["largest_task"], got[p]["bound"]) == (first.sampled, first.edges_out, size, ledger.largest_task, first.bound)
+
+
+def test_a_fold_of_a_small_forest_gathers_few_rows():
+    draw, fold = np.random.default_rng(1), forest.ForestFold()
+    most = 0
+    for _ in range(60):
+        ends = draw.integers(0, 500, (2, 10_000))
+        fold.add(pa.table({"src": ends.min(axis=0), "dst": ends.max(axis=0), "w": draw.integers(0, 1_000, 10_000)}))
+        most = max(most, fold.rows)
+    assert most <= 260_000 and len(fold.done()) == 499
