@@ -461,6 +461,20 @@ def test_forest_of_vector_pairs_stores_no_pairs(spark, tmp_path, monkeypatch):
     assert got == kruskal(pairs) and max(sizes) == 59 < len(pairs)
 
 
+def test_vector_pairs_copy_no_vector(spark, tmp_path, monkeypatch):
+    draw = random.Random(14)
+    spark.createDataFrame([(k, [draw.random(), draw.random()]) for k in range(60)], "vec_id long, embedding array<float>").write.parquet(str(tmp_path / "embeddings.parquet"))
+    monkeypatch.setattr(graphs, "GROUP", 6)
+    stored, own = [], graphs.stage
+    monkeypatch.setattr(graphs, "stage", lambda df, name: stored.append(own(df, name)) or stored[-1])
+    pairs = graphs.vector_pairs(spark, str(tmp_path))
+    assert pairs.count() == 60 * 59 // 2
+    # each vector is stored once, in its group's row, and no shuffle follows
+    assert sum(len(r["ids"]) // 8 for r in stored[0].collect()) == 60 and stored[0].count() <= 10
+    plan = pairs._jdf.queryExecution().executedPlan().toString()
+    assert "CartesianProduct" in plan and "Exchange" not in plan and "Generate" not in plan
+
+
 def test_vector_forest_deals_groups_of_blocks(spark):
     draw = random.Random(13)
     vectors = [(k * 7 % 61, [draw.randint(-3, 3) for _ in range(2)]) for k in range(61)]  # many equal distances
