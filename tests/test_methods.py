@@ -475,6 +475,40 @@ def test_vector_pairs_copy_no_vector(spark, tmp_path, monkeypatch):
     assert "CartesianProduct" in plan and "Exchange" not in plan and "Generate" not in plan
 
 
+def test_vector_pairs_are_folded_where_they_are_made(spark, tmp_path, monkeypatch):
+    draw = random.Random(15)
+    spark.createDataFrame([(k * 10**12, [draw.randint(0, 3) / 10, draw.randint(0, 3) / 10]) for k in range(60)] + [(7, None)], "vec_id long, embedding array<float>").write.parquet(str(tmp_path / "embeddings.parquet"))
+    monkeypatch.setattr(graphs, "GROUP", 6)
+    pairs = graphs.vector_pairs(spark, str(tmp_path))
+    left = forest.shrink_in_place(pairs)
+    assert left._jdf.queryExecution().executedPlan().toString().count("MapInArrow") == 1
+    rows = [tuple(r) for r in pairs.where("w IS NOT NULL").collect()]
+    assert len(rows) == 60 * 59 // 2 and kruskal([tuple(r) for r in left.where("w IS NOT NULL").collect()]) == kruskal(rows)
+    # other frames are folded after they are made
+    assert sorted(tuple(r) for r in forest.shrink_in_place(pairs.where("w > 0").coalesce(1)).where("w IS NOT NULL").collect()) == kruskal([r for r in rows if r[2] > 0])
+
+
+@pytest.mark.parametrize("apart", [1, 10**12])
+def test_fold_gathers_no_row_that_its_forest_closes(monkeypatch, apart):
+    monkeypatch.setattr(forest, "LEAST_GATHERED", 50)
+    draw, rows = np.random.default_rng(16), []
+    for a, b in ((a, b) for a in range(40) for b in range(a + 1, 40)):
+        rows.append((a * apart, b * apart, None if (a + b) % 29 == 0 else int(draw.integers(1, 9))))
+    rows += [(-5, 40 * apart, 9), (-5, 0, 9), (3, 40 * apart, 1)]
+    order = draw.permutation(len(rows))
+    fold, gathered = forest.ForestFold(), 0
+    for at in range(0, len(order), 20):
+        before = 0 if fold.reach is None else fold.rows
+        src, dst, w = zip(*(rows[k] for k in order[at : at + 20]), strict=True)
+        table = pa.table({"src": pa.array(src, pa.int64()), "dst": pa.array(dst, pa.int64()), "w": pa.array(w, pa.int64())})
+        gathered += len(table) if fold.reach is None else len(fold.reach.left(table))
+        fold.add(table)
+    heavy = 100
+    want = kruskal([(a, b, heavy if w is None else w) for a, b, w in rows])
+    assert sorted((a, b, heavy if w is None else int(w)) for a, b, w in zip(*(fold.done()[c].to_pylist() for c in ("src", "dst", "w")), strict=True)) == want
+    assert gathered < len(rows) * 3 // 4
+
+
 def test_vector_forest_deals_groups_of_blocks(spark):
     draw = random.Random(13)
     vectors = [(k * 7 % 61, [draw.randint(-3, 3) for _ in range(2)]) for k in range(61)]  # many equal distances
