@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from edgesieve.budget import Budget, CutParams, density, predict
 from edgesieve.functions import udfs
 from edgesieve.hashing import rank_sql
-from edgesieve.kernels import exact_min_cut
+from edgesieve.kernels import exact_min_cut, id_hash
 from edgesieve.ledger import Ledger
 from edgesieve.model import canonical_edges
 from edgesieve.operators import baselines, certify, covers, forest, matching, metrics, mincut, weighted
@@ -461,6 +461,42 @@ def test_forest_of_vector_pairs_stores_no_pairs(spark, tmp_path, monkeypatch):
     assert got == kruskal(pairs) and max(sizes) == 59 < len(pairs)
 
 
+def test_triangles_store_no_meetings(spark, tmp_path, monkeypatch):
+    draw = random.Random(17)
+    rows = [(draw.choice(["a", "b", None]), draw.choice([None, *range(30)]), draw.randrange(0, 3_000)) for _ in range(150)] + [("a", 31, None)]
+    spark.createDataFrame(rows, "event_type string, user_id long, s long").selectExpr("event_type", "user_id * 1000000007 AS user_id", "CAST(timestamp_seconds(s) AS TIMESTAMP_NTZ) AS ts").write.parquet(str(tmp_path / "events.parquet"))
+    want = {}
+    for kind, u, s in rows:
+        for other, v, t in rows:
+            if None not in (kind, u, v, s, t) and kind == other and u < v and abs(s - t) < 600:
+                want[u * 1000000007, v * 1000000007] = want.get((u * 1000000007, v * 1000000007), 0) + 1
+    around = {u: {b for a, b in want if a == u} for u, _ in want}
+    brute = sum(len(around[u] & around.get(v, set())) for u, v in want)
+    assert brute > 0
+    sizes = []
+    monkeypatch.setattr(metrics, "stage", lambda df, name, own=metrics.stage: sizes.append((name, df.columns)) or own(df, name))
+    for users, most, block, sent in ((1_500, 1_000_000, 1_500, 256), (8, 7, 8, 256), (8, 1_000_000, 4, 0.0005)):
+        monkeypatch.setattr(graphs, "USERS", users)
+        monkeypatch.setattr(graphs, "MEETINGS", most)
+        monkeypatch.setattr(metrics, "BLOCK", block)
+        monkeypatch.setattr(metrics, "SENT_MB", sent)
+        edges = graphs.user_cooccurrence(spark, str(tmp_path))
+        assert {(r["src"], r["dst"]): r["w"] for r in edges.collect()} == want and edges.count() == len(want)
+        assert "Exchange" not in edges._jdf.queryExecution().executedPlan().toString()
+        assert [tuple(r) for r in metrics.triangles(edges).collect()] == [(brute,)]
+    assert {name for name, _ in sizes} == {"bits"}
+    # few meetings are joined
+    monkeypatch.setattr(graphs, "USERS", 0.001)
+    few = graphs.user_cooccurrence(spark, str(tmp_path))
+    assert {(r["src"], r["dst"]): r["w"] for r in few.collect()} == want and "Exchange" in few._jdf.queryExecution().toString()
+
+
+def test_id_hash_is_that_of_spark(spark):
+    ids = np.array([0, 1, -5, 10**15, -(2**62), 12345678901])
+    got = spark.createDataFrame([(int(x),) for x in ids], "id long").select("id", F.xxhash64("id").alias("h")).collect()
+    assert {r["id"]: r["h"] for r in got} == dict(zip(ids.tolist(), id_hash(ids).tolist(), strict=True))
+
+
 def test_vector_pairs_copy_no_vector(spark, tmp_path, monkeypatch):
     draw = random.Random(14)
     spark.createDataFrame([(k, [draw.random(), draw.random()]) for k in range(60)], "vec_id long, embedding array<float>").write.parquet(str(tmp_path / "embeddings.parquet"))
