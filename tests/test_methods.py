@@ -335,15 +335,15 @@ def test_copies_of_a_cut_shuffle_no_edges(dense, monkeypatch):
     want, made, plans = None, mincut.map_batches, []
     for chunk, read in ((50_000, 64), (100, 64), (100, 0)):
         monkeypatch.setattr(mincut, "CHUNK", chunk)
-        monkeypatch.setattr(mincut, "_chunks", lambda e, own=mincut._chunks, read=read: (own(e)[0], 1) if read else (own(e)[0].repartition(3), 3))
+        monkeypatch.setattr(mincut, "_chunks", lambda e, most, own=mincut._chunks, read=read, chunk=chunk: (own(e, min(most, chunk))[0], 1) if read else (own(e, min(most, chunk))[0].repartition(3), 3))
         monkeypatch.setattr(mincut, "map_batches", lambda df, *given: plans.append(df._jdf.queryExecution().executedPlan().toString()) or made(df, *given))
-        values = sorted(map(tuple, mincut.cut_copies(dense, n, 6, 12, 3, budget=Budget(eta=40))[0].collect()))
+        values = sorted(map(tuple, mincut.cut_copies(dense, n, 6, 12, 3, budget=Budget(eta=400))[0].collect()))
         want = want or values
         assert values == want and len(values) == 6
         monkeypatch.undo()
     assert all("CartesianProduct" in plan for plan in plans[::2])
     # a copy and an edge are no row of any table but a forest's
-    forests = mincut.copy_forests(dense, n, 6, 3, Budget(eta=40))
+    forests = mincut.copy_forests(dense, n, 6, 3, Budget(eta=400))
     assert forests.count() == 6 * (n - 1)
 
 
